@@ -108,19 +108,24 @@ def chunks(texts: list[bytes | None], limit: int = CHUNK):
         yield first, len(texts)
 
 
-def words_of(texts: list[bytes | None], fold_case: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, bytes]:
-    """(hash of each word, first word of each text with a last entry, start and end of each word in data, data)."""
+def word_bounds(texts: list[bytes | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray, bytes]:
+    """(first word of each text with a last entry, start and end of each word in data, data: the texts with spaces between)."""
     data = b" ".join(t or b"" for t in texts) + b" "
-    a = np.frombuffer(data, np.uint8)
-    inside = SPACES[a].view(np.int8)
+    inside = SPACES[np.frombuffer(data, np.uint8)].view(np.int8)
     step = np.diff(inside, prepend=np.int8(0))
     starts, ends = np.flatnonzero(step == 1), np.flatnonzero(step == -1)
+    lengths = np.fromiter((len(t) + 1 if t else 1 for t in texts), np.int64, len(texts))
+    return np.searchsorted(starts, np.concatenate([[0], np.cumsum(lengths)])), starts, ends, data
+
+
+def words_of(texts: list[bytes | None], fold_case: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, bytes]:
+    """(hash of each word, first word of each text with a last entry, start and end of each word in data, data)."""
+    firsts, starts, ends, data = word_bounds(texts)
+    a = np.frombuffer(data, np.uint8)
     up, down = powers(BYTE_MULT, len(a))
     sums = np.zeros(len(a) + 1, U)
     np.cumsum(byte_codes(fold_case)[a] * up[: len(a)], out=sums[1:])
     hashes = mixed((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(U))
-    lengths = np.fromiter((len(t) + 1 if t else 1 for t in texts), np.int64, len(texts))
-    firsts = np.searchsorted(starts, np.concatenate([[0], np.cumsum(lengths)]))
     return hashes, firsts, starts, ends, data
 
 

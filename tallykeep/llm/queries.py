@@ -64,3 +64,11 @@ def oracle_sql() -> dict[str, str]:
 
     sql = {"op3_secret_automaton": secrets.SPANS_SQL, "op4_systematic_mix": mixing.COPIES_SQL, "op7_warc_segments": warc.PAGES_SQL}
     return sql | ({"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {})
+
+
+def op1_toxic_compression(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tallykeep.llm import toxicity
+
+    docs = table(spark, sf_dir, "documents")
+    scored = toxicity.score(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
+    return scored.select("doc_id", toxicity.held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= toxicity.THRESHOLD).cast("int").alias("predicted"))
