@@ -50,6 +50,22 @@ def op8_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_records(table(spark, sf_dir, "documents"), tokenizer_file()).select("doc_id", "start", "n_tokens", "ids_crc32")
 
 
+def op1_toxic_compression(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tallykeep.llm import toxicity
+
+    docs = table(spark, sf_dir, "documents")
+    scored = toxicity.score(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
+    return scored.select("doc_id", toxicity.held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= toxicity.THRESHOLD).cast("int").alias("predicted"))
+
+
+def op10_prefix_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tallykeep.llm.decontaminate import contaminated
+
+    rows = contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+    ids = F.col("item_ids")
+    return rows.select("doc_id", "n_words", "n_hit", F.size(ids).cast("long").alias("n_items"), F.sha2(F.array_join(ids, ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
+
+
 def queries() -> dict:
     own = {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
     own = dict(sorted(own.items(), key=lambda x: int(x[0][2:].split("_")[0])))
@@ -60,15 +76,7 @@ def queries() -> dict:
 
 def oracle_sql() -> dict[str, str]:
     import corpus_pipeline
-    from tallykeep.llm import mixing, secrets, warc
+    from tallykeep.llm import decontaminate, mixing, secrets, warc
 
-    sql = {"op3_secret_automaton": secrets.SPANS_SQL, "op4_systematic_mix": mixing.COPIES_SQL, "op7_warc_segments": warc.PAGES_SQL}
+    sql = {"op3_secret_automaton": secrets.SPANS_SQL, "op4_systematic_mix": mixing.COPIES_SQL, "op7_warc_segments": warc.PAGES_SQL, "op10_prefix_decontamination": decontaminate.HITS_SQL}
     return sql | ({"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {})
-
-
-def op1_toxic_compression(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from tallykeep.llm import toxicity
-
-    docs = table(spark, sf_dir, "documents")
-    scored = toxicity.score(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
-    return scored.select("doc_id", toxicity.held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= toxicity.THRESHOLD).cast("int").alias("predicted"))
