@@ -11,9 +11,12 @@ each frame, for reads in shuffled order.
 
 from __future__ import annotations
 
+import json
+import os
 import re
 import struct
 import zlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -26,9 +29,14 @@ from tallykeep.llm import common
 common.ship(__name__)
 
 MASK_ADD = 0xA282EAD8
-CACHED_PIECES = 300_000
-#: White space before a space: where a text may not be split.
-RISKY = re.compile(r"\s ")
+CACHED_PIECES, OFTEN_PIECES, OFTEN_LENGTH = 1_500_000, 20_000, 12
+#: Places where a split could fall into a pre-token: other white space, stops and commas behind marks or white space, white space at an end or in a row.
+RISKY = (re.compile(r"[^\S \n]"), re.compile(r"[.,](?<=[\W_].)"))
+IN_A_ROW = ("  ", " \n", "\n ", "\n\n")
+
+
+def risky(text: str) -> bool:
+    return text[0] in " \n.," or text[-1] in " \n" or any(x in text for x in IN_A_ROW) or any(r.search(text) for r in RISKY)
 
 
 def masked_crc(data: bytes) -> int:
@@ -61,46 +69,93 @@ def frames(data: bytes):
 class PieceEncoder:
     """Encodes texts with a byte-level BPE tokenizer piece by piece, with a cache of pieces.
 
-    A space behind a character that is no white space always starts a new pre-token, so texts are split there;
-    texts with white space before a space go to the tokenizer whole.
+    A pre-token always starts at a space or line feed between two characters that are no white space, and at a full
+    stop or comma behind a letter or digit; texts are split there. Texts with other places that look alike
+    go to the tokenizer whole. A piece is what follows a space, or else starts with its line feed, stop or comma.
+    New pieces are encoded many at a time, one to a line.
     """
 
     def __init__(self, config: str):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_str(config)
         self.tokenizer.encode_special_tokens = True
         self.width = 2 if self.tokenizer.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
         self.kind = "<u2" if self.width == 2 else "<u4"
+        self.line = self.tokenizer.encode("\n", add_special_tokens=False).ids
         self.known: dict[str, bytes] = {}
+        self.often: dict[str, bytes] = {}  # the first pieces known, small enough for a processor's cache
+        parts = json.loads(config)
+        plain = parts.get("normalizer") is None and (parts.get("pre_tokenizer") or {}).get("type") == "ByteLevel" and parts["pre_tokenizer"].get("use_regex", True)
+        self.letters = byte_letters() if plain else None
 
     def batch(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.kind).tobytes() for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
 
+    def learn_words(self, pieces: list[str]) -> list[str]:
+        """Encodes the pieces that are one pre-token, letters behind a space, by the tokenizer's model alone; returns the others."""
+        if self.letters is None:
+            return pieces
+        model, letters, kind = self.tokenizer.model.tokenize, self.letters, "H" if self.width == 2 else "I"
+        words = [p for p in pieces if p.isalpha()]
+        self.known.update((p, array(kind, [x.id for x in model((" " + p).encode().decode("latin-1").translate(letters))]).tobytes()) for p in words)
+        return [p for p in pieces if not p.isalpha()]
+
+    def learn(self, pieces: list[str]) -> None:
+        lines = ["\n" + p[1:] if p[:1] == "\n" else "\n" + p if p[:1] in (".", ",") else "\n " + p for p in pieces]
+        ids = np.array(self.tokenizer.encode("".join(lines) + "\n", add_special_tokens=False).ids, self.kind)
+        ends, data = np.flatnonzero(ids == self.line[0]), ids.tobytes()
+        if len(self.line) != 1 or len(ends) != len(pieces) + 1:  # some other vocabulary
+            self.known.update(zip(pieces, self.batch([p if p[:1] in ("\n", ".", ",") else " " + p for p in pieces])))
+            return
+        at = (ends * self.width).tolist()
+        skip = [0 if p[:1] == "\n" else self.width for p in pieces]
+        self.known.update(zip(pieces, [data[i + k : j] for i, j, k in zip(at, at[1:], skip)]))
+
     def encode(self, texts: list[str | None]) -> list[bytes]:
-        whole = [i for i, t in enumerate(texts) if t and RISKY.search(t)]
         out: list[bytes] = [b""] * len(texts)
+        whole, firsts, found, later, fresh = [], [], {}, {}, set()
+        known, get, often = self.known, self.known.get, self.often.get
+        for i, t in enumerate(texts):
+            if not t:
+                continue
+            if risky(t):
+                whole.append(i)
+                continue
+            pieces = t.replace("\n", " \n").replace(".", " .").replace(",", " ,").split(" ")
+            firsts.append((i, pieces.pop(0)))
+            ids = list(map(often, pieces))
+            if None in ids:
+                ids = [get(p) if x is None else x for p, x in zip(pieces, ids)]
+            if None in ids:
+                later[i] = pieces, ids
+                fresh.update(p for p, x in zip(pieces, ids) if x is None)
+            else:
+                found[i] = b"".join(ids)
+        todo = self.learn_words(list(fresh))
+        for k in range(0, len(todo), 4_000):
+            self.learn(todo[k : k + 4_000])
+        for i, (pieces, ids) in later.items():
+            found[i] = b"".join([known[p] if x is None else x for p, x in zip(pieces, ids)])
+        for (i, _), head in zip(firsts, self.batch([p for _, p in firsts])):
+            out[i] = head + found[i]
         for i, ids in zip(whole, self.batch([texts[i] for i in whole])):
             out[i] = ids
-        skip, pieces, fresh = set(whole), {}, set()
-        for i, t in enumerate(texts):
-            if t and i not in skip:
-                first, *rest = t.split(" ")
-                pieces[i] = (first, rest)
-                fresh.update(rest)
-        if len(self.known) > CACHED_PIECES:
-            self.known.clear()
-        todo = [p for p in fresh if p not in self.known]
-        for k in range(0, len(todo), 20_000):
-            part = todo[k : k + 20_000]
-            self.known.update(zip(part, self.batch([" " + p for p in part])))
-        get = self.known.__getitem__
-        firsts = self.batch([first for first, _ in pieces.values()])
-        for (i, (_, rest)), head in zip(pieces.items(), firsts):
-            out[i] = head + b"".join(map(get, rest))
+        if len(self.often) < OFTEN_PIECES:
+            self.often.update((p, known[p]) for p in fresh if len(p) <= OFTEN_LENGTH)
+        if len(known) > CACHED_PIECES:
+            known.clear()
         return out
 
 
+def byte_letters() -> dict[int, str]:
+    """The letter that byte-level BPE writes for each byte: printable bytes stand for themselves, the others follow from 256 on."""
+    own = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    others = (b for b in range(256) if b not in own)
+    return {b: chr(b) for b in own} | {b: chr(256 + k) for k, b in enumerate(others)}
+
+
 def encoder(config: str) -> PieceEncoder:
     return common.process_cache(f"pieces-{zlib.crc32(config.encode())}-{len(config)}", lambda: PieceEncoder(config))
 
