@@ -16,7 +16,6 @@ import os
 import re
 import struct
 import zlib
-from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -29,7 +28,9 @@ from tallykeep.llm import common
 common.ship(__name__)
 
 MASK_ADD = 0xA282EAD8
-CACHED_PIECES, OFTEN_PIECES, OFTEN_LENGTH = 1_500_000, 20_000, 12
+CACHED_PIECES = 1_500_000
+STARTS = np.zeros(256, bool)
+STARTS[[32, 10, 46, 44]] = True
 #: Places where a split could fall into a pre-token: other white space, stops and commas behind marks or white space, white space at an end or in a row.
 RISKY = (re.compile(r"[^\S \n]"), re.compile(r"[.,](?<=[\W_].)"))
 IN_A_ROW = ("  ", " \n", "\n ", "\n\n")
@@ -70,9 +71,9 @@ class PieceEncoder:
     """Encodes texts with a byte-level BPE tokenizer piece by piece, with a cache of pieces.
 
     A pre-token always starts at a space or line feed between two characters that are no white space, and at a full
-    stop or comma behind a letter or digit; texts are split there. Texts with other places that look alike
-    go to the tokenizer whole. A piece is what follows a space, or else starts with its line feed, stop or comma.
-    New pieces are encoded many at a time, one to a line.
+    stop or comma behind a letter or digit; texts are split there. Texts with other places that look alike go to the
+    tokenizer whole. numpy finds the pieces of many texts at once; a piece is known by a 64-bit hash of its bytes and
+    of whether a space stands before it. New pieces are encoded by the tokenizer.
     """
 
     def __init__(self, config: str):
@@ -84,8 +85,7 @@ class PieceEncoder:
         self.width = 2 if self.tokenizer.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
         self.kind = "<u2" if self.width == 2 else "<u4"
         self.line = self.tokenizer.encode("\n", add_special_tokens=False).ids
-        self.known: dict[str, bytes] = {}
-        self.often: dict[str, bytes] = {}  # the first pieces known, small enough for a processor's cache
+        self.clear()
         parts = json.loads(config)
         plain = parts.get("normalizer") is None and (parts.get("pre_tokenizer") or {}).get("type") == "ByteLevel" and parts["pre_tokenizer"].get("use_regex", True)
         self.letters = byte_letters() if plain else None
@@ -93,61 +93,92 @@ class PieceEncoder:
     def batch(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.kind).tobytes() for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
 
-    def learn_words(self, pieces: list[str]) -> list[str]:
-        """Encodes the pieces that are one pre-token, letters behind a space, by the tokenizer's model alone; returns the others."""
-        if self.letters is None:
-            return pieces
-        model, letters, kind = self.tokenizer.model.tokenize, self.letters, "H" if self.width == 2 else "I"
-        words = [p for p in pieces if p.isalpha()]
-        self.known.update((p, array(kind, [x.id for x in model((" " + p).encode().decode("latin-1").translate(letters))]).tobytes()) for p in words)
-        return [p for p in pieces if not p.isalpha()]
-
-    def learn(self, pieces: list[str]) -> None:
-        lines = ["\n" + p[1:] if p[:1] == "\n" else "\n" + p if p[:1] in (".", ",") else "\n " + p for p in pieces]
-        ids = np.array(self.tokenizer.encode("".join(lines) + "\n", add_special_tokens=False).ids, self.kind)
-        ends, data = np.flatnonzero(ids == self.line[0]), ids.tobytes()
+    def clear(self) -> None:
+        self.known: dict[int, int] = {}  # place of a piece by its hash
+        self.first, self.size = np.zeros(1024, np.int64), np.zeros(1024, np.int64)
+        self.pool, self.used = np.zeros(1 << 16, self.kind), 0
+
+    def learn(self, hashes: list[int], pieces: list[str]) -> None:
+        """Knows the pieces, given with the space before them if there is one."""
+        ids: list[list[int] | None] = [None] * len(pieces)
+        rest = []
+        for i, p in enumerate(pieces):
+            if self.letters is not None and (p[1:] if p[0] == " " else p).isalpha():  # one pre-token
+                ids[i] = [x.id for x in self.tokenizer.model.tokenize(p.encode().decode("latin-1").translate(self.letters))]
+            else:
+                rest.append(i)
+        for k in range(0, len(rest), 4_000):
+            part = rest[k : k + 4_000]
+            for i, x in zip(part, self.lines([pieces[i] for i in part])):
+                ids[i] = x
+        n, sizes = len(self.known), np.fromiter(map(len, ids), np.int64, len(ids))
+        new = np.fromiter((x for one in ids for x in one), self.kind, int(sizes.sum()))
+        while len(self.first) < n + len(ids):
+            self.first, self.size = np.concatenate([self.first, self.first]), np.concatenate([self.size, self.size])
+        while len(self.pool) < self.used + len(new):
+            self.pool = np.concatenate([self.pool, self.pool])
+        self.size[n : n + len(ids)] = sizes
+        self.first[n : n + len(ids)] = self.used + np.cumsum(sizes) - sizes
+        self.pool[self.used : self.used + len(new)] = new
+        self.used += len(new)
+        self.known.update(zip(hashes, range(n, n + len(ids))))
+
+    def lines(self, pieces: list[str]) -> list[list[int]]:
+        """Ids of pieces that have no line feed but a first one, encoded as lines of one text."""
+        ids = self.tokenizer.encode("".join(p if p[0] == "\n" else "\n" + p for p in pieces) + "\n", add_special_tokens=False).ids
+        ends = [i for i, x in enumerate(ids) if x == self.line[0]]
         if len(self.line) != 1 or len(ends) != len(pieces) + 1:  # some other vocabulary
-            self.known.update(zip(pieces, self.batch([p if p[:1] in ("\n", ".", ",") else " " + p for p in pieces])))
-            return
-        at = (ends * self.width).tolist()
-        skip = [0 if p[:1] == "\n" else self.width for p in pieces]
-        self.known.update(zip(pieces, [data[i + k : j] for i, j, k in zip(at, at[1:], skip)]))
+            return [e.ids for e in self.tokenizer.encode_batch(pieces, add_special_tokens=False)]
+        return [ids[i + (p[0] != "\n") : j] for p, i, j in zip(pieces, ends, ends[1:])]
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         out: list[bytes] = [b""] * len(texts)
-        whole, firsts, found, later, fresh = [], [], {}, {}, set()
-        known, get, often = self.known, self.known.get, self.often.get
-        for i, t in enumerate(texts):
-            if not t:
-                continue
-            if risky(t):
-                whole.append(i)
-                continue
-            pieces = t.replace("\n", " \n").replace(".", " .").replace(",", " ,").split(" ")
-            firsts.append((i, pieces.pop(0)))
-            ids = list(map(often, pieces))
-            if None in ids:
-                ids = [get(p) if x is None else x for p, x in zip(pieces, ids)]
-            if None in ids:
-                later[i] = pieces, ids
-                fresh.update(p for p, x in zip(pieces, ids) if x is None)
-            else:
-                found[i] = b"".join(ids)
-        todo = self.learn_words(list(fresh))
-        for k in range(0, len(todo), 4_000):
-            self.learn(todo[k : k + 4_000])
-        for i, (pieces, ids) in later.items():
-            found[i] = b"".join([known[p] if x is None else x for p, x in zip(pieces, ids)])
-        for (i, _), head in zip(firsts, self.batch([p for _, p in firsts])):
-            out[i] = head + found[i]
+        whole = [i for i, t in enumerate(texts) if t and risky(t)]
         for i, ids in zip(whole, self.batch([texts[i] for i in whole])):
             out[i] = ids
-        if len(self.often) < OFTEN_PIECES:
-            self.often.update((p, known[p]) for p in fresh if len(p) <= OFTEN_LENGTH)
-        if len(known) > CACHED_PIECES:
-            known.clear()
+        skip = set(whole)
+        plain = [i for i, t in enumerate(texts) if t and i not in skip]
+        if plain:
+            for i, ids in zip(plain, self.encode_plain([texts[i].encode() for i in plain])):
+                out[i] = ids
         return out
 
+    def encode_plain(self, texts: list[bytes]) -> list[bytes]:
+        data = b" ".join(texts) + b" "
+        a = np.frombuffer(data, np.uint8)
+        starts = np.concatenate([[0], np.flatnonzero(STARTS[a])])  # the last is the end
+        sizes = np.fromiter(map(len, texts), np.int64, len(texts))
+        begins = np.concatenate([[0], np.cumsum(sizes + 1)])
+        heads = np.searchsorted(starts, begins - 1)  # the space before a text is its first piece's
+        heads[0] = 0
+        spaced = a[starts] == 32
+        spaced[0] = False
+        low, high = starts[:-1] + spaced[:-1], starts[1:]
+        spaced = spaced[:-1]
+        spaced[heads[:-1]] = False
+        up, down = common.powers(common.BYTE_MULT, len(a))
+        sums = np.zeros(len(a) + 1, np.uint64)
+        np.cumsum(common.byte_codes(False)[a] * up[: len(a)], out=sums[1:])
+        hashes = common.mixed((sums[high] - sums[low]) * down[low] + (2 * (high - low) + spaced).astype(np.uint64))
+        kinds, at, inverse = np.unique(hashes, return_index=True, return_inverse=True)
+        if len(self.known) + len(kinds) > CACHED_PIECES:
+            self.clear()
+        get = self.known.get
+        places = [get(h) for h in kinds.tolist()]
+        new = [k for k, x in enumerate(places) if x is None]
+        if new:
+            n = len(self.known)
+            own = at[new]
+            self.learn(kinds[new].tolist(), [(" " if s else "") + data[i:j].decode() for i, j, s in zip(low[own].tolist(), high[own].tolist(), spaced[own].tolist())])
+            for k, x in enumerate(new, n):
+                places[x] = k
+        place = np.array(places, np.int64)[inverse]
+        size = self.size[place]
+        ends = np.cumsum(size)
+        ids = self.pool[np.repeat(self.first[place] - ends + size, size) + np.arange(ends[-1])].tobytes()
+        cuts = (np.concatenate([[0], ends])[heads] * self.width).tolist()
+        return [ids[i:j] for i, j in zip(cuts, cuts[1:])]
+
 
 def byte_letters() -> dict[int, str]:
     """The letter that byte-level BPE writes for each byte: printable bytes stand for themselves, the others follow from 256 on."""
