@@ -66,6 +66,12 @@ def op10_prefix_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("doc_id", "n_words", "n_hit", F.size(ids).cast("long").alias("n_items"), F.sha2(F.array_join(ids, ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
 
 
+def op2_minhash_inverted_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tallykeep.llm.near_duplicates import near_duplicates
+
+    return near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict:
     own = {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
     own = dict(sorted(own.items(), key=lambda x: int(x[0][2:].split("_")[0])))
@@ -76,7 +82,7 @@ def queries() -> dict:
 
 def oracle_sql() -> dict[str, str]:
     import corpus_pipeline
-    from tallykeep.llm import decontaminate, mixing, secrets, warc
+    from tallykeep.llm import decontaminate, mixing, near_duplicates, secrets, warc
 
-    sql = {"op3_secret_automaton": secrets.SPANS_SQL, "op4_systematic_mix": mixing.COPIES_SQL, "op7_warc_segments": warc.PAGES_SQL, "op10_prefix_decontamination": decontaminate.HITS_SQL}
+    sql = {"op2_minhash_inverted_join": near_duplicates.LINKS_SQL, "op3_secret_automaton": secrets.SPANS_SQL, "op4_systematic_mix": mixing.COPIES_SQL, "op7_warc_segments": warc.PAGES_SQL, "op10_prefix_decontamination": decontaminate.HITS_SQL}
     return sql | ({"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {})
