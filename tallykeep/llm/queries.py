@@ -72,6 +72,12 @@ def op2_minhash_inverted_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op9_passage_automata(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tallykeep.llm.passages import without_passages
+
+    return without_passages(table(spark, sf_dir, "documents")).select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def queries() -> dict:
     own = {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
     own = dict(sorted(own.items(), key=lambda x: int(x[0][2:].split("_")[0])))
@@ -82,7 +88,7 @@ def queries() -> dict:
 
 def oracle_sql() -> dict[str, str]:
     import corpus_pipeline
-    from tallykeep.llm import decontaminate, mixing, near_duplicates, secrets, warc
+    from tallykeep.llm import decontaminate, mixing, near_duplicates, passages, secrets, warc
 
-    sql = {"op2_minhash_inverted_join": near_duplicates.LINKS_SQL, "op3_secret_automaton": secrets.SPANS_SQL, "op4_systematic_mix": mixing.COPIES_SQL, "op7_warc_segments": warc.PAGES_SQL, "op10_prefix_decontamination": decontaminate.HITS_SQL}
+    sql = {"op2_minhash_inverted_join": near_duplicates.LINKS_SQL, "op3_secret_automaton": secrets.SPANS_SQL, "op4_systematic_mix": mixing.COPIES_SQL, "op7_warc_segments": warc.PAGES_SQL, "op9_passage_automata": passages.KEPT_SQL, "op10_prefix_decontamination": decontaminate.HITS_SQL}
     return sql | ({"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {})
