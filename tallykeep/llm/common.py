@@ -84,7 +84,7 @@ def powers(mult: np.uint64, n: int) -> tuple[np.ndarray, np.ndarray]:
         up[0] = down[0] = U(1)
         return np.multiply.accumulate(up), np.multiply.accumulate(down)
 
-    size = 1 << max(21, int(n).bit_length())
+    size = 1 << max(20, int(n - 1).bit_length())
     n = size
     up, down = process_cache(f"powers-{mult}-{size}", make)
     return up, down

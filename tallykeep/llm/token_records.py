@@ -28,7 +28,7 @@ from tallykeep.llm import common
 common.ship(__name__)
 
 MASK_ADD = 0xA282EAD8
-CACHED_PIECES = 700_000
+CACHED_PIECES = 400_000
 STARTS = np.zeros(256, bool)
 STARTS[[32, 10, 46, 44]] = True
 #: Places where a split could fall into a pre-token: other white space, stops and commas behind marks or white space, white space at an end or in a row.
@@ -197,7 +197,7 @@ def framing(config: str, end_id: int):
         end = np.array([end_id], own.kind).tobytes()
         for batch in batches:
             sizes = batch.column(1).cast(pa.binary()).to_pylist()
-            for a, b in common.chunks(sizes, 1 << 21):
+            for a, b in common.chunks(sizes):
                 texts = batch.column(1).slice(a, b - a).to_pylist()
                 ids = batch.column(0).slice(a, b - a).to_pylist()
                 yield pa.RecordBatch.from_arrays([pa.array([frame(i, x + end, own.width) for i, x in zip(ids, own.encode(texts))], pa.binary())], ["value"])
