@@ -262,7 +262,7 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT,
 
 def deduplicated(docs: DataFrame, **options) -> DataFrame:
     """The rows of docs that are kept; of repeated rows all, as they are one document; rows without an id are kept if they have no text."""
-    marked = near_duplicates(docs, **options).filter("NOT kept").select(F.col("doc_id").alias("dropped_id")).distinct()
+    marked = common.cut(near_duplicates(docs, **options).filter("NOT kept").select(F.col("doc_id").alias("dropped_id")).distinct(), "near-dropped")
     return docs.join(marked, docs["doc_id"].eqNullSafe(marked["dropped_id"]), "left_anti")
 
 

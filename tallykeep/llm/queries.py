@@ -78,6 +78,12 @@ def op9_passage_automata(spark: SparkSession, sf_dir: str) -> DataFrame:
     return without_passages(table(spark, sf_dir, "documents")).select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def op6_invertible_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tallykeep.llm.fingerprints import fingerprints
+
+    return fingerprints(table(spark, sf_dir, "documents")).drop("tries")
+
+
 def queries() -> dict:
     own = {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
     own = dict(sorted(own.items(), key=lambda x: int(x[0][2:].split("_")[0])))

@@ -227,3 +227,19 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
     """(doc_id, score) for each row, 0 to 1; higher: toxic is likelier. Null and empty texts have the score of a text without windows."""
     kind = docs.schema[id_col].dataType.simpleString()
     return docs.select(docs[id_col].alias("doc_id"), docs[text_col].alias("text")).mapInArrow(scoring(model), f"doc_id {kind}, score double")
+
+
+def accepting(model: Model, column: int, threshold: float):
+    def run(batches):
+        for batch in batches:
+            texts = batch.column(column).cast(pa.binary()).to_pylist()
+            out = [scores(model, texts[a:b]) for a, b in common.chunks(texts)]
+            if out:
+                yield batch.filter(pa.array(np.concatenate(out) < threshold))
+
+    return run
+
+
+def accepted(docs: DataFrame, model: Model, threshold: float = 0.5, text_col: str = "text") -> DataFrame:
+    """The rows of docs, with all their columns, whose score is below threshold."""
+    return docs.mapInArrow(accepting(model, docs.columns.index(text_col), threshold), docs.schema)
