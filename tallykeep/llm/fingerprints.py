@@ -22,7 +22,7 @@ PARTS = 3
 #: Cells of a part of the table that is the fingerprint itself.
 OWN_CELLS = 4
 #: Cells of a part for each key of both texts; rounds before a table counts as failed; doublings of its size.
-CELLS_PER_KEY, ROUNDS, RETRIES = 0.7, 9, 12
+CELLS_PER_KEY, ROUNDS, RETRIES = 0.9, 6, 12
 #: Rows in a bucket of neighbouring ids, about, and buckets at most (their first ids are broadcast).
 BUCKET_ROWS, MOST_BUCKETS = 64, 20_000
 LOWEST = -(2**63)
@@ -57,9 +57,10 @@ def with_next(docs: DataFrame) -> DataFrame:
     tops = tops.select(F.col("top"), F.coalesce(F.lead("own").over(above), F.min("own").over(Window.partitionBy())).alias("sent_to"))
     sent = keyed.join(F.broadcast(tops), F.col("key") == F.col("top"), "left")
     places = F.when(F.col("sent_to").isNotNull(), F.array(F.struct(F.col("own").alias("bucket"), F.lit(0).alias("extra")), F.struct(F.col("sent_to").alias("bucket"), F.lit(1).alias("extra")))).otherwise(F.array(F.struct(F.col("own").alias("bucket"), F.lit(0).alias("extra"))))
-    rows = sent.select("doc_id", "key", "text", F.explode(places).alias("p")).select("doc_id", "key", "text", "p.bucket", "p.extra")
+    # the id is in the key, so that whatever is computed from these rows shares one shuffle of them
+    rows = sent.select("key", "text", F.explode(places).alias("p")).select("key", "text", "p.bucket", "p.extra")
     order = Window.partitionBy("bucket").orderBy("extra", F.desc("key"), F.xxhash64("text"))
-    return rows.withColumn("row", F.row_number().over(order)).withColumn("next_text", F.lead("text").over(order)).filter("extra = 0")
+    return rows.withColumn("row", F.row_number().over(order)).withColumn("next_text", F.lead("text").over(order)).filter("extra = 0").withColumn("doc_id", F.nullif("key", F.lit(LOWEST)))
 
 
 def edited(text: Column, following: Column) -> Column:
@@ -68,38 +69,45 @@ def edited(text: Column, following: Column) -> Column:
     return F.concat(F.substring(text, F.lit(1), F.length(text) - third), F.substring(following, F.lit(1), third))
 
 
-def printed(keys: str, by: list[str], rows: DataFrame, name: str) -> DataFrame:
-    """rows(by, keys) to (by, name): the table of OWN_CELLS of the keys as hexadecimal digits, counts modulo 256 and checks of 16 bits."""
-    one = rows.select(*by, F.explode_outer(keys).alias("k")).withColumn("c", check_of(F.col("k")).bitwiseAND(0xFFFF))
-    cells = []
-    for part in range(PARTS):
-        one = one.withColumn(f"p{part}", cell_of(F.col("k"), part, F.lit(OWN_CELLS)))
-        cells += [(part, part * OWN_CELLS + i) for i in range(OWN_CELLS)]
-    mine = lambda part, i, x: F.when(F.col(f"p{part}") == i, x).otherwise(F.lit(0).cast("long"))
-    aggs = [a for part, i in cells for a in (F.sum(mine(part, i, F.lit(1).cast("long"))).alias(f"n{i}"), F.bit_xor(mine(part, i, F.col("k"))).alias(f"k{i}"), F.bit_xor(mine(part, i, F.col("c"))).alias(f"c{i}"))]
+def printed(keys: Column) -> Column:
+    """The table of OWN_CELLS of the keys as hexadecimal digits: of each cell the count modulo 256, the keys and 16 bits of the checks."""
     digits = lambda x, n: F.lpad(F.lower(F.hex(x)), n, "0")
-    return one.groupBy(*by).agg(*aggs).select(*by, F.concat(*[d for _, i in cells for d in (digits(F.col(f"n{i}") % 256, 2), digits(F.col(f"k{i}"), 16), digits(F.col(f"c{i}"), 4))]).alias(name))
+    placed = F.transform(keys, lambda k: F.struct(k.alias("k"), check_of(k).bitwiseAND(0xFFFF).alias("c"), *[cell_of(k, p, F.lit(OWN_CELLS)).alias(f"p{p}") for p in range(PARTS)]))
+    empty = F.struct(F.lit(0).cast("long").alias("n"), F.lit(0).cast("long").alias("k"), F.lit(0).cast("long").alias("c"))
 
+    def one(cell: Column, part: int) -> Column:
+        plus = lambda s, x: F.when(x[f"p{part}"] == cell, F.struct((s["n"] + 1).alias("n"), s["k"].bitwiseXOR(x["k"]).alias("k"), s["c"].bitwiseXOR(x["c"]).alias("c"))).otherwise(s)
+        return F.aggregate(placed, empty, plus, lambda s: F.concat(digits(s["n"] % 256, 2), digits(s["k"], 16), digits(s["c"], 4)))
 
-def peeled(keys: DataFrame, by: list[str], rounds: int) -> DataFrame:
-    """keys(by, sign, k, cells) to (by, first, second, left): keys that only the first or the second text has, and cells left over."""
-    contents = F.array(*[cell_of(F.col("k"), p, F.col("cells")) for p in range(PARTS)])
-    group = [*by, "cells", "cell"]
+    return F.concat(*[one(F.lit(part * OWN_CELLS + i), part) for part in range(PARTS) for i in range(OWN_CELLS)])
+
+
+def peeled(rows: DataFrame, by: list[str], rounds: int) -> DataFrame:
+    """rows(by, pair, cells, sign, k) to (by, pair, cell, n, k, c) after peeling.
+
+    Cells -1 and -2 count the keys that only the first or the second text of a pair has; rows with pair -1 come out
+    unchanged as cell -3; any other cell was not peeled.
+    """
+    cell = lambda at, n, k, c: F.struct(at.cast("int").alias("cell"), n.cast("long").alias("n"), k.cast("long").alias("k"), c.cast("long").alias("c"))
+    zero = F.lit(0)
+    key, cells = F.col("k"), F.col("cells")
+    group = [*by, "pair", "cells", "cell"]
     totals = (F.sum("n").alias("n"), F.bit_xor("k").alias("k"), F.bit_xor("c").alias("c"))
     live = "n <> 0 OR k <> 0 OR c <> 0"
-    table = keys.select(*by, "cells", F.explode(contents).alias("cell"), F.col("sign").alias("n"), "k", check_of(F.col("k")).alias("c")).groupBy(*group).agg(*totals).filter(live)
+
+    def summed(df: DataFrame, each: Column) -> DataFrame:
+        out = df.select(*by, "pair", "cells", F.explode(each).alias("x")).select(*by, "pair", "cells", "x.cell", "x.n", "x.k", "x.c")
+        return out.groupBy(*group).agg(*totals).filter(live)
+
+    placed = F.array(*[cell(cell_of(key, p, cells), F.col("sign"), key, check_of(key)) for p in range(PARTS)])
+    table = summed(rows, F.when(F.col("pair") < 0, F.array(cell(F.lit(-3), F.lit(1), zero, zero))).otherwise(placed))
     for r in range(rounds):
         part = r % PARTS
-        pure = (F.col("cell") >= part * F.col("cells")) & (F.col("cell") < (part + 1) * F.col("cells")) & (F.abs("n") == 1) & (F.col("c") == check_of(F.col("k")))
-        cell = lambda at, n, k, c: F.struct(at.cast("int").alias("cell"), n.cast("long").alias("n"), k.cast("long").alias("k"), c.cast("long").alias("c"))
-        out = [cell(cell_of(F.col("k"), p, F.col("cells")), -F.col("n"), F.col("k"), F.col("c")) for p in range(PARTS) if p != part]
-        # found keys are counted in cells -1 and -2
-        found = cell(F.when(F.col("n") == 1, -1).otherwise(-2), F.lit(1), F.lit(0), F.lit(0))
-        same = cell(F.col("cell"), F.col("n"), F.col("k"), F.col("c"))
-        each = F.explode(F.when(pure, F.array(*out, found)).otherwise(F.array(same))).alias("x")
-        table = table.select(*by, "cells", each).select(*by, "cells", "x.cell", "x.n", "x.k", "x.c").groupBy(*group).agg(*totals).filter(live)
-    tally = lambda at: F.sum(F.when(F.col("cell") == at, F.col("n")).otherwise(0))
-    return table.groupBy(*by).agg(tally(-1).alias("first"), tally(-2).alias("second"), F.sum((F.col("cell") >= 0).cast("long")).alias("left"))
+        pure = (F.col("cell") >= part * cells) & (F.col("cell") < (part + 1) * cells) & (F.abs("n") == 1) & (F.col("c") == check_of(key))
+        out = [cell(cell_of(key, p, cells), -F.col("n"), key, F.col("c")) for p in range(PARTS) if p != part]
+        found = cell(F.when(F.col("n") == 1, -1).otherwise(-2), F.lit(1), zero, zero)
+        table = summed(table, F.when(pure, F.array(*out, found)).otherwise(F.array(cell(F.col("cell"), F.col("n"), key, F.col("c")))))
+    return table
 
 
 def signed(a: Column, b: Column, pair: int, factor: float) -> Column:
@@ -109,6 +117,20 @@ def signed(a: Column, b: Column, pair: int, factor: float) -> Column:
     return F.concat(one(a, 1), one(b, -1))
 
 
+def differences(rows: DataFrame, factor: float, rounds: int) -> DataFrame:
+    """rows(bucket, row, about: struct with the keys a, e, b) to (bucket, row, about, d_edited, d_next, left).
+
+    What is known of a document travels as one more row of its own, so nothing has to be joined.
+    """
+    a, e, b = F.col("about.a"), F.col("about.e"), F.col("about.b")
+    own = F.array(F.struct(F.lit(-1).alias("pair"), F.lit(0).cast("long").alias("cells"), F.lit(0).cast("long").alias("sign"), F.lit(0).cast("long").alias("k")))
+    each = rows.select("bucket", "row", "about", F.explode(F.concat(own, signed(a, e, 0, factor), signed(a, b, 1, factor))).alias("x"))
+    each = each.select("bucket", "row", F.when(F.col("x.pair") < 0, F.col("about")).alias("about"), "x.pair", "x.cells", "x.sign", "x.k")
+    table = peeled(each, ["bucket", "row", "about"], rounds)
+    found = lambda pair: F.sum(F.when((F.col("pair") == pair) & F.col("cell").isin(-1, -2), F.col("n")).otherwise(0))
+    return table.groupBy("bucket", "row").agg(F.first("about", ignorenulls=True).alias("about"), found(0).alias("d_edited"), found(1).alias("d_next"), F.sum((F.col("cell") >= 0).cast("long")).alias("left"))
+
+
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", cells_per_key: float = CELLS_PER_KEY, rounds: int = ROUNDS) -> DataFrame:
     """(doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next, tries) for each row.
 
@@ -118,41 +140,26 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """
     rows = docs.select(docs[id_col].cast("long").alias("doc_id"), F.coalesce(docs[text_col], F.lit("")).alias("text"))
     new = edited(F.col("text"), F.col("next_text"))
-    by = ["bucket", "row"]
-    base = with_next(rows).select(*by, "doc_id", F.length("text").cast("long").alias("n_chars"), F.sha2(new.cast("binary"), 256).alias("edited_sha256"), keys_of(F.col("text")).alias("a"), keys_of(new).alias("e"), keys_of(F.col("next_text")).alias("b"))
-    own = printed("a", by, base, "fingerprint")
-    other = printed("e", by, base, "edited_fingerprint")
-    split = lambda df, factor: df.select(*by, F.explode(F.concat(signed(F.col("a"), F.col("e"), 0, factor), signed(F.col("a"), F.col("b"), 1, factor))).alias("x")).select(*by, "x.pair", "x.cells", "x.sign", "x.k")
-
-    def differences(df: DataFrame, factor: float) -> DataFrame:
-        found = peeled(split(df, factor), [*by, "pair"], rounds)
-        part = lambda pair, x: F.sum(F.when(F.col("pair") == pair, x).otherwise(0))
-        return found.groupBy(*by).agg(part(0, F.col("first") + F.col("second")).alias("d_edited"), part(1, F.col("first") + F.col("second")).alias("d_next"), F.sum("left").alias("left"))
-
-    known = lambda df, factor, tries: df.join(differences(df, factor), by, "left").withColumn("left", F.coalesce("left", F.lit(0))).withColumn("tries", F.lit(tries))
-    kept = F.when(F.col("left") > 0, F.struct("a", "e", "b")).alias("again")
-    sizes = [F.size("a").alias("n_a"), F.size("e").alias("n_e"), F.size("b").alias("n_b")]
-    about = ["doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint"]
-    first = known(base.join(own, by).join(other, by), cells_per_key, 1)
-    done = common.cut(first.select(*by, *about, *sizes, "d_edited", "d_next", "left", "tries", kept), "fingerprints")
-    parts = [done.filter("left = 0")]
-    failed = done.filter("left > 0")
-    for tries in range(2, RETRIES + 2):
-        if failed.isEmpty():
+    base = with_next(rows).select("bucket", "row", "doc_id", F.length("text").cast("long").alias("n_chars"), F.sha2(new.cast("binary"), 256).alias("edited_sha256"), keys_of(F.col("text")).alias("a"), keys_of(new).alias("e"), keys_of(F.col("next_text")).alias("b"))
+    about = F.struct("doc_id", "n_chars", "edited_sha256", printed(F.col("a")).alias("fingerprint"), printed(F.col("e")).alias("edited_fingerprint"), "a", "e", "b")
+    shown = [f"about.{c}" for c in ("doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint")]
+    like = lambda d, x, y: F.when(F.size(x) + F.size(y) > 0, 1 - d / (F.size(x) + F.size(y))).otherwise(1.0).cast("double")
+    todo, parts = base.select("bucket", "row", about.alias("about")), []
+    for tries in range(1, RETRIES + 2):
+        found = differences(todo, cells_per_key * 2 ** (tries - 1), rounds)
+        near = (like(F.col("d_edited"), F.col("about.a"), F.col("about.e")).alias("near_edited"), like(F.col("d_next"), F.col("about.a"), F.col("about.b")).alias("near_next"))
+        # the keys are only written for documents that need another try
+        done = common.cut(found.select(*shown, *near, F.lit(tries).alias("tries"), F.when(F.col("left") > 0, F.struct("bucket", "row", "about")).alias("again")), "fingerprints")
+        parts.append(done.filter("again IS NULL").drop("again"))
+        todo = done.filter("again IS NOT NULL").select("again.bucket", "again.row", "again.about")
+        if todo.isEmpty():
             break
-        again = failed.select(*by, *about, "again.a", "again.e", "again.b")
-        more = known(again, cells_per_key * 2 ** (tries - 1), tries)
-        done = common.cut(more.select(*by, *about, *sizes, "d_edited", "d_next", "left", "tries", kept), "fingerprints-again")
-        parts.append(done.filter("left = 0"))
-        failed = done.filter("left > 0")
     else:
-        if not failed.isEmpty():
-            raise RuntimeError("a table could not be peeled")
+        raise RuntimeError("a table could not be peeled")
     out = parts[0]
     for p in parts[1:]:
         out = out.unionByName(p)
-    like = lambda d, n: F.when(n > 0, 1 - F.coalesce(d, F.lit(0)) / n).otherwise(1.0).cast("double")
-    return out.select(*about, like(F.col("d_edited"), F.col("n_a") + F.col("n_e")).alias("near_edited"), like(F.col("d_next"), F.col("n_a") + F.col("n_b")).alias("near_next"), "tries")
+    return out
 
 
 def likeness(a: str, b: str) -> Column:
