@@ -62,9 +62,9 @@ def dim_rows(change: DimChange) -> DataFrame:
 
 
 def apply_bag(old: DataFrame, ins: DataFrame | None, dele: DataFrame | None) -> DataFrame:
-    """old less dele (as many copies as it lists) with ins."""
-    new = old if dele is None else old.exceptAll(dele.select(*old.columns))
-    return new if ins is None else new.unionByName(ins.select(*old.columns))
+    """old with ins, less dele: as many copies as it lists. A row that the batch inserts and deletes is gone."""
+    new = old if ins is None else old.unionByName(ins.select(*old.columns))
+    return new if dele is None else new.exceptAll(dele.select(*old.columns))
 
 
 def sign_all(view: AggView, batch: ChangeBatch | None, changes: list[DimChange], fact_old: DataFrame, fact_new: DataFrame, schema: StarSchema) -> DataFrame:

@@ -33,9 +33,9 @@ class Base:
         if self.batch is None:
             return own
         part = lambda df: semi(changes.widen(df, view, self.schema), groups, view.keys).select(*own.columns)
-        if self.batch.dele is not None:
-            own = own.exceptAll(part(self.batch.dele))
-        return own if self.batch.ins is None else own.unionByName(part(self.batch.ins))
+        if self.batch.ins is not None:
+            own = own.unionByName(part(self.batch.ins))
+        return own if self.batch.dele is None else own.exceptAll(part(self.batch.dele))
 
 
 def same_keys(a: DataFrame, b: DataFrame, keys: tuple[str, ...]) -> Column:

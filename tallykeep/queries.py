@@ -538,8 +538,7 @@ def view_columns(make: Callable) -> Query:
     return lambda s, d: s.createDataFrame([(v.name, ",".join(sorted(v.keys)), len(v.measures)) for v in make(list(FOUR), tables.star(s, d))], "view string, key_columns string, n_measures bigint")
 
 
-STORE, ITEM = "n_name,r_name", "p_brand,p_size,p_type"
-add("friendly_views", view_columns(lattice.make_friendly), values([("supp_part_day", f"l_partkey,l_suppkey,{STORE},{ITEM},ship_day", 3), ("nation_day", "n_name,r_name,ship_day", 3), ("supp_brand", f"l_suppkey,{STORE.split(',')[0]},p_brand,r_name", 3), ("region", "r_name", 3)], ("view", "key_columns", "n_measures")))
+add("friendly_views", view_columns(lattice.make_friendly), values([("supp_part_day", "l_partkey,l_suppkey,n_name,p_brand,p_size,p_type,r_name,ship_day", 3), ("nation_day", "n_name,r_name,ship_day", 3), ("supp_brand", "l_suppkey,n_name,p_brand,r_name", 3), ("region", "r_name", 3)], ("view", "key_columns", "n_measures")))
 add("pushed_down_views", view_columns(lattice.push_down), values([("supp_part_day", "l_partkey,l_suppkey,ship_day", 2), ("nation_day", "n_name,ship_day", 2), ("supp_brand", "l_suppkey,p_brand", 3), ("region", "r_name", 2)], ("view", "key_columns", "n_measures")))
 YEAR_BRAND = AggView("year_brand", ("p_brand", "l_suppkey"), (COUNT, SUM_QTY, Measure("max", "ship_day", "last_day", nullable=False)), ("item",))
 
