@@ -57,6 +57,15 @@ def process_cache(name: str, make):
     return store[name]
 
 
+def task_of(operator: str) -> None:
+    """Frees what other operators left in this process."""
+    store = sys.__dict__.setdefault("_tallykeep_cache", {})
+    if store.get("operator") != operator:
+        for name in [n for n in store if not n.startswith("powers")]:
+            del store[name]
+        store["operator"] = operator
+
+
 def mixed(x: np.ndarray) -> np.ndarray:
     """Finalizer over 64 bits."""
     x = x ^ (x >> U(30))

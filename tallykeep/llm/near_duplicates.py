@@ -72,6 +72,7 @@ def node_of(shingles: np.ndarray) -> int:
 
 def sketching(width: int):
     def run(batches):
+        common.task_of("near")
         for batch in batches:
             texts = batch.column(1).cast(pa.binary()).to_pylist()
             for a, b in common.chunks(texts):
@@ -100,6 +101,7 @@ def resketching(width: int):
     """(node, size, shingles, signature) of texts that are their node's."""
 
     def run(batches):
+        common.task_of("near")
         for batch in batches:
             texts, nodes = batch.column(0).cast(pa.binary()).to_pylist(), batch.column(1).to_pylist()
             for a, b in common.chunks(texts):
@@ -163,6 +165,7 @@ def comparing(percent: int):
         return confirmed(left, left, percent, parent) + confirmed(left, right, percent, parent)
 
     def run(batches):
+        common.task_of("near")
         task, held = None, []
         for batch in batches:
             found = []

@@ -53,6 +53,7 @@ def sending(window: int, buckets: int):
     """(bucket, shard, hashes) from rows (shard, text)."""
 
     def run(batches):
+        common.task_of("passages")
         for batch in batches:
             shards = batch.column(0).to_numpy()
             texts = batch.column(1).cast(pa.binary()).to_pylist()
@@ -161,6 +162,7 @@ def removing(window: int):
         return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows), (pa.int64(), pa.int64(), pa.int64(), pa.string()))], ["doc_id", "n_words", "n_removed", "kept"])
 
     def run(batches):
+        common.task_of("passages")
         now, repeated, ids, texts, size = None, [], [], [], 0
         for batch in batches:
             columns = [batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).cast(pa.binary()).to_pylist(), batch.column(3).to_pylist()]

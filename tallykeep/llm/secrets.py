@@ -311,6 +311,7 @@ def scan_batches(rules: tuple[Rule, ...]):
     base = [r.base for r in rules]
 
     def run(batches):
+        common.task_of("secrets")
         scanner = Scanner(rules)
         for batch in batches:
             texts = batch.column(1).cast(pa.binary()).to_pylist()

@@ -197,6 +197,7 @@ def scores(model: Model, texts: list[bytes | None]) -> np.ndarray:
 
 def scoring(model: Model):
     def run(batches):
+        common.task_of("toxicity")
         for batch in batches:
             texts = batch.column(1).cast(pa.binary()).to_pylist()
             out = [scores(model, texts[a:b]) for a, b in common.chunks(texts)]
@@ -231,6 +232,7 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
 
 def accepting(model: Model, column: int, threshold: float):
     def run(batches):
+        common.task_of("toxicity")
         for batch in batches:
             texts = batch.column(column).cast(pa.binary()).to_pylist()
             out = [scores(model, texts[a:b]) for a, b in common.chunks(texts)]
