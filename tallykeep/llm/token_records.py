@@ -28,7 +28,7 @@ from tallykeep.llm import common
 common.ship(__name__)
 
 MASK_ADD = 0xA282EAD8
-CACHED_PIECES = 700_000
+CACHED_PIECES = 1_500_000
 STARTS = np.zeros(256, bool)
 STARTS[[32, 10, 46, 44]] = True
 #: Places where a split could fall into a pre-token: other white space, stops and commas behind marks or white space, white space at an end or in a row.
@@ -67,6 +67,52 @@ def frames(data: bytes):
         at = end + 5
 
 
+class Places:
+    """Numbers 64-bit hashes in the order in which they are added: an open hash table in two arrays."""
+
+    def __init__(self):
+        self.keys, self.values, self.n = np.zeros(1 << 12, np.uint64), np.zeros(1 << 12, np.int32), 0
+
+    def __len__(self) -> int:
+        return self.n
+
+    def slots(self, hashes: np.ndarray) -> np.ndarray:
+        """The slot of each hash, or the empty one where it would go."""
+        mask = np.uint64(len(self.keys) - 1)
+        at = (hashes >> np.uint64(1)) & mask
+        todo = np.arange(len(hashes))
+        while len(todo):
+            held = self.keys[at[todo]]
+            todo = todo[(held != hashes[todo]) & (held != 0)]
+            at[todo] = (at[todo] + np.uint64(1)) & mask
+        return at
+
+    def find(self, hashes: np.ndarray) -> np.ndarray:
+        """Their numbers, -1 for unknown ones."""
+        at = self.slots(hashes)
+        return np.where(self.keys[at] == hashes, self.values[at], -1).astype(np.int64)
+
+    def add(self, hashes: np.ndarray) -> None:
+        """Different hashes, none of them known."""
+        if 2 * (self.n + len(hashes)) > len(self.keys):
+            used = self.keys != 0
+            keys, values = self.keys[used], self.values[used]
+            size = 1 << int(4 * (self.n + len(hashes))).bit_length()
+            self.keys, self.values = np.zeros(size, np.uint64), np.zeros(size, np.int32)
+            self.put(keys, values)
+        self.put(hashes, np.arange(self.n, self.n + len(hashes), dtype=np.int32))
+        self.n += len(hashes)
+
+    def put(self, hashes: np.ndarray, values: np.ndarray) -> None:
+        while len(hashes):
+            at = self.slots(hashes)
+            _, first = np.unique(at, return_index=True)  # of those that want one slot the first gets it
+            self.keys[at[first]], self.values[at[first]] = hashes[first], values[first]
+            rest = np.ones(len(hashes), bool)
+            rest[first] = False
+            hashes, values = hashes[rest], values[rest]
+
+
 class PieceEncoder:
     """Encodes texts with a byte-level BPE tokenizer piece by piece, with a cache of pieces.
 
@@ -94,11 +140,11 @@ class PieceEncoder:
         return [np.array(e.ids, self.kind).tobytes() for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
 
     def clear(self) -> None:
-        self.known: dict[int, int] = {}  # place of a piece by its hash
-        self.first, self.size = np.zeros(1024, np.int64), np.zeros(1024, np.int64)
+        self.known = Places()  # place of a piece by its hash
+        self.first, self.size = np.zeros(1024, np.int32), np.zeros(1024, np.int32)
         self.pool, self.used = np.zeros(1 << 16, self.kind), 0
 
-    def learn(self, hashes: list[int], pieces: list[str]) -> None:
+    def learn(self, hashes: np.ndarray, pieces: list[str]) -> None:
         """Knows the pieces, given with the space before them if there is one."""
         ids: list[list[int] | None] = [None] * len(pieces)
         rest = []
@@ -121,7 +167,7 @@ class PieceEncoder:
         self.first[n : n + len(ids)] = self.used + np.cumsum(sizes) - sizes
         self.pool[self.used : self.used + len(new)] = new
         self.used += len(new)
-        self.known.update(zip(hashes, range(n, n + len(ids))))
+        self.known.add(hashes)
 
     def lines(self, pieces: list[str]) -> list[list[int]]:
         """Ids of pieces that have no line feed but a first one, encoded as lines of one text."""
@@ -159,22 +205,19 @@ class PieceEncoder:
         up, down = common.powers(common.BYTE_MULT, len(a))
         sums = np.zeros(len(a) + 1, np.uint64)
         np.cumsum(common.byte_codes(False)[a] * up[: len(a)], out=sums[1:])
-        hashes = common.mixed((sums[high] - sums[low]) * down[low] + (2 * (high - low) + spaced).astype(np.uint64))
+        hashes = common.mixed((sums[high] - sums[low]) * down[low] + (2 * (high - low) + spaced).astype(np.uint64)) | np.uint64(1)  # 0 is for empty slots
         kinds, at, inverse = np.unique(hashes, return_index=True, return_inverse=True)
         if len(self.known) + len(kinds) > CACHED_PIECES:
             self.clear()
-        get = self.known.get
-        places = [get(h) for h in kinds.tolist()]
-        new = [k for k, x in enumerate(places) if x is None]
-        if new:
-            n = len(self.known)
+        places = self.known.find(kinds)
+        new = np.flatnonzero(places < 0)
+        if len(new):
+            places[new] = len(self.known) + np.arange(len(new))
             own = at[new]
-            self.learn(kinds[new].tolist(), [(" " if s else "") + data[i:j].decode() for i, j, s in zip(low[own].tolist(), high[own].tolist(), spaced[own].tolist())])
-            for k, x in enumerate(new, n):
-                places[x] = k
-        place = np.array(places, np.int64)[inverse]
+            self.learn(kinds[new], [(" " if s else "") + data[i:j].decode() for i, j, s in zip(low[own].tolist(), high[own].tolist(), spaced[own].tolist())])
+        place = places[inverse]
         size = self.size[place]
-        ends = np.cumsum(size)
+        ends = np.cumsum(size, dtype=np.int64)
         ids = self.pool[np.repeat(self.first[place] - ends + size, size) + np.arange(ends[-1])].tobytes()
         cuts = (np.concatenate([[0], ends])[heads] * self.width).tolist()
         return [ids[i:j] for i, j in zip(cuts, cuts[1:])]
@@ -193,6 +236,7 @@ def encoder(config: str) -> PieceEncoder:
 
 def framing(config: str, end_id: int):
     def run(batches):
+        common.task_of("token-records")
         own = encoder(config)
         end = np.array([end_id], own.kind).tobytes()
         for batch in batches:
