@@ -11,8 +11,9 @@ from pyspark.sql import functions as F
 from tallykeep.functions.augment import present
 from tallykeep.operators import baselines, changes
 from tallykeep.operators.delta import derive_delta
-from tallykeep.operators.fold import Base, apply_delta, choose_mode, fold
+from tallykeep.operators.fold import Base, as_rows, choose_mode, fold
 from tallykeep.plans.lattice import Edge, ViewGraph, roll
+from tallykeep.sources.store import ViewStore
 from tallykeep.spec import AggView, ChangeBatch
 
 
@@ -127,8 +128,7 @@ class Maintainer:
     """Views in a store, kept up in two phases: propagate outside the time in which the views are closed to readers, refresh inside."""
 
     graph: ViewGraph
-    store: "object"
-    n_buckets: int = 8
+    store: ViewStore
 
     def load(self, fact: DataFrame) -> None:
         self.store.publish({n: (df, self.graph.views[n].keys) for n, df in rematerialize(self.graph, fact).items()}, "load")
@@ -137,18 +137,16 @@ class Maintainer:
         deltas = propagate_all(self.graph, batch)
         return DeltaSet({n: self.store.save_delta(n, batch.batch_id, d) for n, d in deltas.items()}, batch, [batch.batch_id])
 
-    def refresh(self, found: DeltaSet, base: Base) -> None:
+    def refresh(self, found: DeltaSet, base: Base) -> int:
         """All views fold and are published as one version. Views whose batch has only new groups get files added."""
         out, added = {}, {}
         for n in self.graph.order():
             view = self.graph.views[n]
             if choose_mode(view, found.batch)["mode"] == "append":
-                from tallykeep.operators.fold import as_rows
-
-                added[n] = as_rows(view, found.deltas[n])
+                added[n] = (as_rows(view, found.deltas[n]), view.keys)
             else:
                 out[n] = self.store.fold_touched(view, found.deltas[n], found.batch, base)
-        self.store.publish(out, found.batch.batch_id, added)
+        return self.store.publish(out, found.batch.batch_id, added)
 
     def view(self, name: str) -> DataFrame:
         return present(self.graph.views[name], self.store.read(name))
@@ -163,5 +161,3 @@ def apply_all(graph: ViewGraph, fact: DataFrame, batch: ChangeBatch) -> dict[str
     new = changes.apply_bag(fact, batch.ins, batch.dele)
     return refresh_all(graph, old, propagate_all(graph, batch), batch, Base(new, graph.schema))
 
-
-__all__ = ["Maintainer", "DeltaSet", "answer", "apply_all", "apply_delta", "choose_parents", "distinct_counts", "estimated", "propagate_all", "refresh_all", "rematerialize", "suggest_views"]
