@@ -9,6 +9,7 @@ import uuid
 import numpy as np
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def ship(module: str) -> None:
@@ -43,6 +44,16 @@ def hadoop_delete(spark: SparkSession, path: str) -> None:
     jpath.getFileSystem(spark._jsc.hadoopConfiguration()).delete(jpath, True)
 
 
+def packed(docs: DataFrame) -> DataFrame:
+    """docs with all columns in one, doc, so that no name can clash."""
+    return docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("doc"))
+
+
+def without_ids(docs: DataFrame, ids: DataFrame, id_col: str) -> DataFrame:
+    """The rows of docs whose id is not in ids(gone)."""
+    return packed(docs).join(ids, F.col(f"doc.`{id_col}`").eqNullSafe(F.col("gone")), "left_anti").select("doc.*")
+
+
 #: Bytes of text that a numpy pass works on at once; one longer text is taken whole.
 CHUNK = 1 << 20
 U = np.uint64

@@ -87,8 +87,8 @@ def contaminated(docs: DataFrame, items: DataFrame, width: int = WIDTH, id_col:
 
 def clean(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
     """The rows of docs whose id has no hit."""
-    bad = common.cut(contaminated(docs, items, id_col=id_col, **options).filter("n_hit > 0").select(F.col("doc_id").alias("bad_id")).distinct(), "decontaminate-bad")
-    return docs.join(bad, docs[id_col].eqNullSafe(bad["bad_id"]), "left_anti")
+    bad = contaminated(docs, items, id_col=id_col, **options).filter("n_hit > 0").select(F.col("doc_id").alias("gone")).distinct()
+    return common.without_ids(docs, common.cut(bad, "decontaminate-bad"), id_col)
 
 
 WORDS_SQL = f"regexp_extract_all(translate(coalesce(text, ''), '{UPPER}', '{LOWER}'), '{BETWEEN.replace('[', '[^')}')"

@@ -12,6 +12,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tallykeep.llm import common
+
 #: The weights of the sources in order, repeating.
 WEIGHTS = (3, 1, 2)
 WORDS = r"[^\x20\x09-\x0D]+"
@@ -73,11 +75,11 @@ def on_keys(a: str, b: str, keys: list[str]) -> Column:
     return on
 
 
-def mixed(docs: DataFrame, **options) -> DataFrame:
-    """The mix itself: each row of docs as often as it is taken. Rows that share an id share its copies, one draw for the id."""
-    taken = copies(docs, **options).groupBy("doc_id").agg(F.max("copies").alias("copies")).filter("copies > 0").select(F.col("doc_id").alias("taken_id"), "copies")
-    out = docs.join(taken, docs["doc_id"].eqNullSafe(taken["taken_id"]))
-    return out.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select(*[docs[c] for c in docs.columns])
+def mixed(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
+    """The mix itself: each row of docs as often as it is taken. Rows that share an id are taken equally often, by one draw for the id."""
+    taken = copies(docs, id_col=id_col, **options).groupBy("doc_id").agg(F.max("copies").alias("copies")).filter("copies > 0")
+    both = common.packed(docs).join(taken, F.col(f"doc.`{id_col}`").eqNullSafe(F.col("doc_id")))
+    return both.select("doc", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select("doc.*")
 
 
 COPIES_SQL = f"""

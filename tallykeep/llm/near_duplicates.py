@@ -263,10 +263,10 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT,
     return rows.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(False)).alias("kept"))
 
 
-def deduplicated(docs: DataFrame, **options) -> DataFrame:
-    """The rows of docs that are kept; of repeated rows all, as they are one document; rows without an id are kept if they have no text."""
-    marked = common.cut(near_duplicates(docs, **options).filter("NOT kept").select(F.col("doc_id").alias("dropped_id")).distinct(), "near-dropped")
-    return docs.join(marked, docs["doc_id"].eqNullSafe(marked["dropped_id"]), "left_anti")
+def deduplicated(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
+    """The rows of docs that are kept; of repeated rows all, as they are one document. Rows without an id are kept."""
+    marked = near_duplicates(docs, id_col=id_col, **options).filter("NOT kept AND doc_id IS NOT NULL").select(F.col("doc_id").alias("gone")).distinct()
+    return common.without_ids(docs, common.cut(marked, "near-dropped"), id_col)
 
 
 LINKS_SQL = """
