@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import sys
 import tempfile
 import uuid
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -55,7 +59,7 @@ def without_ids(docs: DataFrame, ids: DataFrame, id_col: str) -> DataFrame:
 
 
 #: Bytes of text that a numpy pass works on at once; one longer text is taken whole.
-CHUNK = 1 << 20
+CHUNK = 1 << 18
 U = np.uint64
 BYTE_MULT, WORD_MULT = U(0x9E3779B97F4A7C15), U(0xD6E8FEB86659FD93)
 
@@ -75,6 +79,7 @@ def task_of(operator: str) -> None:
         for name in [n for n in store if not n.startswith("powers")]:
             del store[name]
         store["operator"] = operator
+        gc.collect()
 
 
 def mixed(x: np.ndarray) -> np.ndarray:
@@ -104,7 +109,7 @@ def powers(mult: np.uint64, n: int) -> tuple[np.ndarray, np.ndarray]:
         up[0] = down[0] = U(1)
         return np.multiply.accumulate(up), np.multiply.accumulate(down)
 
-    size = 1 << max(20, int(n - 1).bit_length())
+    size = 1 << max(18, int(n - 1).bit_length())
     n = size
     up, down = process_cache(f"powers-{mult}-{size}", make)
     return up, down
@@ -115,6 +120,19 @@ SPACES = np.ones(256, bool)
 SPACES[[32, 9, 10, 11, 12, 13]] = False
 
 
+def pieces(column: pa.Array, limit: int = CHUNK):
+    """(first row, texts as bytes) of runs of rows of about limit bytes."""
+    sizes = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64) + 1
+    first = size = 0
+    for i, n in enumerate(sizes.tolist()):
+        if size and size + n > limit:
+            yield first, column.slice(first, i - first).cast(pa.binary()).to_pylist()
+            first, size = i, 0
+        size += n
+    if first < len(column):
+        yield first, column.slice(first).cast(pa.binary()).to_pylist()
+
+
 def chunks(texts: list[bytes | None], limit: int = CHUNK):
     """(first, last) of runs of texts of about limit bytes."""
     first = size = 0
@@ -128,6 +146,20 @@ def chunks(texts: list[bytes | None], limit: int = CHUNK):
         yield first, len(texts)
 
 
+def tidy(run):
+    """run(batches) as a task that gives memory back to the system when it ends; an idle worker process would keep it."""
+
+    def tidied(batches):
+        yield from run(batches)
+        gc.collect()
+        try:
+            ctypes.CDLL(None).malloc_trim(0)
+        except (AttributeError, OSError):
+            pass  # not glibc
+
+    return tidied
+
+
 def word_bounds(texts: list[bytes | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray, bytes]:
     """(first word of each text with a last entry, start and end of each word in data, data: the texts with spaces between)."""
     data = b" ".join(t or b"" for t in texts) + b" "

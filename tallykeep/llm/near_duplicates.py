@@ -74,9 +74,9 @@ def sketching(width: int):
     def run(batches):
         common.task_of("near")
         for batch in batches:
-            texts = batch.column(1).cast(pa.binary()).to_pylist()
-            for a, b in common.chunks(texts):
-                sets = hashed(texts[a:b], width)
+            for a, texts in common.pieces(batch.column(1)):
+                b = a + len(texts)
+                sets = hashed(texts, width)
                 sizes = [len(s) for s in sets]
                 signs = signatures(sets)
                 yield pa.RecordBatch.from_arrays(
@@ -103,9 +103,10 @@ def resketching(width: int):
     def run(batches):
         common.task_of("near")
         for batch in batches:
-            texts, nodes = batch.column(0).cast(pa.binary()).to_pylist(), batch.column(1).to_pylist()
-            for a, b in common.chunks(texts):
-                sets = hashed(texts[a:b], width)
+            nodes = batch.column(1).to_pylist()
+            for a, texts in common.pieces(batch.column(0)):
+                b = a + len(texts)
+                sets = hashed(texts, width)
                 signs = signatures(sets)
                 own = [(n, len(s), s.tobytes(), x.tobytes()) for n, s, x in zip(nodes[a:b], sets, signs) if len(s) and node_of(s) == n]
                 if own:
@@ -186,14 +187,14 @@ def comparing(percent: int):
 def compared(tasks: DataFrame, sets: DataFrame, percent: int, tag: str) -> DataFrame:
     """Links (u, v) found by the tasks (task, side, node, tree)."""
     rows = tasks.join(sets, "node").select("task", "side", "node", "tree", "shingles", "signature")
-    found = rows.repartition("task").sortWithinPartitions("task").mapInArrow(comparing(percent), "u bigint, v bigint")
+    found = rows.repartition("task").sortWithinPartitions("task").mapInArrow(common.tidy(comparing(percent)), "u bigint, v bigint")
     return common.cut(found, tag)
 
 
 def near_links(sketches: DataFrame, docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """Links (u, v) between nodes, enough of them to join all that is linked."""
     reps = sketches.filter("node IS NOT NULL").groupBy("node").agg(F.min("doc_id").alias("first_doc"), F.first("signature").alias("signature"))
-    posted = reps.select("node", "signature").mapInArrow(posting, "token bigint, node bigint")
+    posted = reps.select("node", "signature").mapInArrow(common.tidy(posting), "token bigint, node bigint")
     often = posted.groupBy("token").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
     shared = posted.join(often, "token")
     own = shared.groupBy("node").agg(F.array_sort(F.collect_list(F.struct("n", "token"))).alias("tokens"), F.sum(F.log2("n")).alias("popular"))
@@ -207,7 +208,7 @@ def near_links(sketches: DataFrame, docs: DataFrame, width: int = WIDTH, percent
 
     wanted = members.join(reps.select("node", "first_doc"), "node").select("node", "first_doc")
     texts = docs.join(wanted, docs["doc_id"].eqNullSafe(wanted["first_doc"])).select("text", "node")
-    sets = common.cut(texts.mapInArrow(resketching(width), "node bigint, size bigint, shingles binary, signature binary").dropDuplicates(["node"]), "near-sets")
+    sets = common.cut(texts.mapInArrow(common.tidy(resketching(width)), "node bigint, size bigint, shingles binary, signature binary").dropDuplicates(["node"]), "near-sets")
     # classes of size of which only neighbours can hold similar sets
     size_class = F.floor(F.log(F.col("size").cast("double")) / F.log(F.lit(100.0 / percent)))
     members = common.cut(members.join(sets.select("node", size_class.alias("class")), "node"), "near-members")
@@ -252,7 +253,7 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT,
     """
     kind = docs.schema[id_col].dataType.simpleString()
     docs = docs.select(docs[id_col].alias("doc_id"), docs[text_col].alias("text"))
-    sketches = common.cut(docs.mapInArrow(sketching(width), f"doc_id {kind}, n_shingles bigint, node bigint, signature binary"), "near-sketches")
+    sketches = common.cut(docs.mapInArrow(common.tidy(sketching(width)), f"doc_id {kind}, n_shingles bigint, node bigint, signature binary"), "near-sketches")
     labels = components(near_links(sketches, docs, width, percent), "near-components")
     firsts = sketches.filter("node IS NOT NULL").groupBy("node").agg(F.min("doc_id").alias("first_doc"))
     named = firsts.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))

@@ -56,13 +56,11 @@ def sending(window: int, buckets: int):
         common.task_of("passages")
         for batch in batches:
             shards = batch.column(0).to_numpy()
-            texts = batch.column(1).cast(pa.binary()).to_pylist()
             order = np.argsort(shards, kind="stable")
             for rows in np.split(order, np.flatnonzero(np.diff(shards[order])) + 1):
                 found = []
-                own = [texts[i] for i in rows]
-                for a, b in common.chunks(own):
-                    hashes, valid, *_ = window_hashes(own[a:b], window)
+                for _, own in common.pieces(batch.column(1).take(pa.array(rows))):
+                    hashes, valid, *_ = window_hashes(own, window)
                     found.append(at_most_twice(hashes[valid]))
                 every = at_most_twice(np.concatenate(found))
                 if len(every):
@@ -206,11 +204,11 @@ def without_passages(docs: DataFrame, window: int = WINDOW, shard_rows: int = SH
     shards = max(1, about["n"] // shard_rows)
     dealt = rows.withColumn("shard", shard_of(F.col("doc_id"), about["low"], about["high"] - about["low"] + 1, shards))
     buckets = max(8, int((about["bytes"] or 0) * 1.3) // bucket_bytes)
-    sent = dealt.select("shard", "text").mapInArrow(sending(window, buckets), "bucket bigint, shard bigint, hashes binary")
-    repeated = sent.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(confirming, "shard bigint, hashes binary")
+    sent = dealt.select("shard", "text").mapInArrow(common.tidy(sending(window, buckets)), "bucket bigint, shard bigint, hashes binary")
+    repeated = sent.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(common.tidy(confirming), "shard bigint, hashes binary")
     both = dealt.select("shard", "doc_id", "text", F.lit(None).cast("binary").alias("hashes")).unionByName(repeated.select("shard", F.lit(None).cast("long").alias("doc_id"), F.lit(None).cast("string").alias("text"), "hashes"))
     together = both.repartition("shard").sortWithinPartitions("shard", F.col("hashes").isNull())
-    return together.mapInArrow(removing(window), "doc_id bigint, n_words bigint, n_removed bigint, kept string")
+    return together.mapInArrow(common.tidy(removing(window)), "doc_id bigint, n_words bigint, n_removed bigint, kept string")
 
 
 KEPT_SQL = """

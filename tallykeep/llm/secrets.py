@@ -339,7 +339,7 @@ def find_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """
     kind = docs.schema[id_col].dataType.simpleString()
     rows = docs.select(docs[id_col].alias("doc_id"), docs[text_col].alias("text"))
-    return rows.mapInArrow(scan_batches(rules), f"doc_id {kind}, found array<struct<kind:string,start:bigint,end:bigint,base:boolean>>")
+    return rows.mapInArrow(common.tidy(scan_batches(rules)), f"doc_id {kind}, found array<struct<kind:string,start:bigint,end:bigint,base:boolean>>")
 
 
 

@@ -29,6 +29,8 @@ common.ship(__name__)
 
 MASK_ADD = 0xA282EAD8
 CACHED_PIECES = 1_500_000
+#: Bytes of texts that are encoded at once: more, and each new piece is looked up less often.
+TEXT_BYTES = 1 << 19
 STARTS = np.zeros(256, bool)
 STARTS[[32, 10, 46, 44]] = True
 #: Places where a split could fall into a pre-token: other white space, stops and commas behind marks or white space, white space at an end or in a row.
@@ -240,10 +242,9 @@ def framing(config: str, end_id: int):
         own = encoder(config)
         end = np.array([end_id], own.kind).tobytes()
         for batch in batches:
-            sizes = batch.column(1).cast(pa.binary()).to_pylist()
-            for a, b in common.chunks(sizes):
-                texts = batch.column(1).slice(a, b - a).to_pylist()
-                ids = batch.column(0).slice(a, b - a).to_pylist()
+            for a, data in common.pieces(batch.column(1), TEXT_BYTES):
+                texts = [None if t is None else t.decode("utf-8", "replace") for t in data]
+                ids = batch.column(0).slice(a, len(data)).to_pylist()
                 yield pa.RecordBatch.from_arrays([pa.array([frame(i, x + end, own.width) for i, x in zip(ids, own.encode(texts))], pa.binary())], ["value"])
 
     return run
@@ -281,14 +282,14 @@ def write_records(docs: DataFrame, path: str, tokenizer_file: str, end_id: int =
     size = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     n = partitions or max(int(spark.conf.get("spark.sql.shuffle.partitions")), min(200_000, size >> 26))
     ordered = rows.repartitionByRange(n, F.col("doc_id").asc()).sortWithinPartitions("doc_id")
-    out = ordered.mapInArrow(framing(config, end_id), "value binary")
+    out = ordered.mapInArrow(common.tidy(framing(config, end_id)), "value binary")
     out.select(F.col("value").cast("string").alias("value")).write.option("lineSep", "\n").text(path)
 
 
 def scan_records(spark: SparkSession, path: str, with_ids: bool = False) -> DataFrame:
     """Every frame of the files at path, checksums verified: the index columns, and the ids if asked for."""
     files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).select("path", "content")
-    return files.mapInArrow(parsing(with_ids), INDEX_SCHEMA + ", ids array<int>" * with_ids)
+    return files.mapInArrow(common.tidy(parsing(with_ids)), INDEX_SCHEMA + ", ids array<int>" * with_ids)
 
 
 def write_index(spark: SparkSession, path: str, index_path: str) -> DataFrame:

@@ -199,8 +199,7 @@ def scoring(model: Model):
     def run(batches):
         common.task_of("toxicity")
         for batch in batches:
-            texts = batch.column(1).cast(pa.binary()).to_pylist()
-            out = [scores(model, texts[a:b]) for a, b in common.chunks(texts)]
+            out = [scores(model, texts) for _, texts in common.pieces(batch.column(1))]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.concatenate(out) if out else np.zeros(0), pa.float64())], ["doc_id", "score"])
 
     return run
@@ -227,15 +226,14 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, score) for each row, 0 to 1; higher: toxic is likelier. Null and empty texts have the score of a text without windows."""
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(docs[id_col].alias("doc_id"), docs[text_col].alias("text")).mapInArrow(scoring(model), f"doc_id {kind}, score double")
+    return docs.select(docs[id_col].alias("doc_id"), docs[text_col].alias("text")).mapInArrow(common.tidy(scoring(model)), f"doc_id {kind}, score double")
 
 
 def accepting(model: Model, column: int, threshold: float):
     def run(batches):
         common.task_of("toxicity")
         for batch in batches:
-            texts = batch.column(column).cast(pa.binary()).to_pylist()
-            out = [scores(model, texts[a:b]) for a, b in common.chunks(texts)]
+            out = [scores(model, texts) for _, texts in common.pieces(batch.column(column))]
             if out:
                 yield batch.filter(pa.array(np.concatenate(out) < threshold))
 
@@ -244,4 +242,4 @@ def accepting(model: Model, column: int, threshold: float):
 
 def accepted(docs: DataFrame, model: Model, threshold: float = 0.5, text_col: str = "text") -> DataFrame:
     """The rows of docs, with all their columns, whose score is below threshold."""
-    return docs.mapInArrow(accepting(model, docs.columns.index(text_col), threshold), docs.schema)
+    return docs.mapInArrow(common.tidy(accepting(model, docs.columns.index(text_col), threshold)), docs.schema)

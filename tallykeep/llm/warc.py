@@ -86,9 +86,10 @@ def records_of(page_id: int | None, url: str | None, payload: bytes, first_id: i
 def writing(segment: int):
     def run(batches):
         for batch in batches:
-            ids, urls, pages, firsts = (c.to_pylist() for c in (batch.column(0), batch.column(1), batch.column(2).cast(pa.binary()), batch.column(3)))
-            for a, b in common.chunks(pages, 1 << 22):
-                yield pa.RecordBatch.from_arrays([pa.array([r for x in zip(ids[a:b], urls[a:b], pages[a:b], firsts[a:b]) for r in records_of(x[0], x[1], x[2] or b"", x[3], segment)], pa.binary())], ["value"])
+            ids, urls, firsts = (c.to_pylist() for c in (batch.column(0), batch.column(1), batch.column(3)))
+            for a, pages in common.pieces(batch.column(2), 1 << 21):
+                b = a + len(pages)
+                yield pa.RecordBatch.from_arrays([pa.array([r for x in zip(ids[a:b], urls[a:b], pages, firsts[a:b]) for r in records_of(x[0], x[1], x[2] or b"", x[3], segment)], pa.binary())], ["value"])
 
     return run
 
@@ -106,7 +107,7 @@ def write_archives(pages: DataFrame, path: str, least: int = 0, segment: int = S
     # written down first: where few payloads repeat, Spark sees that and moves no page
     repeated = common.cut(large.groupBy(digest.alias("digest")).agg(F.min("page_id").alias("first_id"), F.count(F.lit(1)).alias("n")).filter("n > 1").select("digest", "first_id"), "warc-repeated")
     marked = rows.join(repeated, (digest == repeated["digest"]) & (F.octet_length("html") >= least), "left").select("page_id", "url", "html", "first_id")
-    out = marked.mapInArrow(writing(segment), "value binary").select(F.col("value").cast("string").alias("value"))
+    out = marked.mapInArrow(common.tidy(writing(segment)), "value binary").select(F.col("value").cast("string").alias("value"))
     out.write.option("lineSep", "\r\n\r\n").option("compression", compression).option("maxRecordsPerFile", RECORDS_IN_FILE).text(path)
 
 
@@ -187,7 +188,7 @@ def read_archives(spark: SparkSession, path: str) -> DataFrame:
     bytes and digest are those of the full payload that it had. Segments of one record may lie in several files.
     """
     files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).select("content")
-    parts = common.cut(files.mapInArrow(reading, PART_SCHEMA), "warc-parts")
+    parts = common.cut(files.mapInArrow(common.tidy(reading), PART_SCHEMA), "warc-parts")
     alone = parts.filter("segment IS NULL").select(*PART_NAMES[3:8], F.lit(True).alias("whole"))
     about = F.struct("segment", "total", "page_id", "record_type", "refers_to", "block")
     # a group has the segments of one record, which its length bounds; the same segment read twice counts once
