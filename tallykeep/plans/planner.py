@@ -8,13 +8,13 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tallykeep.functions.augment import present
+from tallykeep.functions.augment import present, stored
 from tallykeep.operators import baselines, changes
-from tallykeep.operators.delta import derive_delta
+from tallykeep.operators.delta import MERGE, derive_delta, merges
 from tallykeep.operators.fold import Base, as_rows, choose_mode, fold
 from tallykeep.plans.lattice import Edge, ViewGraph, roll
 from tallykeep.sources.store import ViewStore
-from tallykeep.spec import AggView, ChangeBatch
+from tallykeep.spec import AggView, ChangeBatch, Stored
 
 
 def kept(df: DataFrame, many: bool, path: str | None, name: str) -> DataFrame:
@@ -89,6 +89,34 @@ def rematerialize(graph: ViewGraph, fact: DataFrame, parents: dict[str, Edge | N
     return out
 
 
+def together(rows: DataFrame, views: list[AggView], delta: bool = False) -> dict[str, DataFrame]:
+    """Views of one graph with the same measures and without joins, from one parent's rows in one scan, by grouping sets.
+
+    rows are the parent's stored rows or its delta. Rows are multiplied by the number of views before they are
+    aggregated, so this is for small deltas, where one job saves more than that costs.
+    """
+    prefix = "d_" if delta else ""
+    columns = stored(views[0])
+    keys = list(dict.fromkeys(k for v in views for k in v.keys))
+    merged = merges(columns, "d_", "d_") if delta else [MERGE[c.kind](c.name).alias(c.name) for c in columns]
+    sets = [[F.col(k) for k in v.keys] for v in views]
+    every = rows.groupingSets(sets, *[F.col(k) for k in keys]).agg(F.grouping_id().alias("_set"), *merged)
+    names = [c for c in every.columns if c.startswith("d_")] if prefix else [c.name for c in columns]
+    mask = lambda v: sum(1 << (len(keys) - 1 - i) for i, k in enumerate(keys) if k not in v.keys)
+    return {v.name: every.filter(F.col("_set") == mask(v)).select(*v.keys, *names) for v in views}
+
+
+def chain(rows: DataFrame, keys: list[str], measures: list[Stored]) -> DataFrame:
+    """All prefixes of the keys at once, as a rollup shares one sort order; level counts the keys left out."""
+    merged = [MERGE[c.kind](c.name).alias(c.name) for c in measures]
+    return rows.rollup(*keys).agg(F.grouping_id().alias("level"), *merged)
+
+
+def edge_stats(graph: ViewGraph, sizes: dict[str, int]) -> list[tuple[str, str, int, int, int]]:
+    """(parent, child, rows that go into the join, joins, columns of the parent's rows) for each edge."""
+    return [(e.parent, e.child, sizes[e.parent], len(e.dims) + len(e.levels), len(graph.views[e.parent].keys) + len(stored(graph.views[e.parent]))) for e in graph.edges.values()]
+
+
 def answer(view: AggView, graph: ViewGraph, stored_views: dict[str, DataFrame], sizes: dict[str, int] | None = None) -> DataFrame:
     """A query, presented, from the smallest stored view that it derives from."""
     from tallykeep.plans.lattice import derives

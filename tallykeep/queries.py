@@ -12,6 +12,7 @@ from tallykeep.functions.augment import present
 from tallykeep.operators import baselines, changes
 from tallykeep.operators import delta as deltas
 from tallykeep.operators import fold as folds
+from tallykeep.operators import report as reports
 from tallykeep.plans import cost, lattice, planner
 from tallykeep.sources import oracle, tables, workloads
 from tallykeep.sources.workloads import COUNT, FOUR, SUM_QTY, V1, V2, V2R, V3, V4, V5, V6, V7
@@ -540,16 +541,81 @@ def view_columns(make: Callable) -> Query:
 
 add("friendly_views", view_columns(lattice.make_friendly), values([("supp_part_day", "l_partkey,l_suppkey,n_name,p_brand,p_size,p_type,r_name,ship_day", 3), ("nation_day", "n_name,r_name,ship_day", 3), ("supp_brand", "l_suppkey,n_name,p_brand,r_name", 3), ("region", "r_name", 3)], ("view", "key_columns", "n_measures")))
 add("pushed_down_views", view_columns(lattice.push_down), values([("supp_part_day", "l_partkey,l_suppkey,ship_day", 2), ("nation_day", "n_name,ship_day", 2), ("supp_brand", "l_suppkey,p_brand", 3), ("region", "r_name", 2)], ("view", "key_columns", "n_measures")))
-YEAR_BRAND = AggView("year_brand", ("p_brand", "l_suppkey"), (COUNT, SUM_QTY, Measure("max", "ship_day", "last_day", nullable=False)), ("item",))
+YEAR_BRAND = AggView("year_brand", ("p_brand", "year"), (COUNT, SUM_QTY, Measure("max", "ship_day", "last_day", nullable=False)), ("item",), derived={"year": "CAST(year(ship_day) AS BIGINT)"})
 
 
-def answer_from_supp_part_day(spark: SparkSession, sf_dir: str) -> DataFrame:
-    old, schema = workloads.plain(tables.sale(spark, sf_dir)), tables.star(spark, sf_dir)
-    graph = lattice.ViewGraph.build([V1, V2], schema)
-    return planner.answer(YEAR_BRAND, graph, {v.name: baselines.materialize(v, old, schema) for v in (V1, V2)})
+def answer_from(view: AggView) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        old, schema = workloads.plain(tables.sale(spark, sf_dir)), tables.star(spark, sf_dir)
+        graph = lattice.ViewGraph.build([V1, V2], schema)
+        return planner.answer(view, graph, {v.name: baselines.materialize(v, old, schema) for v in (V1, V2)})
+
+    return query
+
+
+add("answer_year_brand_from_supp_part_day", answer_from(YEAR_BRAND), oracle.prelude() + oracle.view_sql(YEAR_BRAND))
+QUARTER = AggView("nation_quarter", ("n_name", "quarter"), (COUNT, SUM_QTY), ("store",), derived={"quarter": "CAST(year(ship_day) * 10 + quarter(ship_day) AS BIGINT)"})
+add("answer_nation_quarter_from_nation_day", answer_from(QUARTER), oracle.prelude() + oracle.view_sql(QUARTER))
+add("view_nation_quarter", lambda s, d: present(QUARTER, baselines.materialize(QUARTER, workloads.plain(tables.sale(s, d)), tables.star(s, d))), SQL["answer_nation_quarter_from_nation_day"])
+
+
+def one_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Deltas of all views of a cube but the finest, in one scan of the finest delta."""
+    views = lattice.cube_views(("l_suppkey", "l_partkey", "ship_day"), (COUNT, SUM_QTY))
+    top = deltas.derive_delta(views[0], workloads.updating(tables.sale(spark, sf_dir)), tables.star(spark, sf_dir))
+    out = None
+    for name, df in planner.together(top, views[1:], delta=True).items():
+        one = df.agg(F.lit(name).alias("node"), F.count(F.lit(1)).alias("groups"), F.sum("d_n_rows").alias("n"), F.sum("d_sum_0").alias("qty"), F.sum("d_dels").alias("dels"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def one_scan_sql() -> str:
+    views = lattice.cube_views(("l_suppkey", "l_partkey", "ship_day"), (COUNT, SUM_QTY))[1:]
+    return oracle.prelude("upd") + " UNION ALL ".join(f"SELECT '{v.name}' AS node, count(*) AS groups, CAST(sum(d_cnt) AS BIGINT) AS n, CAST(sum(d_sum_qty) AS BIGINT) AS qty, CAST(sum(d_dels) AS BIGINT) AS dels FROM ({oracle.delta_sql(v)})" for v in views)
+
+
+add("deltas_in_one_scan", one_scan, one_scan_sql())
+
+
+def rollup_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    schema = tables.star(spark, sf_dir)
+    rows = baselines.materialize(V2R, workloads.plain(tables.sale(spark, sf_dir)), schema)
+    from tallykeep.functions.augment import stored
+
+    return planner.chain(rows, ["r_name", "n_name", "ship_day"], stored(V2R)).select("r_name", "n_name", "ship_day", "level", F.col("n_rows").alias("cnt"), F.col("sum_0").alias("sum_qty"))
+
+
+add("rollup_chain", rollup_chain, oracle.prelude() + "SELECT r_name, n_name, ship_day, CAST(GROUPING(r_name, n_name, ship_day) AS BIGINT) AS level, count(*) AS cnt, CAST(sum(qty) AS BIGINT) AS sum_qty FROM post JOIN store USING (l_suppkey) GROUP BY ROLLUP (r_name, n_name, ship_day)")
+
+
+# reports over views
+def over_view(view: AggView, report: Callable[[DataFrame], DataFrame]) -> Query:
+    return lambda s, d: report(QUERIES[f"view_{view.name}"](s, d))
+
+
+def report_sql(view: AggView, select: str) -> str:
+    return oracle.prelude() + f", v AS ({oracle.view_sql(view)}) {select}"
+
+
+add("report_top_groups", over_view(V3, lambda v: reports.top_groups(v, "sum_qty", 10, ["l_suppkey", "p_brand"])), report_sql(V3, "SELECT * FROM v ORDER BY sum_qty DESC, l_suppkey, p_brand LIMIT 10"))
+add("report_running_total", over_view(V2, lambda v: reports.running_total(v, "sum_qty", "ship_day", ["n_name"])), report_sql(V2, "SELECT *, CAST(sum(sum_qty) OVER (PARTITION BY n_name ORDER BY ship_day ROWS UNBOUNDED PRECEDING) AS BIGINT) AS total_sum_qty FROM v"))
+add("report_trend", over_view(V2, lambda v: reports.trend(v, "cnt", "ship_day", ["n_name"])), report_sql(V2, "SELECT *, cnt - lag(cnt) OVER (PARTITION BY n_name ORDER BY ship_day) AS change_cnt FROM v"))
+add("report_ranks", over_view(V3, lambda v: reports.ranked(v, "cnt", ["l_suppkey"])), report_sql(V3, "SELECT *, CAST(rank() OVER w AS INTEGER) AS place, CAST(dense_rank() OVER w AS INTEGER) AS dense_place FROM v WINDOW w AS (PARTITION BY l_suppkey ORDER BY cnt DESC)"))
+add("feed_latest_versions", lambda s, d: reports.latest(tables.conversations(s, d).drop("h"), ["conv_id"], [F.desc("turn"), F.asc("role")]).select("conv_id", "turn"), "SELECT conv_id, max(turn) AS turn FROM conversations GROUP BY conv_id")
+
+
+def as_of_brands(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Brands as they were on the day of a sale: some parts change theirs at the start of 1998."""
+    item = tables.star(spark, sf_dir).dims["item"].df
+    moves = F.col("l_partkey") % 97 == 0
+    change = F.lit("1998-01-01").cast("date")
+    first = item.select("l_partkey", "p_brand", F.lit("1900-01-01").cast("date").alias("valid_from"), F.when(moves, change).alias("valid_to"))
+    second = item.filter(moves).select("l_partkey", F.lit("Brand#X").alias("p_brand"), change.alias("valid_from"), F.lit(None).cast("date").alias("valid_to"))
+    return reports.as_of(workloads.plain(tables.sale(spark, sf_dir)), first.unionByName(second), "l_partkey", "ship_day").groupBy("p_brand").agg(F.count(F.lit(1)).alias("cnt"), F.sum("qty").alias("sum_qty"))
 
 
-add("answer_brand_from_supp_part_day", answer_from_supp_part_day, oracle.prelude() + oracle.view_sql(YEAR_BRAND))
+add("dimension_as_of_day", as_of_brands, oracle.prelude() + "SELECT CASE WHEN l_partkey % 97 = 0 AND ship_day >= DATE '1998-01-01' THEN 'Brand#X' ELSE p_brand END AS p_brand, count(*) AS cnt, CAST(sum(qty) AS BIGINT) AS sum_qty FROM post JOIN item USING (l_partkey) GROUP BY ALL")
 
 
 def suggested(spark: SparkSession, sf_dir: str) -> DataFrame:
