@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -54,12 +55,12 @@ def determined(c: Stored, view: AggView) -> bool:
     return c.expr in view.keys
 
 
-def matched(view: AggView, old: DataFrame, delta: DataFrame) -> DataFrame:
+def matched(view: AggView, old: DataFrame, delta: DataFrame, how: str = "full_outer") -> DataFrame:
     """Old columns as o_*, deltas as d_*, keys from either side."""
     a = old.select(*[F.col(k).alias(f"ok_{k}") for k in view.keys], *[F.col(c.name).alias(f"o_{c.name}") for c in stored(view)])
     b = delta.select(*[F.col(k).alias(f"dk_{k}") for k in view.keys], *[c for c in delta.columns if c.startswith("d_")])
     on = [F.col(f"ok_{k}").eqNullSafe(F.col(f"dk_{k}")) for k in view.keys] or F.lit(True)
-    both = a.join(b, on, "full_outer")
+    both = a.join(b, on, how)
     keys = [F.when(F.col("o_n_rows").isNotNull(), F.col(f"ok_{k}")).otherwise(F.col(f"dk_{k}")).alias(k) for k in view.keys]
     return both.select(*keys, *[c for c in both.columns if c.startswith(("o_", "d_"))])
 
@@ -107,10 +108,10 @@ def new_value(c: Stored, view: AggView) -> Column:
     return F.when(added(c.counts_in) > 0, value)
 
 
-def folded(view: AggView, old: DataFrame, delta: DataFrame, **how) -> DataFrame:
+def folded(view: AggView, old: DataFrame, delta: DataFrame, join: str = "full_outer", **how) -> DataFrame:
     """Keys, new stored columns and status of every group of either side; values of repair, delete and skip rows don't count."""
     value = lambda c: F.when(F.col("status") == "keep", F.col(f"o_{c.name}")).otherwise(new_value(c, view))
-    rows = matched(view, old, delta).withColumn("status", status_of(view, **how))
+    rows = matched(view, old, delta, join).withColumn("status", status_of(view, **how))
     return rows.select(*view.keys, *[value(c).alias(c.name) for c in stored(view)], "status")
 
 
@@ -120,22 +121,39 @@ def repair(view: AggView, groups: DataFrame, base: Base) -> DataFrame:
     return out if view.keys else semi(out, groups, ())  # without keys there is a row over no rows too
 
 
-def apply_delta(view: AggView, old: DataFrame, delta: DataFrame, base: Base | None = None, test: str = "general", insert_only: bool = False, weakly_minimal: bool = False, checked: bool = False) -> DataFrame:
+def lost_groups(view: AggView, old: DataFrame, delta: DataFrame, **how) -> DataFrame:
+    """Keys of the groups to recompute. Only groups of the delta can be, so the view is joined to the delta and not the other way round."""
+    return matched(view, old, delta, "right_outer").filter(status_of(view, **how) == "repair").select(*view.keys)
+
+
+def apply_delta(view: AggView, old: DataFrame, delta: DataFrame, base: Base | None = None, test: str = "general", insert_only: bool = False, weakly_minimal: bool = False, checked: bool = False, split: bool = False, scratch: str | None = None, join: str = "full_outer") -> DataFrame:
     """The view after the batch, as stored rows.
 
     base is read only where an extreme may have been deleted. checked: raise NegativeGroups where a group would have
-    fewer rows than none, at the price of one more pass.
+    fewer rows than none, at the price of one more pass. split: what the delta doesn't touch is passed on by a join
+    that needs no shuffle of the view if the delta is small. scratch: a folder to which the keys of the groups to
+    recompute are written first, so that Spark knows their number before it joins the base with them: if they are few
+    the base isn't shuffled.
     """
-    rows = folded(view, old, delta, test=test, insert_only=insert_only, weakly_minimal=weakly_minimal)
+    how = {"test": test, "insert_only": insert_only, "weakly_minimal": weakly_minimal}
+    columns = [*view.keys, *[c.name for c in stored(view)]]
+    if split:
+        untouched = semi(old, delta, view.keys, "left_anti").select(*columns)
+        return untouched.unionByName(apply_delta(view, semi(old, delta, view.keys), delta, base, **how, checked=checked, scratch=scratch, join="right_outer"))
+    rows = folded(view, old, delta, join, **how)
     if checked and not rows.filter("status = 'negative'").isEmpty():
         raise NegativeGroups(view.name)
-    columns = [*view.keys, *[c.name for c in stored(view)]]
     out = rows.filter("status IN ('keep', 'insert', 'update')").select(*columns)
     if insert_only or not any(c.kind in ("min", "max") and not determined(c, view) for c in stored(view)):
         return out
     if base is None:
         raise ValueError(f"{view.name} has extremes that may have to be recomputed; a base is needed")
-    return out.unionByName(repair(view, rows.filter("status = 'repair'"), base).select(*columns))
+    groups = lost_groups(view, old, delta, **how)
+    if scratch:
+        path = f"{scratch}/repair-{view.name}-{uuid.uuid4().hex}"
+        groups.write.parquet(path)
+        groups = groups.sparkSession.read.schema(groups.schema).parquet(path)
+    return out.unionByName(repair(view, groups, base).select(*columns))
 
 
 def outcome_mix(view: AggView, old: DataFrame, delta: DataFrame, **how) -> DataFrame:
@@ -178,8 +196,8 @@ def choose_mode(view: AggView, batch: ChangeBatch) -> dict:
     return {"mode": "fold", "test": "tight", "weakly_minimal": batch.weakly_minimal}
 
 
-def fold(view: AggView, old: DataFrame, delta: DataFrame, batch: ChangeBatch, base: Base | None = None) -> DataFrame:
+def fold(view: AggView, old: DataFrame, delta: DataFrame, batch: ChangeBatch, base: Base | None = None, scratch: str | None = None) -> DataFrame:
     how = choose_mode(view, batch)
     if how.pop("mode") == "append":
         return append_delta(view, old, delta)
-    return apply_delta(view, old, delta, base, **how)
+    return apply_delta(view, old, delta, base, split=True, scratch=scratch, **how)

@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from tallykeep.operators.fold import Base, apply_delta, choose_mode
+from tallykeep.operators.fold import Base, fold
 from tallykeep.spec import AggView, ChangeBatch
 
 BUCKET = "_bucket"
@@ -111,9 +111,7 @@ class ViewStore:
         Numbers of buckets, at most self.buckets, are all that comes to the driver.
         """
         touched = sorted(r[0] for r in delta.select(self.bucket_of(view.keys).alias("b")).distinct().collect())
-        how = choose_mode(view, batch)
-        how.pop("mode")
-        rows = apply_delta(view, self.read(view.name, buckets=touched), delta, base, **how)
+        rows = fold(view, self.read(view.name, buckets=touched), delta, batch, base, f"{self.root}/scratch")
         made = self.write(view.name, rows, view.keys)
         left = [{"path": d["path"], "buckets": [b for b in d["buckets"] if b not in touched]} for d in self.manifest()["views"][view.name]["directories"]]
         return {"directories": [*[d for d in left if d["buckets"]], made]}

@@ -94,7 +94,7 @@ def test_the_test_for_equality_wants_a_weakly_minimal_batch(spark):
 
 
 @pytest.mark.parametrize("seed", range(4))
-def test_random_batches(spark, seed):
+def test_random_batches(spark, seed, tmp_path):
     """Many groups at once, proper and not, in all modes, from either base."""
     rng = random.Random(seed)
     value = lambda: rng.choice([None, 1, 2, 3, 4])
@@ -112,6 +112,7 @@ def test_random_batches(spark, seed):
     for base_rows in (fold.Base(new, STAR), fold.Base(old_fact, STAR, batch)):
         for test in ("general", "tight"):
             assert same_rows(fold.apply_delta(VIEW, old, delta, base_rows, test=test), want)
+        assert same_rows(fold.apply_delta(VIEW, old, delta, base_rows, split=True, scratch=str(tmp_path)), want)
     least = changes.minimized(batch)
     assert same_rows(fold.apply_delta(VIEW, old, deltas.derive_delta(VIEW, least, STAR), fold.Base(new, STAR), test="equal", weakly_minimal=True), want)
     assert same_rows(baselines.regroup_touched(VIEW, old, batch, new, STAR), want)
@@ -120,6 +121,28 @@ def test_random_batches(spark, seed):
     assert deltas.single_touch(delta, VIEW)
 
 
+def test_few_repairs_do_not_shuffle_the_base(spark, sf_dir, tmp_path):
+    """With the repaired keys and the delta in files, neither the base nor the view is exchanged; the view is scanned, not sorted."""
+    from tallykeep.plans.cost import plan_text
+    from tallykeep.sources import tables, workloads
+
+    fact, schema = tables.sale(spark, sf_dir), tables.star(spark, sf_dir)
+    view = AggView("s", ("l_suppkey",), (Measure("count_star", None, "n"), Measure("min", "ship_day", "lo", nullable=False)))
+    batch = workloads.updating(fact)
+
+    def saved(df, name):
+        df.write.parquet(f"{tmp_path}/{name}")
+        return spark.read.parquet(f"{tmp_path}/{name}")
+
+    old = saved(baselines.materialize(view, workloads.plain(fact), schema), "old")
+    delta = saved(deltas.derive_delta(view, batch, schema), "delta")
+    new = saved(workloads.after(fact, batch), "new")
+    out = fold.fold(view, old, delta, batch, fold.Base(new, schema), scratch=f"{tmp_path}/scratch")
+    text = plan_text(out)
+    assert "SortMergeJoin" not in text and "BroadcastHashJoin" in text
+    assert same_rows(out, baselines.materialize(view, new, schema))
+
+
 def test_what_cannot_be_maintained():
     for m in (Measure("median", "e", "m"), Measure("count", "e", "m", distinct=True)):
         with pytest.raises(NotMaintainable):
