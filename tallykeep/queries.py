@@ -14,6 +14,7 @@ from tallykeep.operators import delta as deltas
 from tallykeep.operators import fold as folds
 from tallykeep.operators import report as reports
 from tallykeep.plans import cost, lattice, planner
+from tallykeep.session import scratch_dir
 from tallykeep.sources import oracle, tables, workloads
 from tallykeep.sources.workloads import COUNT, FOUR, SUM_QTY, V1, V2, V2R, V3, V4, V5, V6, V7
 from tallykeep.spec import AggView, ChangeBatch, Measure, StarSchema
@@ -75,7 +76,7 @@ def node_totals(stored: dict[str, DataFrame], names: list[str]) -> DataFrame:
 def cube_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
     views = lattice.cube_views(("l_suppkey", "l_partkey", "ship_day"), (COUNT, SUM_QTY))
     graph = lattice.ViewGraph.build(views, tables.star(spark, sf_dir))
-    return node_totals(planner.rematerialize(graph, workloads.plain(tables.sale(spark, sf_dir))), [v.name for v in views])
+    return node_totals(planner.rematerialize(graph, workloads.plain(tables.sale(spark, sf_dir)), path=scratch_dir(spark)), [v.name for v in views])
 
 
 def node_sql(names: dict[str, tuple[str, ...]], joins: str = "") -> str:
@@ -90,7 +91,7 @@ AXES = [[("l_suppkey", ()), ("n_name", ("store",)), ("r_name", ("store",)), (Non
 def product_lattice_24(spark: SparkSession, sf_dir: str) -> DataFrame:
     views = lattice.product_views(AXES, (COUNT, SUM_QTY))
     graph = lattice.ViewGraph.build(views, tables.star(spark, sf_dir))
-    return node_totals(planner.rematerialize(graph, workloads.plain(tables.sale(spark, sf_dir))), [v.name for v in views])
+    return node_totals(planner.rematerialize(graph, workloads.plain(tables.sale(spark, sf_dir)), path=scratch_dir(spark)), [v.name for v in views])
 
 
 add("product_lattice_24", product_lattice_24, node_sql({v.name: v.keys for v in lattice.product_views(AXES, (COUNT, SUM_QTY))}, "JOIN store USING (l_suppkey) JOIN item USING (l_partkey)"))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import tempfile
+
 from pyspark.sql import SparkSession
 
 
@@ -17,3 +19,9 @@ def local_session(cores: str = "8", memory: str = "8g", partitions: int = 8) ->
     spark = SparkSession.builder.master(f"local[{cores}]").appName("tallykeep").config(map=options).getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
     return spark
+
+
+def scratch_dir(spark: SparkSession) -> str:
+    """The folder that driver and executors share, from spark.checkpoint.dir; a temporary one only where that is unset."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    return f"{(base or 'file://' + tempfile.mkdtemp(prefix='tallykeep-')).rstrip('/')}/views"
