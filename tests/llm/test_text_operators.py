@@ -396,3 +396,22 @@ def test_same_as_sql(spark, name):
     got = views(SMALL).execute(queries.oracle_sql()[name])
     columns = [d[0] for d in got.description]
     assert bag(df.columns, [tuple(r) for r in df.collect()]) == bag(columns, got.fetchall())
+
+
+def test_components(spark):
+    from tallykeep.llm.graph import components
+
+    rng = random.Random(6)
+    edges = [(rng.randrange(400), rng.randrange(400)) for _ in range(260)] + [(i, i + 1) for i in range(1000, 1040)] + [(2000, i) for i in range(2001, 2300)] + [(3000, 3000)]
+    parent = {x: x for e in edges for x in e}
+
+    def root(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for u, v in edges:
+        a, b = sorted((root(u), root(v)))
+        parent[b] = a
+    got = {r.node: r.label for r in components(spark.createDataFrame(edges, "u long, v long")).collect()}
+    assert got == {x: root(x) for x in parent}
