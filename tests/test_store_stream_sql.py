@@ -132,3 +132,22 @@ def test_feeds_and_snapshots(spark):
     one, two = feed.select("g", "e"), feed.select("g", "e").filter("e = 1")
     got = changes.diff_snapshots(one, two)
     assert got.ins.isEmpty() and got.dele.count() == 1 and isinstance(got, ChangeBatch) and got.weakly_minimal
+
+
+def test_planning_helpers(spark, sf_dir):
+    fact, schema = tables.sale(spark, sf_dir), tables.star(spark, sf_dir)
+    old = baselines.materialize(workloads.V1, workloads.plain(fact), schema)
+    fresh, usual = (deltas.derive_delta(workloads.V1, b, schema) for b in (workloads.inserting(fact), workloads.updating(fact)))
+    assert fold.disjoint(old, fresh, "ship_day") and not fold.disjoint(old, usual, "ship_day")
+    assert fold.choose_mode(workloads.V1, workloads.inserting(fact))["mode"] == "append"
+    assert fold.choose_mode(workloads.V3, workloads.inserting(fact)) == {"mode": "fold", "insert_only": True}
+    assert deltas.delayed_dims(workloads.V3, schema) == ("item",)
+    assert deltas.should_preaggregate(workloads.V3, ChangeBatch(workloads.plain(tables.sale_dense(spark, sf_dir))), schema) and not deltas.should_preaggregate(workloads.V3, workloads.updating(fact), schema)
+    graph = lattice.ViewGraph.build(FOUR, schema)
+    stats = planner.edge_stats(graph, {"supp_part_day": 100, "nation_day": 50, "supp_brand": 20, "region": 5})
+    assert ("nation_day", "region", 50, 0, 5) in stats and ("supp_brand", "region", 20, 1, 5) in stats
+    sizes = {"supp_part_day": 100, "nation_day": 50, "supp_brand": 20, "region": 5}
+    assert planner.suggest_views(graph, sizes, 30, 1000) == ["region", "supp_brand"]
+    chosen = planner.choose_parents(graph, sizes, 1000)
+    assert {n: e and e.parent for n, e in chosen.items()} == {"supp_part_day": None, "nation_day": "supp_part_day", "supp_brand": "supp_part_day", "region": "supp_brand"}
+    assert deltas.pruned(usual, workloads.V1).count() <= usual.count()
