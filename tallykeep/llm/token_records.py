@@ -119,8 +119,8 @@ class PieceEncoder:
     """Encodes texts with a byte-level BPE tokenizer piece by piece, with a cache of pieces.
 
     A pre-token always starts at a space or line feed between two characters that are no white space, and at a full
-    stop or comma behind a letter or digit; texts are split there. Texts with other places that look alike go to the
-    tokenizer whole. numpy finds the pieces of many texts at once; a piece is known by a 64-bit hash of its bytes and
+    stop or comma behind a letter or digit; texts are split there. Texts with other places that look alike, and those
+    that hold an added token such as <|endoftext|>, go to the tokenizer whole. numpy finds the pieces of many texts at once; a piece is known by a 64-bit hash of its bytes and
     of whether a space stands before it. New pieces are encoded by the tokenizer.
     """
 
@@ -129,7 +129,6 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_str(config)
-        self.tokenizer.encode_special_tokens = True
         self.width = 2 if self.tokenizer.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
         self.kind = "<u2" if self.width == 2 else "<u4"
         self.line = self.tokenizer.encode("\n", add_special_tokens=False).ids
@@ -137,6 +136,11 @@ class PieceEncoder:
         parts = json.loads(config)
         plain = parts.get("normalizer") is None and (parts.get("pre_tokenizer") or {}).get("type") == "ByteLevel" and parts["pre_tokenizer"].get("use_regex", True)
         self.letters = byte_letters() if plain else None
+        # behind a normalizer any text may hold one
+        self.added = tuple(t["content"] for t in parts.get("added_tokens") or []) if parts.get("normalizer") is None else ("",)
+
+    def risky(self, text: str) -> bool:
+        return risky(text) or any(x in text for x in self.added)
 
     def batch(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.kind).tobytes() for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
@@ -173,15 +177,16 @@ class PieceEncoder:
 
     def lines(self, pieces: list[str]) -> list[list[int]]:
         """Ids of pieces that have no line feed but a first one, encoded as lines of one text."""
-        ids = self.tokenizer.encode("".join(p if p[0] == "\n" else "\n" + p for p in pieces) + "\n", add_special_tokens=False).ids
+        together = "".join(p if p[0] == "\n" else "\n" + p for p in pieces) + "\n"
+        ids = self.tokenizer.encode(together, add_special_tokens=False).ids
         ends = [i for i, x in enumerate(ids) if x == self.line[0]]
-        if len(self.line) != 1 or len(ends) != len(pieces) + 1:  # some other vocabulary
+        if len(self.line) != 1 or len(ends) != len(pieces) + 1 or any(x in together for x in self.added):  # some other vocabulary
             return [e.ids for e in self.tokenizer.encode_batch(pieces, add_special_tokens=False)]
         return [ids[i + (p[0] != "\n") : j] for p, i, j in zip(pieces, ends, ends[1:])]
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         out: list[bytes] = [b""] * len(texts)
-        whole = [i for i, t in enumerate(texts) if t and risky(t)]
+        whole = [i for i, t in enumerate(texts) if t and self.risky(t)]
         for i, ids in zip(whole, self.batch([texts[i] for i in whole])):
             out[i] = ids
         skip = set(whole)

@@ -233,6 +233,24 @@ def test_pieces_are_encoded_as_whole_texts():
     assert [np.frombuffer(x, own.kind).tolist() for x in own.encode(texts)] == want
 
 
+def test_added_tokens_in_texts_are_encoded_as_the_library_does(spark, tmp_path):
+    from tokenizers import AddedToken, Tokenizer
+
+    texts = ["a b<|endoftext|>c", "plain words", "<|endoftext|>", "x <|endoftext|> y. z", "<|endof text|>", "say hello world twice", "one stop.", "a\nb c"]
+    more = Tokenizer.from_file(queries.tokenizer_file())
+    more.add_tokens(["hello world", "stop.", AddedToken("\nb", lstrip=True)])
+    more.save(f"{tmp_path}/more.json")
+    for file in (queries.tokenizer_file(), f"{tmp_path}/more.json"):
+        whole = Tokenizer.from_file(file)
+        want, start = [], 0
+        for i, t in enumerate(texts):
+            ids = [*whole.encode(t, add_special_tokens=False).ids, 2]
+            want.append((i, start, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())))
+            start += len(ids)
+        rows = token_records.token_records(documents(spark, list(enumerate(texts))), file).collect()
+        assert sorted((r.doc_id, r.start, r.n_tokens, r.ids_crc32) for r in rows) == want
+
+
 # near duplicates
 def linked(texts):
     sets = []
