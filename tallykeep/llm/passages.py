@@ -3,7 +3,7 @@
 Documents are dealt to shards of consecutive ids. A shard hashes each window of WINDOW words to 64 bits and sends, to
 the bucket of the hash, each hash once or twice (twice: the window is there more than once). Buckets confirm the
 hashes that are there twice and tell the shards that have them. A shard turns its words into symbols, one character a
-word, takes the runs of confirmed windows as phrases, compiles its automaton of them with pyahocorasick, streams its
+word (two where there are more words than characters), takes the runs of confirmed windows as phrases, compiles its automaton of them with pyahocorasick, streams its
 documents through it and marks every occurrence.
 
 A shard sends a hash at most twice, so a window that a third of all documents have costs a bucket two entries a shard.
@@ -29,6 +29,8 @@ SHARD_ROWS, BUCKET_BYTES = 256, 16 << 20
 #: Characters that stand for words: from here on, so that surrogates are left out.
 FIRST_SYMBOL = 0x10000
 MOST_SYMBOLS = 0x10FFFF - FIRST_SYMBOL
+#: Windows of a phrase at most; the next phrase of a longer run starts with the next window, so none is lost.
+LONGEST = 1 << 12
 
 
 def window_hashes(texts: list[bytes | None], window: int):
@@ -118,8 +120,11 @@ def covered(texts: list[bytes | None], repeated: np.ndarray, window: int) -> tup
     if not begins.any():
         return marks, firsts, starts, ends, data
     _, symbols = np.unique(words, return_inverse=True)
+    width = 1
     if symbols.max() >= MOST_SYMBOLS:
-        raise ValueError("a shard has more different words than there are symbols; use smaller shards")
+        # a word is two characters, from one half of the symbols and the other, so that no match starts inside a word
+        width, half = 2, MOST_SYMBOLS // 2
+        symbols = np.stack([symbols // half, symbols % half + half], 1).ravel()
     text = (symbols + FIRST_SYMBOL).astype("<u4").tobytes().decode("utf-32-le")
     # phrases: runs of windows, up to the last word of the last one; a run ends where its text does
     edge = np.diff(begins.astype(np.int8), prepend=np.int8(0), append=np.int8(0))
@@ -127,18 +132,19 @@ def covered(texts: list[bytes | None], repeated: np.ndarray, window: int) -> tup
     automaton = ahocorasick.Automaton()
     for i, j in zip(np.flatnonzero(edge == 1).tolist(), np.flatnonzero(edge == -1).tolist()):
         while i < j:  # windows of one text; the next text's could follow at once only if valid at its first word
-            end = min(j, int(firsts[doc[i] + 1]))
-            phrase = text[i : end + window - 1]
-            automaton.add_word(phrase, len(phrase))
+            end = min(j, int(firsts[doc[i] + 1]), i + LONGEST)
+            phrase = text[width * i : width * (end + window - 1)]
+            automaton.add_word(phrase, end + window - 1 - i)
             i = end
     automaton.make_automaton()
     steps = np.zeros(len(words) + 1, np.int32)
     for k in range(len(texts)):
         first, last = int(firsts[k]), int(firsts[k + 1])
         if begins[first:last].any():
-            for end, n in automaton.iter(text[first:last]):
-                steps[first + end + 1 - n] += 1
-                steps[first + end + 1] -= 1
+            for at, n in automaton.iter(text[width * first : width * last]):
+                end = first + at // width + 1
+                steps[end - n] += 1
+                steps[end] -= 1
     return np.cumsum(steps[:-1]) > 0, firsts, starts, ends, data
 
 

@@ -317,6 +317,16 @@ def test_a_text_that_repeats_itself(spark):
     assert Counter(map(tuple, passages.without_passages(documents(spark, texts), window=4).collect())) == removed(texts, 4)
 
 
+def test_passages_with_more_words_than_symbols(spark, monkeypatch):
+    monkeypatch.setattr(passages, "MOST_SYMBOLS", 40)
+    rng = random.Random(8)
+    ids = [f"id{i}" for i in range(390)]
+    texts = [(1, " ".join(ids)), (2, " ".join(ids[100:300])), (3, " ".join(rng.choice(ids[:9]) for _ in range(390))), (4, " ".join(ids[::-1])), (5, "id1 id2 id3 id4 id5 id7")]
+    for longest in (1 << 12, 7):
+        monkeypatch.setattr(passages, "LONGEST", longest, raising=False)
+        assert Counter(map(tuple, passages.without_passages(documents(spark, texts), window=4).collect())) == removed(texts, 4)
+
+
 # decontamination
 def hits(texts, items, width=10):
     words = lambda t: [x for x in re.split(r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+", "".join(c.lower() if c.isascii() else c for c in t or "")) if x]
