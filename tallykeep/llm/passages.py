@@ -1,10 +1,12 @@
-"""Removal of repeated passages with Aho-Corasick automata.
+"""Removal of repeated passages: hashes of windows locate them, Aho-Corasick automata mark their words.
 
 Documents are dealt to shards of consecutive ids. A shard hashes each window of WINDOW words to 64 bits and sends, to
 the bucket of the hash, each hash once or twice (twice: the window is there more than once). Buckets confirm the
-hashes that are there twice and tell the shards that have them. A shard turns its words into symbols, one character a
-word (two where there are more words than characters), takes the runs of confirmed windows as phrases, compiles its automaton of them with pyahocorasick, streams its
-documents through it and marks every occurrence.
+hashes that are there twice and tell the shards that have them. A shard looks the hash of each of its windows up in
+those, which locates every repeated passage. Then it turns its words into symbols, one character a word (two where
+there are more words than characters), takes the runs of located windows as phrases, compiles an automaton of those of
+about 256 KB of texts with pyahocorasick, streams these texts through it and marks every occurrence. The automaton
+finds nothing that the look-ups haven't.
 
 A shard sends a hash at most twice, so a window that a third of all documents have costs a bucket two entries a shard.
 Two different windows pass for one with a probability of 2**-64 for each pair of windows.
