@@ -11,7 +11,7 @@
    64-bit shingle hashes, and pairs that are linked already are skipped. A block returns the links that join its nodes.
 4. Connected components of the links, in the shared folder.
 
-A pair with a similarity of 0.75 has under 32 of 64 equal coordinates with a probability of about one in a million.
+A pair with a similarity of 0.75 has under 24 of 64 equal coordinates with a probability of about 5e-11.
 """
 
 from __future__ import annotations
@@ -28,7 +28,7 @@ from tallykeep.llm.graph import components
 common.ship(__name__)
 
 WIDTH, PERCENT = 5, 75
-COORDINATES, MATCHES = 64, 32
+COORDINATES, MATCHES = 64, 24
 HUBS, BLOCK = 4, 256
 
 

@@ -294,6 +294,18 @@ def test_near_duplicates(spark, odd, nothing):
     assert kept.columns == odd.columns and {r.doc_id for r in kept.collect()} >= {1, 2, 7, 12, None} and 9 not in {r.doc_id for r in kept.collect()}
 
 
+def test_pairs_at_the_limit_with_few_equal_coordinates(spark):
+    """Three of four shingles are common, but only 28 to 31 coordinates of the signatures."""
+    texts = []
+    for k, (i, side) in enumerate([(55437, "last"), (96769, "last"), (372215, "last"), (353002, "first"), (462650, "first"), (515060, "first")]):
+        words = [f"w{8 * i + j}" for j in range(8)]
+        texts += [(2 * k, " ".join(words)), (2 * k + 1, " ".join(words[:-1] if side == "last" else words[1:]))]
+    signs = near_duplicates.signatures(near_duplicates.hashed([t.encode() for _, t in texts], near_duplicates.WIDTH))
+    assert all(28 <= n <= 31 for n in (signs[::2] == signs[1::2]).sum(1))
+    rows = near_duplicates.near_duplicates(documents(spark, texts)).collect()
+    assert {r.doc_id: r.component_id for r in rows} == {i: i - i % 2 for i, _ in texts}
+
+
 # passages
 def removed(texts, window):
     words = [split(t) for _, t in texts]
