@@ -82,21 +82,23 @@ def printed(keys: Column) -> Column:
     return F.concat(*[one(F.lit(part * OWN_CELLS + i), part) for part in range(PARTS) for i in range(OWN_CELLS)])
 
 
-def peeled(rows: DataFrame, by: list[str], rounds: int) -> DataFrame:
-    """rows(by, pair, cells, sign, k) to (by, pair, cell, n, k, c) after peeling.
+def peeled(rows: DataFrame, by: list[str], rounds: int, digests: bool = False) -> DataFrame:
+    """rows(by, pair, cells, sign, k) to (by, pair, cell, n, k, c) after peeling; with digests also own.
 
     Cells -1 and -2 count the keys that only the first or the second text of a pair has; rows with pair -1 come out
-    unchanged as cell -3; any other cell was not peeled.
+    unchanged as cell -3; any other cell was not peeled. With digests cells -1 and -2 are a row for each key, which is
+    own.
     """
-    cell = lambda at, n, k, c: F.struct(at.cast("int").alias("cell"), n.cast("long").alias("n"), k.cast("long").alias("k"), c.cast("long").alias("c"))
+    cell = lambda at, n, k, c, *own: F.struct(at.cast("int").alias("cell"), n.cast("long").alias("n"), k.cast("long").alias("k"), c.cast("long").alias("c"), *([(own or (F.lit(None),))[0].cast("long").alias("own")] * digests))
+    kept = ["own"] * digests
     zero = F.lit(0)
     key, cells = F.col("k"), F.col("cells")
-    group = [*by, "pair", "cells", "cell"]
+    group = [*by, "pair", "cells", "cell", *kept]
     totals = (F.sum("n").alias("n"), F.bit_xor("k").alias("k"), F.bit_xor("c").alias("c"))
     live = "n <> 0 OR k <> 0 OR c <> 0"
 
     def summed(df: DataFrame, each: Column) -> DataFrame:
-        out = df.select(*by, "pair", "cells", F.explode(each).alias("x")).select(*by, "pair", "cells", "x.cell", "x.n", "x.k", "x.c")
+        out = df.select(*by, "pair", "cells", F.explode(each).alias("x")).select(*by, "pair", "cells", "x.cell", "x.n", "x.k", "x.c", *[f"x.{c}" for c in kept])
         return out.groupBy(*group).agg(*totals).filter(live)
 
     placed = F.array(*[cell(cell_of(key, p, cells), F.col("sign"), key, check_of(key)) for p in range(PARTS)])
@@ -105,8 +107,8 @@ def peeled(rows: DataFrame, by: list[str], rounds: int) -> DataFrame:
         part = r % PARTS
         pure = (F.col("cell") >= part * cells) & (F.col("cell") < (part + 1) * cells) & (F.abs("n") == 1) & (F.col("c") == check_of(key))
         out = [cell(cell_of(key, p, cells), -F.col("n"), key, F.col("c")) for p in range(PARTS) if p != part]
-        found = cell(F.when(F.col("n") == 1, -1).otherwise(-2), F.lit(1), zero, zero)
-        table = summed(table, F.when(pure, F.array(*out, found)).otherwise(F.array(cell(F.col("cell"), F.col("n"), key, F.col("c")))))
+        found = cell(F.when(F.col("n") == 1, -1).otherwise(-2), F.lit(1), zero, zero, key)
+        table = summed(table, F.when(pure, F.array(*out, found)).otherwise(F.array(cell(F.col("cell"), F.col("n"), key, F.col("c"), *map(F.col, kept)))))
     return table
 
 
@@ -117,8 +119,12 @@ def signed(a: Column, b: Column, pair: int, factor: float) -> Column:
     return F.concat(one(a, 1), one(b, -1))
 
 
-def differences(rows: DataFrame, factor: float, rounds: int) -> DataFrame:
-    """rows(bucket, row, about: struct with the keys a, e, b) to (bucket, row, about, d_edited, d_next, left).
+#: Keys that peeling recovers: column, pair, cell.
+DIGESTS = [("only_text_edited", 0, -1), ("only_edited", 0, -2), ("only_text_next", 1, -1), ("only_next", 1, -2)]
+
+
+def differences(rows: DataFrame, factor: float, rounds: int, digests: bool = False) -> DataFrame:
+    """rows(bucket, row, about: struct with the keys a, e, b) to (bucket, row, about, d_edited, d_next, left); with digests also DIGESTS.
 
     What is known of a document travels as one more row of its own, so nothing has to be joined.
     """
@@ -126,17 +132,20 @@ def differences(rows: DataFrame, factor: float, rounds: int) -> DataFrame:
     own = F.array(F.struct(F.lit(-1).alias("pair"), F.lit(0).cast("long").alias("cells"), F.lit(0).cast("long").alias("sign"), F.lit(0).cast("long").alias("k")))
     each = rows.select("bucket", "row", "about", F.explode(F.concat(own, signed(a, e, 0, factor), signed(a, b, 1, factor))).alias("x"))
     each = each.select("bucket", "row", F.when(F.col("x.pair") < 0, F.col("about")).alias("about"), "x.pair", "x.cells", "x.sign", "x.k")
-    table = peeled(each, ["bucket", "row", "about"], rounds)
+    table = peeled(each, ["bucket", "row", "about"], rounds, digests)
     found = lambda pair: F.sum(F.when((F.col("pair") == pair) & F.col("cell").isin(-1, -2), F.col("n")).otherwise(0))
-    return table.groupBy("bucket", "row").agg(F.first("about", ignorenulls=True).alias("about"), found(0).alias("d_edited"), found(1).alias("d_next"), F.sum((F.col("cell") >= 0).cast("long")).alias("left"))
+    keys = [F.array_sort(F.collect_list(F.when((F.col("pair") == pair) & (F.col("cell") == cell), F.col("own")))).alias(name) for name, pair, cell in DIGESTS if digests]
+    return table.groupBy("bucket", "row").agg(F.first("about", ignorenulls=True).alias("about"), found(0).alias("d_edited"), found(1).alias("d_next"), F.sum((F.col("cell") >= 0).cast("long")).alias("left"), *keys)
 
 
-def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", cells_per_key: float = CELLS_PER_KEY, rounds: int = ROUNDS) -> DataFrame:
+def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", cells_per_key: float = CELLS_PER_KEY, rounds: int = ROUNDS, digests: bool = False) -> DataFrame:
     """(doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next, tries) for each row.
 
     The edited text is the text with its last third replaced by the start of the next lower id's text. Null texts are
     empty; texts without keys are alike (1). Rows with equal ids follow each other by their texts' hashes; null ids
-    come last. tries: tables made until both differences were peeled.
+    come last. tries: tables made until both differences were peeled. With digests come the recovered ones, sorted:
+    only_text_edited and only_edited are of the text and the edited text, only_text_next and only_next of the text and
+    the next one. The tables that are peeled are larger than the fingerprints that are returned.
     """
     rows = docs.select(docs[id_col].cast("long").alias("doc_id"), F.coalesce(docs[text_col], F.lit("")).alias("text"))
     new = edited(F.col("text"), F.col("next_text"))
@@ -146,10 +155,10 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     like = lambda d, x, y: F.when(F.size(x) + F.size(y) > 0, 1 - d / (F.size(x) + F.size(y))).otherwise(1.0).cast("double")
     todo, parts = base.select("bucket", "row", about.alias("about")), []
     for tries in range(1, RETRIES + 2):
-        found = differences(todo, cells_per_key * 2 ** (tries - 1), rounds)
+        found = differences(todo, cells_per_key * 2 ** (tries - 1), rounds, digests)
         near = (like(F.col("d_edited"), F.col("about.a"), F.col("about.e")).alias("near_edited"), like(F.col("d_next"), F.col("about.a"), F.col("about.b")).alias("near_next"))
         # the keys are only written for documents that need another try
-        done = common.cut(found.select(*shown, *near, F.lit(tries).alias("tries"), F.when(F.col("left") > 0, F.struct("bucket", "row", "about")).alias("again")), "fingerprints")
+        done = common.cut(found.select(*shown, *near, F.lit(tries).alias("tries"), *[name for name, *_ in DIGESTS if digests], F.when(F.col("left") > 0, F.struct("bucket", "row", "about")).alias("again")), "fingerprints")
         parts.append(done.filter("again IS NULL").drop("again"))
         todo = done.filter("again IS NOT NULL").select("again.bucket", "again.row", "again.about")
         if todo.isEmpty():

@@ -402,6 +402,23 @@ def test_fingerprints(spark, nothing):
     assert tries > 1
 
 
+@pytest.mark.parametrize("cells_per_key", [fingerprints.CELLS_PER_KEY, 0.05])
+def test_fingerprints_give_the_digests_that_differ(spark, cells_per_key):
+    texts = [(i, t) for i, t in odd_texts() if i is not None and i != 12] + [(40, "a. b. c\nd"), (50, ". ".join(f"s{k}" for k in range(60))), (60, ". ".join(f"s{k}" for k in range(20, 90)))]
+    pieces = lambda t: {x for x in re.split(r"[\n.!?|]+", t or "") if x}
+    ordered = sorted(texts, key=lambda x: -x[0])
+    pairs = {}
+    for k, (i, t) in enumerate(ordered):
+        t, following = t or "", ordered[(k + 1) % len(ordered)][1] or ""
+        pairs[i] = pieces(t), pieces(t[: len(t) - len(t) // 3] + following[: len(t) // 3]), pieces(following)
+    every = sorted(set().union(*(x for p in pairs.values() for x in p)))
+    digest = {r.x: r.k for r in spark.createDataFrame([(x,) for x in every], "x string").select("x", F.xxhash64("x").alias("k")).collect()}
+    of = lambda x: sorted(digest[p] for p in x)
+    for r in fingerprints.fingerprints(documents(spark, texts), cells_per_key=cells_per_key, digests=True).collect():
+        a, e, b = pairs[r.doc_id]
+        assert (r.only_text_edited, r.only_edited, r.only_text_next, r.only_next) == (of(a - e), of(e - a), of(a - b), of(b - a))
+
+
 def test_fingerprints_with_ties(spark):
     texts = [(1, "a"), (1, "b"), (1, "b"), (None, "c"), (None, None), (2, "d")]
     assert Counter(r.doc_id for r in fingerprints.fingerprints(documents(spark, texts)).collect()) == Counter(i for i, _ in texts)
