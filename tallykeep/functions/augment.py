@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from dataclasses import dataclass
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tallykeep.spec import AggView, Measure, Stored
+from tallykeep.spec import CLASSES, AggView, Measure, Stored
 
 
 def stored(view: AggView, nullable: bool = True) -> list[Stored]:
@@ -31,15 +34,34 @@ def stored(view: AggView, nullable: bool = True) -> list[Stored]:
     return list(out.values())
 
 
-def parts_of(m: Measure) -> list[tuple[str, str | None]]:
+@dataclass(frozen=True)
+class Maintainable:
+    """A function computed from stored parts: parts gives (kind, SQL expression) of each, shown the value from their columns."""
+
+    parts: Callable[[Measure], list[tuple[str, str | None]]]
+    shown: Callable[..., Column]
+
+
+def plug(name: str, function: Maintainable) -> None:
+    """Makes a function known; its parts must be counts, sums, extremes or exclusive ors, which deltas can merge."""
+    FUNCTIONS[name] = function
+    CLASSES[name] = "algebraic"
+
+
+def flag(condition: str) -> str:
+    return f"CAST(CASE WHEN {condition} THEN 1 ELSE 0 END AS BIGINT)"
+
+
+def paired(m: Measure) -> list[tuple[str, str | None]]:
+    """Sums of both arguments and of their product, over rows in which neither is null."""
     e, f = m.expr, m.second
-    return {
-        "count_star": [("count_star", None)],
-        "avg": [("sum", e), ("count", e)],
-        "var_pop": [("sum", e), ("sum", f"({e}) * ({e})"), ("count", e)],
-        "covar_pop": [("sum", e), ("sum", f), ("sum", f"({e}) * ({f})"), ("count", f"({e}) * ({f})")],
-        "count_if": [("sum", f"CAST(CASE WHEN {e} THEN 1 ELSE 0 END AS BIGINT)")],
-    }.get(m.fn, [(m.fn, e)])
+    if not m.nullable:
+        return [("sum", e), ("sum", f), ("sum", f"({e}) * ({f})"), ("count", f"({e}) * ({f})")]
+    return [("sum", f"CASE WHEN ({f}) IS NOT NULL THEN ({e}) END"), ("sum", f"CASE WHEN ({e}) IS NOT NULL THEN ({f}) END"), ("sum", f"({e}) * ({f})"), ("count", f"({e}) * ({f})")]
+
+
+def parts_of(m: Measure) -> list[tuple[str, str | None]]:
+    return FUNCTIONS[m.fn].parts(m) if m.fn in FUNCTIONS else [(m.fn, m.expr)]
 
 
 def present(view: AggView, rows: DataFrame, columns: list[Stored] | None = None) -> DataFrame:
@@ -50,18 +72,9 @@ def present(view: AggView, rows: DataFrame, columns: list[Stored] | None = None)
     columns = columns or stored(view)
     known = {(c.kind, c.expr): F.col(c.name) for c in columns}
 
-    def get(kind: str, expr: str | None) -> Column:
-        return known.get((kind, expr), F.col("n_rows"))
-
     def shown(m: Measure) -> Column:
-        p = [get(k, e) for k, e in parts_of(m)]
-        if m.fn == "avg":
-            return scaled(p[0], p[1])
-        if m.fn == "var_pop":  # (n * squares - sum * sum) / n / n
-            return scaled(p[2] * p[1] - p[0] * p[0], p[2] * p[2])
-        if m.fn == "covar_pop":
-            return scaled(p[3] * p[2] - p[0] * p[1], p[3] * p[3])
-        return p[0]
+        p = [known.get(part, F.col("n_rows")) for part in parts_of(m)]
+        return FUNCTIONS[m.fn].shown(*p) if m.fn in FUNCTIONS else p[0]
 
     return rows.select(*view.keys, *[shown(m).alias(m.alias) for m in view.measures])
 
@@ -72,6 +85,18 @@ def scaled(a: Column, b: Column) -> Column:
     return F.when(b != 0, ((n - F.pmod(n, d)) / d).cast("long"))
 
 
+FUNCTIONS: dict[str, Maintainable] = {
+    "count_star": Maintainable(lambda m: [("count_star", None)], lambda n: n),
+    "avg": Maintainable(lambda m: [("sum", m.expr), ("count", m.expr)], lambda s, n: scaled(s, n)),
+    # (n * squares - sum * sum) / n / n
+    "var_pop": Maintainable(lambda m: [("sum", m.expr), ("sum", f"({m.expr}) * ({m.expr})"), ("count", m.expr)], lambda s, q, n: scaled(n * q - s * s, n * n)),
+    "covar_pop": Maintainable(paired, lambda s, t, q, n: scaled(n * q - s * t, n * n)),
+    "count_if": Maintainable(lambda m: [("sum", flag(m.expr))], lambda n: n),
+    "any": Maintainable(lambda m: [("sum", flag(m.expr)), ("count", m.expr)], lambda yes, n: F.when(n > 0, yes > 0)),
+    "every": Maintainable(lambda m: [("sum", flag(f"NOT ({m.expr})")), ("count", m.expr)], lambda no, n: F.when(n > 0, no == 0)),
+}
+
+
 def aggregate(rows: DataFrame, keys: tuple[str, ...], columns: list[Stored]) -> DataFrame:
     """Stored columns from rows at the level of the fact."""
     made = {

@@ -16,10 +16,6 @@ from tallykeep.spec import AggView, ChangeBatch, StarSchema, Stored
 TESTS = ("general", "equal", "tight")
 
 
-class NegativeGroups(ValueError):
-    """More rows deleted from a group than it had."""
-
-
 @dataclass(frozen=True)
 class Base:
     """Where groups are recomputed from: the fact after the batch, or before it with the batch."""
@@ -38,12 +34,8 @@ class Base:
             own = own.unionByName(part(self.batch.ins))
         return own if self.batch.dele is None else own.exceptAll(part(self.batch.dele))
 
-
-def same_keys(a: DataFrame, b: DataFrame, keys: tuple[str, ...]) -> Column:
-    on = F.lit(True)
-    for k in keys:
-        on = on & a[k].eqNullSafe(b[k])
-    return on
+    def stored(self, view: AggView, groups: DataFrame) -> DataFrame:
+        return aggregate(self.rows(view, groups), view.keys, stored(view))
 
 
 def semi(rows: DataFrame, groups: DataFrame, keys: tuple[str, ...], how: str = "left_semi") -> DataFrame:
@@ -69,10 +61,13 @@ def added(name: str) -> Column:
     return F.coalesce(F.col(f"o_{name}"), F.lit(0)) + F.coalesce(F.col(f"d_{name}"), F.lit(0))
 
 
-def status_of(view: AggView, test: str = "general", insert_only: bool = False, weakly_minimal: bool = False) -> Column:
-    """keep, skip, insert, delete, repair, update or negative for each matched row."""
-    if test not in TESTS:
-        raise ValueError(test)
+def status_of(view: AggView, test: str = "general", insert_only: bool = False, weakly_minimal: bool = False, on_negative: str = "raise") -> Column:
+    """keep, skip, insert, delete, repair, update or negative for each matched row.
+
+    A group of which more rows are deleted than it had fails the query; with on_negative "quarantine" it is negative.
+    """
+    if test not in TESTS or on_negative not in ("raise", "quarantine"):
+        raise ValueError((test, on_negative))
     if test == "equal" and not weakly_minimal:
         raise ValueError("the test for equality is only sound for weakly minimal batches")
     extremes = [c for c in stored(view) if c.kind in ("min", "max") and not determined(c, view)]
@@ -89,7 +84,7 @@ def status_of(view: AggView, test: str = "general", insert_only: bool = False, w
     absent = F.col("o_n_rows").isNull()
     return (
         F.when(F.col("d_n_rows").isNull(), "keep")
-        .when(added("n_rows") < 0, "negative")
+        .when(added("n_rows") < 0, F.lit("negative") if on_negative == "quarantine" else F.raise_error(F.lit(f"{view.name}: more rows deleted than a group has")).cast("string"))
         .when(absent & (F.col("d_n_rows") == 0), "skip")
         .when(absent, F.when(new_group, "repair").otherwise("insert"))
         .when(added("n_rows") == 0, emptied)
@@ -115,35 +110,37 @@ def folded(view: AggView, old: DataFrame, delta: DataFrame, join: str = "full_ou
     return rows.select(*view.keys, *[value(c).alias(c.name) for c in stored(view)], "status")
 
 
-def repair(view: AggView, groups: DataFrame, base: Base) -> DataFrame:
-    """Stored rows of these groups, recomputed in one pass."""
-    out = aggregate(base.rows(view, groups), view.keys, stored(view))
+def repair(view: AggView, groups: DataFrame, base) -> DataFrame:
+    """Stored rows of these groups, recomputed in one pass from a base (Base, or a finer view after the batch)."""
+    out = base.stored(view, groups)
     return out if view.keys else semi(out, groups, ())  # without keys there is a row over no rows too
 
 
+def negative_groups(view: AggView, old: DataFrame, delta: DataFrame) -> DataFrame:
+    """(keys, n_rows) of the groups that would have fewer rows than none, which on_negative "quarantine" leaves out."""
+    return matched(view, old, delta, "right_outer").filter(added("n_rows") < 0).select(*view.keys, added("n_rows").alias("n_rows"))
+
+
 def lost_groups(view: AggView, old: DataFrame, delta: DataFrame, **how) -> DataFrame:
     """Keys of the groups to recompute. Only groups of the delta can be, so the view is joined to the delta and not the other way round."""
     return matched(view, old, delta, "right_outer").filter(status_of(view, **how) == "repair").select(*view.keys)
 
 
-def apply_delta(view: AggView, old: DataFrame, delta: DataFrame, base: Base | None = None, test: str = "general", insert_only: bool = False, weakly_minimal: bool = False, checked: bool = False, split: bool = False, scratch: str | None = None, join: str = "full_outer") -> DataFrame:
+def apply_delta(view: AggView, old: DataFrame, delta: DataFrame, base=None, test: str = "general", insert_only: bool = False, weakly_minimal: bool = False, on_negative: str = "raise", split: bool = False, scratch: str | None = None, join: str = "full_outer") -> DataFrame:
     """The view after the batch, as stored rows.
 
-    base is read only where an extreme may have been deleted. checked: raise NegativeGroups where a group would have
-    fewer rows than none, at the price of one more pass. split: what the delta doesn't touch is passed on by a join
-    that needs no shuffle of the view if the delta is small. scratch: a folder to which the keys of the groups to
-    recompute are written first, so that Spark knows their number before it joins the base with them: if they are few
-    the base isn't shuffled.
+    base is read only where an extreme may have been deleted. A group with more deletions than rows fails the query,
+    unless on_negative is "quarantine": then it is left out, and negative_groups names it. split: what the delta
+    doesn't touch is passed on by a join that needs no shuffle of the view if the delta is small. scratch: a folder to
+    which the keys of the groups to recompute are written first, so that Spark knows their number before it joins the
+    base with them: if they are few the base isn't shuffled.
     """
-    how = {"test": test, "insert_only": insert_only, "weakly_minimal": weakly_minimal}
+    how = {"test": test, "insert_only": insert_only, "weakly_minimal": weakly_minimal, "on_negative": on_negative}
     columns = [*view.keys, *[c.name for c in stored(view)]]
     if split:
         untouched = semi(old, delta, view.keys, "left_anti").select(*columns)
-        return untouched.unionByName(apply_delta(view, semi(old, delta, view.keys), delta, base, **how, checked=checked, scratch=scratch, join="right_outer"))
-    rows = folded(view, old, delta, join, **how)
-    if checked and not rows.filter("status = 'negative'").isEmpty():
-        raise NegativeGroups(view.name)
-    out = rows.filter("status IN ('keep', 'insert', 'update')").select(*columns)
+        return untouched.unionByName(apply_delta(view, semi(old, delta, view.keys), delta, base, **how, scratch=scratch, join="right_outer"))
+    out = folded(view, old, delta, join, **how).filter("status IN ('keep', 'insert', 'update')").select(*columns)
     if insert_only or not any(c.kind in ("min", "max") and not determined(c, view) for c in stored(view)):
         return out
     if base is None:
@@ -196,7 +193,7 @@ def choose_mode(view: AggView, batch: ChangeBatch) -> dict:
     return {"mode": "fold", "test": "tight", "weakly_minimal": batch.weakly_minimal}
 
 
-def fold(view: AggView, old: DataFrame, delta: DataFrame, batch: ChangeBatch, base: Base | None = None, scratch: str | None = None) -> DataFrame:
+def fold(view: AggView, old: DataFrame, delta: DataFrame, batch: ChangeBatch, base=None, scratch: str | None = None) -> DataFrame:
     how = choose_mode(view, batch)
     if how.pop("mode") == "append":
         return append_delta(view, old, delta)

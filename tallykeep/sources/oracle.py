@@ -62,9 +62,12 @@ def measure(m: Measure) -> str:
         "max": f"max({e})",
         "bit_xor": f"bit_xor({e})",
         "count_if": f"count(*) FILTER (WHERE {e})",
+        "any": f"bool_or({e})",
+        "every": f"bool_and({e})",
         "avg": floored(f"sum({e})", f"count({e})"),
         "var_pop": floored(f"(CAST(count({e}) AS HUGEINT) * sum(({e}) * ({e})) - CAST(sum({e}) AS HUGEINT) * sum({e}))", f"(CAST(count({e}) AS HUGEINT) * count({e}))"),
-        "covar_pop": floored(f"(CAST(count(({e}) * ({f})) AS HUGEINT) * sum(({e}) * ({f})) - CAST(sum({e}) AS HUGEINT) * sum({f}))", f"(CAST(count(({e}) * ({f})) AS HUGEINT) * count(({e}) * ({f})))"),
+        # DuckDB's own; the added millionth is less than what lies between values that differ
+        "covar_pop": f"CAST(floor(covar_pop({e}, {f}) * 10000 + 0.000001) AS BIGINT)",
     }
     return f"{made[m.fn]} AS {m.alias}"
 

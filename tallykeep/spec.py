@@ -14,7 +14,7 @@ class NotMaintainable(ValueError):
 
 
 #: How an aggregate function can be computed from parts: from the parts' values (distributive), from a fixed number of them (algebraic), or not (holistic).
-CLASSES = {"count_star": "distributive", "count": "distributive", "sum": "distributive", "min": "distributive", "max": "distributive", "bit_xor": "distributive", "count_if": "distributive", "avg": "algebraic", "var_pop": "algebraic", "covar_pop": "algebraic", "median": "holistic", "mode": "holistic", "percentile": "holistic"}
+CLASSES = {"count_star": "distributive", "count": "distributive", "sum": "distributive", "min": "distributive", "max": "distributive", "bit_xor": "distributive", "count_if": "distributive", "avg": "algebraic", "var_pop": "algebraic", "covar_pop": "algebraic", "any": "algebraic", "every": "algebraic", "median": "holistic", "mode": "holistic", "percentile": "holistic"}
 
 
 @dataclass(frozen=True)
@@ -110,10 +110,12 @@ class Hierarchy:
                     todo.append(b)
         return found
 
-    def lattice(self) -> list[tuple[str, str]]:
-        """Direct edges, finer to coarser, with none at the bottom."""
-        ends = [x for x in self.levels if not any(a == x for a, _ in self.edges)]
-        return [*self.edges, *((x, "none") for x in ends)]
+    def lattice(self, levels: tuple[str, ...] | None = None) -> list[tuple[str, str]]:
+        """Direct edges between the levels, or some of them, finer to coarser, with none at the bottom. Levels that don't determine each other stay apart."""
+        chosen = [x for x in self.levels if levels is None or x in levels]
+        below = {x: [y for y in chosen if y != x and y in self.above(x)] for x in chosen}
+        edges = [(x, y) for x in chosen for y in below[x] if not any(y in below[z] for z in below[x])]
+        return [*edges, *((x, "none") for x in chosen if not below[x])]
 
 
 @dataclass(frozen=True)

@@ -6,7 +6,9 @@ import random
 
 import pytest
 
-from tallykeep.functions.augment import maintainability, present, stored
+from pyspark.sql import functions as F
+
+from tallykeep.functions.augment import Maintainable, maintainability, plug, present, stored
 from tallykeep.operators import baselines, changes, fold
 from tallykeep.operators import delta as deltas
 from tallykeep.plans.cost import same_rows, scans
@@ -79,11 +81,35 @@ def test_null_keys_match(spark):
     assert got == [(None, 2, 2, 11, 5, 6)] and status == ["repair"]
 
 
-def test_too_many_deletions_are_seen(spark):
-    base, dele = frame(spark, g(5)), frame(spark, g(5, 5))
+def test_too_many_deletions_fail_by_default(spark):
+    base, dele = frame(spark, [*g(5), ("h", 1)]), frame(spark, g(5, 5))
     old, delta = baselines.materialize(VIEW, base, STAR), deltas.derive_delta(VIEW, ChangeBatch(None, dele), STAR)
-    with pytest.raises(fold.NegativeGroups):
-        fold.apply_delta(VIEW, old, delta, fold.Base(base, STAR), checked=True)
+    for how in ({}, {"split": True}):
+        with pytest.raises(Exception, match="more rows deleted"):
+            fold.apply_delta(VIEW, old, delta, fold.Base(base, STAR), **how).collect()
+    with pytest.raises(Exception, match="more rows deleted"):
+        fold.fold(VIEW, old, delta, ChangeBatch(None, dele), fold.Base(base, STAR)).collect()
+    kept = fold.apply_delta(VIEW, old, delta, fold.Base(base, STAR), on_negative="quarantine")
+    assert [r.g for r in kept.collect()] == ["h"]
+    assert [tuple(r) for r in fold.negative_groups(VIEW, old, delta).collect()] == [("g", -1)]
+
+
+def test_functions_of_pairs_and_flags_skip_nulls(spark):
+    view = AggView("v", ("g",), (Measure("covar_pop", "e", "cov", second="f"), Measure("any", "e > 2", "some"), Measure("every", "e > 2", "all")))
+    rows = [("a", 1, 2), ("a", 3, None), ("a", None, 9), ("a", 5, 4), ("b", None, 1), ("c", 4, 4)]
+    fact = spark.createDataFrame(rows, "g string, e long, f long")
+    got = present(view, baselines.materialize(view, fact, STAR))
+    want = fact.selectExpr("*").groupBy("g").agg(F.expr("CAST(floor(covar_pop(e, f) * 10000) AS BIGINT)").alias("cov"), F.expr("bool_or(e > 2)").alias("some"), F.expr("bool_and(e > 2)").alias("all"))
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_a_function_can_be_plugged_in(spark):
+    plug("sum_of_squares", Maintainable(lambda m: [("sum", f"({m.expr}) * ({m.expr})")], lambda s: s))
+    view = AggView("v", ("g",), (Measure("sum_of_squares", "e", "squares"),))
+    base, ins, dele = frame(spark, g(1, 2, None)), frame(spark, g(5)), frame(spark, g(2))
+    delta = deltas.derive_delta(view, ChangeBatch(ins, dele), STAR)
+    out = fold.apply_delta(view, baselines.materialize(view, base, STAR), delta)
+    assert [tuple(r) for r in present(view, out).collect()] == [("g", 26)]
 
 
 def test_the_test_for_equality_wants_a_weakly_minimal_batch(spark):
