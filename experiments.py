@@ -19,16 +19,17 @@ from tallykeep.sources import tables, workloads
 from tallykeep.sources.workloads import V1, V2R, V3, V4
 
 VIEWS = [V1, V2R, V3, V4]
+REPEATS = 3
 
 
-def seconds(make, repeats: int = 3) -> float:
+def seconds(make, repeats: int | None = None) -> float:
     def once() -> float:
         began = time.perf_counter()
         for df in make():
             df.write.format("noop").mode("overwrite").save()
         return time.perf_counter() - began
 
-    return statistics.median(once() for _ in range(repeats))
+    return statistics.median(once() for _ in range(repeats or REPEATS))
 
 
 class Run:
@@ -48,8 +49,8 @@ class Run:
         batch = changes.ChangeBatch(self.saved(made.ins), None if made.dele is None else self.saved(made.dele), made.batch_id, made.weakly_minimal, made.new_keys)
         new = self.saved(workloads.after(fact, batch, k))
         graph = lattice.ViewGraph.build(VIEWS, self.schema)
-        old = {n: self.saved(df) for n, df in planner.rematerialize(graph, workloads.plain(fact)).items()}
-        deltas = {n: self.saved(df) for n, df in planner.propagate_all(graph, batch).items()}
+        old = {n: self.saved(df) for n, df in planner.rematerialize(graph, workloads.plain(fact), path=f"{self.path}/kept").items()}
+        deltas = {n: self.saved(df) for n, df in planner.propagate_all(graph, batch, path=f"{self.path}/kept").items()}
         base = fold.Base(new, self.schema)
         keep = lambda: f"{self.path}/kept"
         out = {

@@ -3,43 +3,75 @@
 from __future__ import annotations
 
 import uuid
+from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
+from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from tallykeep.functions.augment import present, stored
 from tallykeep.operators import baselines, changes
-from tallykeep.operators.delta import MERGE, derive_delta, merges
+from tallykeep.operators.delta import MERGE, compose, derive_delta, merges
 from tallykeep.operators.fold import Base, as_rows, choose_mode, fold
 from tallykeep.plans.lattice import Edge, ViewGraph, roll
 from tallykeep.sources.store import ViewStore
-from tallykeep.spec import AggView, ChangeBatch, Stored
+from tallykeep.spec import AggView, ChangeBatch, StarSchema, Stored
 
 
-def kept(df: DataFrame, many: bool, path: str | None, name: str) -> DataFrame:
-    """df written under path if several things are computed from it; else, or without a path, as it is."""
-    if not (many and path):
-        return df
-    where = f"{path}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(where)
-    return df.sparkSession.read.schema(df.schema).parquet(where)
+def saved(path: str) -> Callable[[str, DataFrame], DataFrame]:
+    """A function that writes a frame under path and reads it back."""
+
+    def save(name: str, df: DataFrame) -> DataFrame:
+        where = f"{path}/{name}-{uuid.uuid4().hex}"
+        df.write.parquet(where)
+        return df.sparkSession.read.schema(df.schema).parquet(where)
+
+    return save
+
+
+def counting(columns: list[str]) -> list[Column]:
+    return [F.count(F.lit(1)).alias("n_rows"), *[F.approx_count_distinct(c).alias(c) for c in columns]]
 
 
 def distinct_counts(rows: DataFrame, columns: list[str]) -> dict[str, int]:
     """Approximate numbers of values, in one pass."""
-    got = rows.agg(F.count(F.lit(1)).alias("n_rows"), *[F.approx_count_distinct(c).alias(c) for c in columns]).first()
-    return got.asDict()
+    return rows.agg(*counting(columns)).first().asDict()
 
 
-def estimated(view: AggView, ndv: dict[str, int]) -> int:
-    """Groups of a view, or of its delta: no more than rows or than combinations of keys."""
-    n = 1
+def estimated(view: AggView, ndv: dict[str, int], schema: StarSchema | None = None) -> int:
+    """Groups of a view, or of its delta: no more than rows or than combinations of keys, those left out that other keys determine."""
+    keys: list[str] = []
     for k in view.keys:
+        others = [x for x in view.keys if x != k and (x in keys or view.keys.index(x) > view.keys.index(k))]
+        if schema is None or k not in schema.closure(others):
+            keys.append(k)
+    n = 1
+    for k in keys:
         n = min(ndv["n_rows"], n * max(1, ndv.get(k, ndv["n_rows"])))
     return n
 
 
+def sized(graph: ViewGraph, tops: dict[str, dict[str, int]]) -> tuple[dict[str, int], dict[str, int]]:
+    """(estimated rows of every view of the graph, or of its delta; rows of the dimensions), from the numbers of rows and values of each top and of the dimensions, which are counted once for a graph."""
+    ndv: dict[str, int] = {"n_rows": 0}
+    dim_rows = {}
+    for n, d in graph.schema.dims.items():
+        if n not in graph.counted:
+            graph.counted[n] = distinct_counts(d.df, list(d.attributes))
+        got = dict(graph.counted[n])
+        dim_rows[n] = got.pop("n_rows")
+        ndv |= got
+    for counts in tops.values():
+        ndv["n_rows"] = max(ndv["n_rows"], counts["n_rows"])
+        ndv |= {k: min(v, ndv.get(k, v)) for k, v in counts.items() if k != "n_rows"}
+    sizes: dict[str, int] = {}
+    for n in graph.order():
+        sizes[n] = min([estimated(graph.views[n], ndv, graph.schema), *(sizes[e.parent] for e in graph.parents(n))])
+    return sizes, dim_rows
+
+
 def choose_parents(graph: ViewGraph, sizes: dict[str, int], n_source: int, dim_rows: dict[str, int] | None = None) -> dict[str, Edge | None]:
     """For each view the edge with the least rows to read, a join counting the rows that are joined again; None: from the source (fact or signed rows)."""
     dim_rows = dim_rows or {}
@@ -51,42 +83,87 @@ def choose_parents(graph: ViewGraph, sizes: dict[str, int], n_source: int, dim_r
     out: dict[str, Edge | None] = {}
     for name in graph.order():
         best = min(graph.parents(name), key=lambda e: (cost(e), e.parent), default=None)
-        out[name] = best if best is not None and cost(best) <= n_source * (1 + 0.5 * len(graph.views[name].dims)) else None
+        out[name] = best if best is not None and cost(best) <= n_source * (1 + 0.5 * len(graph.views[name].dims)) + sum(dim_rows.get(n, 0) for n in graph.views[name].dims) else None
     return out
 
 
-def propagate_all(graph: ViewGraph, batch: ChangeBatch, parents: dict[str, Edge | None] | None = None, reuse: bool = True, path: str | None = None) -> dict[str, DataFrame]:
-    """The net delta of every view: along one edge each, or with reuse False all from the batch. Deltas with several children are written under path."""
-    if not reuse:
-        return {n: derive_delta(v, batch, graph.schema) for n, v in graph.views.items()}
+def evaluated(graph: ViewGraph, top: Callable[[AggView], DataFrame], down: Callable[[DataFrame, Edge, AggView, AggView], DataFrame], parents: dict[str, Edge | None] | None, n_source: int | None, save: Callable[[str, DataFrame], DataFrame] | None, all_saved: bool) -> dict[str, DataFrame]:
+    """Every view, or delta, of a graph along one edge each.
+
+    Without given parents the tops come first; their sizes then decide the parents of the others. What several are
+    computed from is saved before they are (with all_saved everything is), so nothing is computed twice; what can be
+    saved at once is submitted together. Without save everything stays a plan.
+    """
+    out: dict[str, DataFrame] = {}
     if parents is None:
-        parents = {n: next(iter(sorted(graph.parents(n), key=lambda e: (len(e.dims), -graph.order().index(e.parent)))), None) for n in graph.views}
+        tops, counts = graph.tops(), {}
+        for name in tops:
+            rows = top(graph.views[name])
+            if save and (all_saved or graph.children(name)):
+                seen = Observation(f"{name}-{uuid.uuid4().hex}")  # counted while it is written
+                out[name] = save(name, rows.observe(seen, *counting(list(graph.views[name].keys))))
+                counts[name] = seen.get
+            else:
+                out[name] = rows
+        if counts and len(tops) < len(graph.views):
+            sizes, dim_rows = sized(graph, counts)
+            parents = choose_parents(graph, sizes, n_source or max(sizes.values()) * 4, dim_rows)
+        else:  # nothing is there to be measured: the edge with the fewest joins, from the view that comes last
+            order = graph.order()
+            parents = {n: min(graph.parents(n), key=lambda e: (len(e.dims) + len(e.levels), -order.index(e.parent)), default=None) for n in order}
+    users = {n: sum(1 for e in parents.values() if e is not None and e.parent == n) for n in graph.views}
+    todo = [n for n in graph.order() if n not in out]
+    while todo:
+        ready = [n for n in todo if parents[n] is None or parents[n].parent in out]
+        rows = {n: top(graph.views[n]) if parents[n] is None else down(out[parents[n].parent], parents[n], graph.views[parents[n].parent], graph.views[n]) for n in ready}
+        store = [n for n in ready if save and (all_saved or users[n] > 1)]
+        with ThreadPoolExecutor(max(1, min(4, len(store)))) as pool:
+            rows |= dict(zip(store, pool.map(lambda n: save(n, rows[n]), store)))
+        out |= rows
+        todo = [n for n in todo if n not in rows]
+    return {n: out[n] for n in graph.order()}
+
+
+def propagate_all(graph: ViewGraph, batch: ChangeBatch, parents: dict[str, Edge | None] | None = None, reuse: bool = True, path: str | None = None, save: Callable[[str, DataFrame], DataFrame] | None = None) -> dict[str, DataFrame]:
+    """The net delta of every view: along one edge each, or with reuse False all from the batch. Deltas with several children are written under path; with save all are saved by it."""
+    if not reuse:
+        return {n: (save or (lambda _, d: d))(n, derive_delta(v, batch, graph.schema)) for n, v in graph.views.items()}
+    return evaluated(graph, lambda v: derive_delta(v, batch, graph.schema), lambda rows, e, p, c: roll(rows, e, p, c, graph.schema, delta=True), parents, None, save or (saved(f"{path}/deltas") if path else None), save is not None)
+
+
+def refresh_all(graph: ViewGraph, old: dict[str, DataFrame], deltas: dict[str, DataFrame], batch: ChangeBatch, base: Base) -> dict[str, DataFrame]:
+    """All views after the batch, parents before children: groups are recomputed from a parent that is refreshed already where there is one, else from the base."""
     out: dict[str, DataFrame] = {}
-    for name in graph.order():
-        edge, view = parents[name], graph.views[name]
-        delta = derive_delta(view, batch, graph.schema) if edge is None else roll(out[edge.parent], edge, graph.views[edge.parent], view, graph.schema, delta=True)
-        users = sum(1 for e in parents.values() if e is not None and e.parent == name)
-        out[name] = kept(delta, users > 1, path, f"delta-{name}")
+    for n in graph.order():
+        out[n] = fold(graph.views[n], old[n], deltas[n], batch, base_for(graph, n, out, base))
     return out
 
 
-def refresh_all(graph: ViewGraph, old: dict[str, DataFrame], deltas: dict[str, DataFrame], batch: ChangeBatch, base: Base) -> dict[str, DataFrame]:
-    return {n: fold(graph.views[n], old[n], deltas[n], batch, base) for n in graph.order()}
+@dataclass(frozen=True)
+class Refreshed:
+    """A finer view after the batch, as what groups of a view are recomputed from."""
+
+    rows: DataFrame
+    edge: Edge
+    parent: AggView
+    schema: StarSchema
+
+    def stored(self, view: AggView, groups: DataFrame) -> DataFrame:
+        return roll(self.rows, self.edge, self.parent, view, self.schema, groups=groups)
+
+
+def base_for(graph: ViewGraph, name: str, done: dict[str, DataFrame], base: Base) -> Base | Refreshed:
+    """The finer view with the fewest joins among those that are refreshed, which is smaller than the fact; else the base."""
+    order = graph.order()
+    found = min((e for e in graph.parents(name) if e.parent in done), key=lambda e: (len(e.dims) + len(e.levels), -order.index(e.parent)), default=None)
+    return Refreshed(done[found.parent], found, graph.views[found.parent], graph.schema) if found else base
 
 
-def rematerialize(graph: ViewGraph, fact: DataFrame, parents: dict[str, Edge | None] | None = None, reuse: bool = True, path: str | None = None) -> dict[str, DataFrame]:
-    """All views anew: along the graph, or with reuse False each from the fact."""
+def rematerialize(graph: ViewGraph, fact: DataFrame, parents: dict[str, Edge | None] | None = None, reuse: bool = True, path: str | None = None, save: Callable[[str, DataFrame], DataFrame] | None = None) -> dict[str, DataFrame]:
+    """All views anew: along the graph, or with reuse False each from the fact. Views with several children are written under path; with save all are saved by it."""
     if not reuse:
-        return {n: baselines.materialize(v, fact, graph.schema) for n, v in graph.views.items()}
-    if parents is None:
-        parents = {n: next(iter(sorted(graph.parents(n), key=lambda e: (len(e.dims), -graph.order().index(e.parent)))), None) for n in graph.views}
-    out: dict[str, DataFrame] = {}
-    for name in graph.order():
-        edge, view = parents[name], graph.views[name]
-        rows = baselines.materialize(view, fact, graph.schema) if edge is None else roll(out[edge.parent], edge, graph.views[edge.parent], view, graph.schema)
-        users = sum(1 for e in parents.values() if e is not None and e.parent == name)
-        out[name] = kept(rows, users > 1, path, f"view-{name}")
-    return out
+        return {n: (save or (lambda _, d: d))(n, baselines.materialize(v, fact, graph.schema)) for n, v in graph.views.items()}
+    return evaluated(graph, lambda v: baselines.materialize(v, fact, graph.schema), lambda rows, e, p, c: roll(rows, e, p, c, graph.schema), parents, None, save or (saved(f"{path}/views") if path else None), save is not None)
 
 
 def together(rows: DataFrame, views: list[AggView], delta: bool = False) -> dict[str, DataFrame]:
@@ -151,41 +228,80 @@ class DeltaSet:
     batch_ids: list[str] = field(default_factory=list)
 
 
+def collected(graph: ViewGraph, sets: list[DeltaSet]) -> DeltaSet:
+    """One set of deltas of several batches, one after the other; each view is then folded once. Only what holds for all batches holds for it."""
+    if len(sets) == 1:
+        return sets[0]
+    deltas = {n: reduce(lambda a, b, v=v: compose(a, b, v), (s.deltas[n] for s in sets)) for n, v in graph.views.items()}
+    dele = next((s.batch.dele for s in sets if s.batch.dele is not None), None)
+    new = set.intersection(*(set(s.batch.new_keys) for s in sets))
+    ids = [i for s in sets for i in s.batch_ids]
+    return DeltaSet(deltas, ChangeBatch(None, dele, "+".join(ids), False, tuple(sorted(new))), ids)
+
+
 @dataclass
 class Maintainer:
-    """Views in a store, kept up in two phases: propagate outside the time in which the views are closed to readers, refresh inside."""
+    """Views in a store, kept up in two phases: propagate outside the time in which the views are closed to readers, refresh inside.
+
+    Batches may wait: collect propagates one and keeps its deltas, refresh_waiting folds all of them at once. reuse
+    False derives every delta from the batch and every view from the fact, for comparison.
+    """
 
     graph: ViewGraph
     store: ViewStore
+    reuse: bool = True
+    waiting: list[DeltaSet] = field(default_factory=list)
 
     def load(self, fact: DataFrame) -> None:
-        self.store.publish({n: (df, self.graph.views[n].keys) for n, df in rematerialize(self.graph, fact).items()}, "load")
+        """A view is stored before others are computed from it, so the fact is read once for each top."""
+        made: dict[str, dict] = {}
+
+        def save(name: str, rows: DataFrame) -> DataFrame:
+            made[name] = self.store.whole(name, rows, self.graph.views[name].keys)
+            return self.store.rows_of(made[name])
+
+        rematerialize(self.graph, fact, reuse=self.reuse, save=save)
+        self.store.publish(made, "load")
 
     def propagate(self, batch: ChangeBatch) -> DeltaSet:
-        deltas = propagate_all(self.graph, batch)
-        return DeltaSet({n: self.store.save_delta(n, batch.batch_id, d) for n, d in deltas.items()}, batch, [batch.batch_id])
+        """A delta is stored before others are computed from it, so the batch is read once for each top."""
+        deltas = propagate_all(self.graph, batch, reuse=self.reuse, save=lambda n, d: self.store.save_delta(n, batch.batch_id, d))
+        return DeltaSet(deltas, batch, [batch.batch_id])
+
+    def collect(self, batch: ChangeBatch) -> None:
+        self.waiting.append(self.propagate(batch))
+
+    def refresh_waiting(self, base: Base) -> int:
+        """base: the fact after all batches that wait."""
+        version = self.refresh(collected(self.graph, self.waiting), base) if self.waiting else self.store.manifest()["version"]
+        self.waiting = []
+        return version
 
     def refresh(self, found: DeltaSet, base: Base) -> int:
-        """All views fold and are published as one version. Views whose batch has only new groups get files added."""
-        out, added = {}, {}
+        """All views fold, parents first, and are published as one version. Views whose batch has only new groups get files added."""
+        old, new, after = self.store.manifest(), {}, {}
+        if set(found.batch_ids) <= set(old["batches"]):
+            return old["version"]
         for n in self.graph.order():
             view = self.graph.views[n]
             if choose_mode(view, found.batch)["mode"] == "append":
-                added[n] = (as_rows(view, found.deltas[n]), view.keys)
+                new[n] = self.store.added(n, as_rows(view, found.deltas[n]), view.keys, old)
             else:
-                out[n] = self.store.fold_touched(view, found.deltas[n], found.batch, base)
-        return self.store.publish(out, found.batch.batch_id, added)
+                new[n] = self.store.fold_touched(view, found.deltas[n], found.batch, base_for(self.graph, n, after, base), old)
+            after[n] = self.store.rows_of(new[n])
+        version = self.store.publish(new, found.batch_ids)
+        self.store.clear_scratch()
+        return version
 
     def view(self, name: str) -> DataFrame:
         return present(self.graph.views[name], self.store.read(name))
 
     def recompute(self, fact: DataFrame) -> dict[str, DataFrame]:
-        return rematerialize(self.graph, fact)
+        return rematerialize(self.graph, fact, reuse=self.reuse, path=f"{self.store.root}/scratch")
 
 
-def apply_all(graph: ViewGraph, fact: DataFrame, batch: ChangeBatch) -> dict[str, DataFrame]:
-    """Load, propagate and refresh in one go, without a store: stored rows of every view after the batch."""
-    old = rematerialize(graph, fact)
+def apply_all(graph: ViewGraph, fact: DataFrame, batch: ChangeBatch, path: str | None = None) -> dict[str, DataFrame]:
+    """Load, propagate and refresh in one go, without a store: stored rows of every view after the batch. What several are computed from is written under path."""
+    old = rematerialize(graph, fact, path=path)
     new = changes.apply_bag(fact, batch.ins, batch.dele)
-    return refresh_all(graph, old, propagate_all(graph, batch), batch, Base(new, graph.schema))
-
+    return refresh_all(graph, old, propagate_all(graph, batch, path=path), batch, Base(new, graph.schema))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 from dataclasses import replace
 
@@ -16,8 +17,10 @@ from tallykeep.operators import report as reports
 from tallykeep.plans import cost, lattice, planner
 from tallykeep.session import scratch_dir
 from tallykeep.sources import oracle, tables, workloads
+from tallykeep.sources.store import ViewStore
 from tallykeep.sources.workloads import COUNT, FOUR, SUM_QTY, V1, V2, V2R, V3, V4, V5, V6, V7
 from tallykeep.spec import AggView, ChangeBatch, Measure, StarSchema
+from tallykeep.streaming import feed
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -85,7 +88,8 @@ def node_sql(names: dict[str, tuple[str, ...]], joins: str = "") -> str:
 
 
 add("cube_lattice", cube_lattice, node_sql({v.name: v.keys for v in lattice.cube_views(("l_suppkey", "l_partkey", "ship_day"), (COUNT, SUM_QTY))}))
-AXES = [[("l_suppkey", ()), ("n_name", ("store",)), ("r_name", ("store",)), (None, ())], [("l_partkey", ()), ("p_brand", ("item",)), (None, ())], [("ship_day", ()), (None, ())]]
+#: Store 4, item 3 and day 2 levels, none among them.
+AXES = [lattice.Axis.of(tables.STORE_LEVELS, "store"), lattice.Axis.of(tables.ITEM_LEVELS, "item", ("l_partkey", "p_brand")), lattice.Axis.of(tables.DAY_LEVELS)]
 
 
 def product_lattice_24(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -202,6 +206,8 @@ add("fold_grand_total", fold_query(V5, "upd"), view_sql(V5, "upd"))
 add("fold_brand_value", fold_query(V7, "upd"), view_sql(V7, "upd"))
 SPREAD = AggView("brand_spread", ("p_brand",), (Measure("avg", "qty", "avg_qty", nullable=False), Measure("var_pop", "qty", "var_qty", nullable=False), Measure("covar_pop", "qty", "covar_qty_discount", False, second="l_linenumber"), Measure("bit_xor", "l_orderkey", "xor_orders", nullable=False), Measure("count_if", "qty > 25", "n_large", nullable=False)), ("item",))
 add("fold_stddev_qty", fold_query(SPREAD, "upd"), view_sql(SPREAD, "upd"))
+PAIRS = AggView("supp_pairs", ("l_suppkey",), (COUNT, Measure("covar_pop", "tax_bp", "covar_tax_qty", second="qty"), Measure("any", "tax_bp > 700", "any_high"), Measure("every", "tax_bp > 100", "every_low")))
+add("fold_covar_nulls", fold_query(PAIRS, "upd"), view_sql(PAIRS, "upd"))
 add("fold_group_vanish", fold_query(V1, "upd"), view_sql(V1, "upd"))
 add("fold_not_proper_batch", fold_query(V3, "improper"), view_sql(V3, "improper"))
 add("fold_not_proper_tight", fold_query(V3, "improper", test="tight"), view_sql(V3, "improper"))
@@ -282,8 +288,9 @@ def graph_query(name: str, kind: str, reuse: bool, friendly: bool = False) -> Qu
         old, batch, new, schema = state(spark, sf_dir, kind)
         views = [V1, V2R, V3, V4] if not friendly else lattice.push_down(list(FOUR), schema)
         graph = lattice.ViewGraph.build(views, schema)
-        stored = planner.rematerialize(graph, old, reuse=reuse)
-        found = planner.propagate_all(graph, batch, reuse=reuse)
+        path = scratch_dir(spark) if reuse else None
+        stored = planner.rematerialize(graph, old, reuse=reuse, path=path)
+        found = planner.propagate_all(graph, batch, reuse=reuse, path=path)
         view = next(v for v in FOUR if v.name == name)
         out = folds.fold(graph.views[name], stored[name], found[name], batch, folds.Base(new, schema))
         return present(graph.views[name], out).select(*view.keys, *[m.alias for m in view.measures])
@@ -297,13 +304,61 @@ for v in FOUR:
     add(f"maintain_pushed_down_{v.name}", graph_query(v.name, "new", True, True), view_sql(v, "new"))
 
 
+def maintain_all(kind: str, reuse: bool = True, friendly: bool = False, parts: int = 1) -> Query:
+    """All four views in a store: loaded, their deltas propagated, folded as one version. parts: so many batches are collected before."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        old, batch, new, schema = state(spark, sf_dir, kind, True)
+        graph = lattice.ViewGraph.build([V1, V2R, V3, V4] if not friendly else lattice.push_down(list(FOUR), schema), schema)
+        keeper = planner.Maintainer(graph, ViewStore(spark, f"{scratch_dir(spark)}/store-{uuid.uuid4().hex}"), reuse)
+        keeper.load(old)
+        for one in [batch] if parts == 1 else workloads.slices(tables.sale_dense(spark, sf_dir), parts):
+            keeper.collect(one)
+        keeper.refresh_waiting(folds.Base(new, schema))
+        out = None
+        for v in FOUR:
+            rows = keeper.view(v.name)
+            day = F.min("min_day") if "min_day" in rows.columns else F.min("ship_day") if "ship_day" in rows.columns else F.lit(None).cast("date")
+            one = rows.agg(F.lit(v.name).alias("view"), F.count(F.lit(1)).alias("groups"), F.sum("cnt").alias("n"), F.sum("sum_qty").alias("qty"), F.sum(F.col("cnt") * F.col("cnt")).alias("squares"), day.alias("first_day"))
+            out = one if out is None else out.unionByName(one)
+        return out
+
+    return query
+
+
+def all_sql(kind: str) -> str:
+    def one(v: AggView) -> str:
+        day = "min(min_day)" if v is V3 else "min(ship_day)" if "ship_day" in v.keys else "CAST(NULL AS DATE)"
+        return f"SELECT '{v.name}' AS view, count(*) AS groups, CAST(sum(cnt) AS BIGINT) AS n, CAST(sum(sum_qty) AS BIGINT) AS qty, CAST(sum(cnt * cnt) AS BIGINT) AS squares, {day} AS first_day FROM ({oracle.view_sql(v)})"
+
+    return oracle.prelude(kind, dense=True) + " UNION ALL ".join(map(one, FOUR))
+
+
+add("maintain_all_reuse", maintain_all("upd"), all_sql("upd"))
+add("maintain_all_no_reuse", maintain_all("upd", reuse=False), all_sql("upd"))
+add("maintain_all_pushed_down", maintain_all("new", friendly=True), all_sql("new"))
+add("maintain_all_collected_batches", maintain_all("upd", parts=2), all_sql("upd"))
+
+
+def repair_from_parent(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The view with a MIN, whose lost groups are recomputed from the refreshed finest view; the fact isn't read for them."""
+    old, batch, new, schema = state(spark, sf_dir, "upd", True)
+    graph = lattice.ViewGraph.build([V1, V3], schema)
+    stored = {v.name: baselines.materialize(v, old, schema) for v in (V1, V3)}
+    found = {v.name: deltas.derive_delta(v, batch, schema) for v in (V1, V3)}
+    return present(V3, planner.refresh_all(graph, stored, found, batch, folds.Base(new, schema))["supp_brand"])
+
+
+add("fold_repair_from_parent", repair_from_parent, view_sql(V3, "upd", True))
+
+
 # baselines
 def remat_query(name: str, reuse: bool) -> Query:
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         _, _, new, schema = state(spark, sf_dir, "upd", True)
         graph = lattice.ViewGraph.build([V1, V2R, V3, V4], schema)
         view = next(v for v in FOUR if v.name == name)
-        return present(graph.views[name], planner.rematerialize(graph, new, reuse=reuse)[name]).select(*view.keys, *[m.alias for m in view.measures])
+        return present(graph.views[name], planner.rematerialize(graph, new, reuse=reuse, path=scratch_dir(spark) if reuse else None)[name]).select(*view.keys, *[m.alias for m in view.measures])
 
     return query
 
@@ -364,6 +419,11 @@ add(
 )
 
 
+#: What a delta, and a view, is computed from along the lattice; the first from the changes, or the fact.
+DELTA_PARENT = {"nation_day": "supp_part_day", "supp_brand": "supp_part_day", "region": "nation_day"}
+VIEW_PARENT = DELTA_PARENT | {"region": "supp_brand"}
+
+
 def cost_table_observed(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Accesses for the four views, from the sizes that the workload really has (dense fact, updating batch)."""
     old, batch, new, schema = state(spark, sf_dir, "upd", True)
@@ -377,15 +437,24 @@ def cost_table_observed(spark: SparkSession, sf_dir: str) -> DataFrame:
             .crossJoin(wide_batch.agg(F.count(F.lit(1)).alias("changes")))
             .crossJoin(folds.semi(wide_new.select(*v.keys), touched, v.keys).agg(F.count(F.lit(1)).alias("touched_rows")))
         )
-        one = one.select(F.lit(v.name).alias("view"), "*")
+        one = one.select(F.lit(v.name).alias("view"), F.lit(DELTA_PARENT.get(v.name)).alias("delta_parent"), F.lit(VIEW_PARENT.get(v.name)).alias("view_parent"), "*")
         rows = one if rows is None else rows.unionByName(one)
-    individual = F.col("changes") + F.col("touched")
-    return rows.select("view", "groups", "touched", individual.alias("individual"), (F.col("fact") + F.col("groups")).alias("recompute_direct"), (F.col("changes") + 2 * F.col("touched") + F.col("touched_rows")).alias("regroup"))
+    rows = planner.saved(scratch_dir(spark))("cost-sizes", rows)  # a row for each view
+    sizes = rows.select(F.col("view").alias("of"), F.col("groups").alias("parent_groups"), F.col("touched").alias("parent_touched"))
+    rows = rows.join(sizes.select(F.col("of").alias("delta_parent"), "parent_touched"), "delta_parent", "left").join(sizes.select(F.col("of").alias("view_parent"), "parent_groups"), "view_parent", "left")
+    return rows.select(
+        "view", "groups", "touched", (F.col("changes") + F.col("touched")).alias("individual"),
+        (F.coalesce("parent_touched", "changes") + F.col("touched")).alias("reuse"),
+        (F.col("fact") + F.col("groups")).alias("recompute_direct"),
+        (F.coalesce("parent_groups", "fact") + F.col("groups")).alias("recompute_lattice"),
+        (F.col("changes") + 2 * F.col("touched") + F.col("touched_rows")).alias("regroup"),
+    )
 
 
 def observed_sql() -> str:
-    one = lambda v: f"SELECT '{v.name}' AS view, (SELECT count(*) FROM (SELECT DISTINCT {', '.join(v.keys)} {oracle.source(v, 'post')})) AS groups, (SELECT count(*) FROM (SELECT DISTINCT {', '.join(v.keys)} {oracle.source(v, 'signed')})) AS touched, (SELECT count(*) FROM post) AS f, (SELECT count(*) FROM signed) AS c, (SELECT count(*) FROM (SELECT {', '.join(v.keys)} {oracle.source(v, 'post')}) SEMI JOIN (SELECT DISTINCT {', '.join(v.keys)} {oracle.source(v, 'signed')}) USING ({', '.join(v.keys)})) AS r"
-    return oracle.prelude("upd", dense=True) + f"SELECT view, groups, touched, c + touched AS individual, f + groups AS recompute_direct, c + 2 * touched + r AS regroup FROM ({' UNION ALL '.join(map(one, FOUR))})"
+    name = lambda x: f"'{x}'" if x else "CAST(NULL AS VARCHAR)"
+    one = lambda v: f"SELECT '{v.name}' AS view, {name(DELTA_PARENT.get(v.name))} AS dp, {name(VIEW_PARENT.get(v.name))} AS vp, (SELECT count(*) FROM (SELECT DISTINCT {', '.join(v.keys)} {oracle.source(v, 'post')})) AS groups, (SELECT count(*) FROM (SELECT DISTINCT {', '.join(v.keys)} {oracle.source(v, 'signed')})) AS touched, (SELECT count(*) FROM post) AS f, (SELECT count(*) FROM signed) AS c, (SELECT count(*) FROM (SELECT {', '.join(v.keys)} {oracle.source(v, 'post')}) SEMI JOIN (SELECT DISTINCT {', '.join(v.keys)} {oracle.source(v, 'signed')}) USING ({', '.join(v.keys)})) AS r"
+    return oracle.prelude("upd", dense=True) + f", sizes AS ({' UNION ALL '.join(map(one, FOUR))}) SELECT s.view, s.groups, s.touched, s.c + s.touched AS individual, coalesce(d.touched, s.c) + s.touched AS reuse, s.f + s.groups AS recompute_direct, coalesce(p.groups, s.f) + s.groups AS recompute_lattice, s.c + 2 * s.touched + s.r AS regroup FROM sizes s LEFT JOIN sizes d ON s.dp = d.view LEFT JOIN sizes p ON s.vp = p.view"
 
 
 add("cost_table_observed", cost_table_observed, observed_sql())
@@ -439,15 +508,29 @@ SELECT 'general' AS test, count(*) FILTER (d_min_day <= min_day) AS repairs FROM
 
 
 def delta_compaction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of the batch and of each delta, with those that it is computed from along the lattice."""
     fact = tables.sale_dense(spark, sf_dir)
     schema, batch = tables.star(spark, sf_dir), workloads.updating(fact)
-    out = changes.tagged(batch).agg(F.lit("changes").alias("what"), F.count(F.lit(1)).alias("n"))
+    out = changes.tagged(batch).agg(F.lit("changes").alias("what"), F.lit(None).cast("string").alias("source"), F.count(F.lit(1)).alias("n"))
     for v in FOUR:
-        out = out.unionByName(deltas.derive_delta(v, batch, schema).agg(F.lit(v.name).alias("what"), F.count(F.lit(1)).alias("n")))
-    return out
+        out = out.unionByName(deltas.derive_delta(v, batch, schema).agg(F.lit(v.name).alias("what"), F.lit(DELTA_PARENT.get(v.name, "changes")).alias("source"), F.count(F.lit(1)).alias("n")))
+    out = planner.saved(scratch_dir(spark))("compaction", out)  # five rows
+    return out.join(out.select(F.col("what").alias("source"), F.col("n").alias("n_source")), "source", "left")
+
 
+add("delta_compaction", delta_compaction, oracle.prelude("upd", dense=True) + ", n AS (SELECT 'changes' AS what, CAST(NULL AS VARCHAR) AS source, count(*) AS n FROM signed UNION ALL " + " UNION ALL ".join(f"SELECT '{v.name}', '{DELTA_PARENT.get(v.name, 'changes')}', count(*) FROM ({oracle.delta_sql(v)})" for v in FOUR) + ") SELECT a.source, a.what, a.n, b.n AS n_source FROM n a LEFT JOIN n b ON a.source = b.what")
 
-add("delta_compaction", delta_compaction, oracle.prelude("upd", dense=True) + "SELECT 'changes' AS what, count(*) AS n FROM signed UNION ALL " + " UNION ALL ".join(f"SELECT '{v.name}', count(*) FROM ({oracle.delta_sql(v)})" for v in FOUR))
+
+def edge_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What goes into the join of each edge of the graph: rows and columns of the parent, and the number of joins."""
+    schema, fact = tables.star(spark, sf_dir), workloads.plain(tables.sale(spark, sf_dir))
+    graph = lattice.ViewGraph.build([V1, V2R, V3, V4], schema)
+    sizes = {n: baselines.materialize(graph.views[n], fact, schema).count() for n in {e.parent for e in graph.edges.values()}}
+    return spark.createDataFrame(planner.edge_stats(graph, sizes), "parent string, child string, n_rows bigint, joins int, columns int")
+
+
+EDGE_COLUMNS = [("supp_part_day", "nation_day", 1, 5), ("supp_part_day", "supp_brand", 1, 5), ("supp_part_day", "region", 1, 5), ("nation_day", "region", 0, 5), ("supp_brand", "region", 1, 5)]
+add("edge_statistics", edge_statistics, oracle.prelude() + "SELECT e.*, n_rows FROM (VALUES " + ", ".join(f"('{p}', '{c}', CAST({j} AS INTEGER), CAST({k} AS INTEGER))" for p, c, j, k in EDGE_COLUMNS) + ") e(parent, child, joins, columns) JOIN (" + " UNION ALL ".join(f"SELECT '{v.name}' AS parent, count(*) AS n_rows FROM ({oracle.view_sql(v)})" for v in (V1, V2R, V3)) + ") USING (parent)")
 SWEEP = (1, 2, 4, 6, 8, 10)
 
 
@@ -457,7 +540,7 @@ def sweep_changes(kind: str) -> Query:
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         fact, schema, out = tables.sale_dense(spark, sf_dir), tables.star(spark, sf_dir), None
         for k in SWEEP:
-            for v in (V2, V4):
+            for v in FOUR:
                 one = deltas.derive_delta(v, batch_of(kind, fact, k), schema).agg(F.lit(k).cast("long").alias("k"), F.lit(v.name).alias("view"), F.count(F.lit(1)).alias("groups"), F.sum("d_n_rows").alias("net_rows"), F.sum("d_dels").alias("deleted"))
                 out = one if out is None else out.unionByName(one)
         return out
@@ -469,7 +552,7 @@ def sweep_sql(kind: str) -> str:
     out = []
     for k in SWEEP:
         ins, dele = oracle.parts(kind, k)
-        for v in (V2, V4):
+        for v in FOUR:
             signed = f"(SELECT CAST(1 AS BIGINT) AS sg, * FROM ({ins}) UNION ALL SELECT CAST(-1 AS BIGINT) AS sg, * FROM ({dele}))"
             out.append(f"SELECT CAST({k} AS BIGINT) AS k, '{v.name}' AS view, count(*) AS groups, CAST(sum(d_cnt) AS BIGINT) AS net_rows, CAST(sum(d_dels) AS BIGINT) AS deleted FROM ({oracle.delta_sql(v, signed)})")
     return oracle.prelude(kind, dense=True) + " UNION ALL ".join(out)
@@ -479,27 +562,41 @@ add("sweep_changes_updating", sweep_changes("upd"), sweep_sql("upd"))
 add("sweep_changes_inserting", sweep_changes("new"), sweep_sql("new"))
 
 
-def sweep_fact(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """What happens to the finest view's groups as the fact grows and the batch keeps its size."""
-    schema, out = tables.star(spark, sf_dir), None
-    for m in SWEEP:
-        old, batch, _, _ = state(spark, sf_dir, "upd", True, f"rep < {m}", 100 // m)
-        one = folds.outcome_mix(V1, baselines.materialize(V1, old, schema), deltas.derive_delta(V1, batch, schema)).select(F.lit(m).cast("long").alias("m"), "status", "groups")
-        out = one if out is None else out.unionByName(one)
-    return out
+#: The four views without the extreme, whose repairs other queries count.
+PLAIN_FOUR = (V1, V2, V3.with_measures(COUNT, SUM_QTY), V4)
 
 
-def sweep_fact_sql() -> str:
-    keys, out = "l_suppkey, l_partkey, ship_day", []
+def sweep_fact(kind: str) -> Query:
+    """What happens to the groups of the views as the fact grows and the batch keeps its size."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        schema, out = tables.star(spark, sf_dir), None
+        for m in SWEEP:
+            old, batch, _, _ = state(spark, sf_dir, kind, True, f"rep < {m}", 100 // m)
+            for v in PLAIN_FOUR:
+                one = folds.outcome_mix(v, baselines.materialize(v, old, schema), deltas.derive_delta(v, batch, schema)).select(F.lit(m).cast("long").alias("m"), F.lit(v.name).alias("view"), "status", "groups")
+                out = one if out is None else out.unionByName(one)
+        return out
+
+    return query
+
+
+def sweep_fact_sql(kind: str) -> str:
+    out = []
     for m in SWEEP:
-        k, rows = 100 // m, f"(SELECT * FROM fact WHERE rep < {m})"
-        hit = f"(h < {k} OR (h >= 500 AND h < 500 + {k}))"
-        one = f"SELECT {keys}, count(*) AS b, count(*) FILTER (h < {k}) AS d, count(*) FILTER (h >= 500 AND h < 500 + {k}) AS i, bool_or{hit} AS hit FROM {rows} GROUP BY ALL"
-        out.append(f"SELECT CAST({m} AS BIGINT) AS m, CASE WHEN NOT hit THEN 'keep' WHEN b - d + i = 0 THEN 'delete' ELSE 'update' END AS status, count(*) AS groups FROM ({one}) GROUP BY ALL")
+        k = 100 // m
+        ins, dele = (f"(SELECT * FROM ({x}) WHERE rep < {m})" for x in oracle.parts(kind, k))
+        for v in PLAIN_FOUR:
+            keys = ", ".join(v.keys)
+            counted = lambda rows: f"(SELECT {keys}, count(*) AS n {oracle.source(v, rows)} GROUP BY ALL)"  # noqa: B023, E731
+            status = "CASE WHEN i.n IS NULL AND d.n IS NULL THEN 'keep' WHEN b.n IS NULL THEN 'insert' WHEN b.n + coalesce(i.n, 0) - coalesce(d.n, 0) = 0 THEN 'delete' ELSE 'update' END"
+            before = counted(f"(SELECT * EXCLUDE (h) FROM fact WHERE rep < {m})")
+            out.append(f"SELECT CAST({m} AS BIGINT) AS m, '{v.name}' AS view, {status} AS status, count(*) AS groups FROM {before} b FULL JOIN {counted(ins)} i USING ({keys}) FULL JOIN {counted(dele)} d USING ({keys}) GROUP BY ALL")
     return oracle.prelude(dense=True) + " UNION ALL ".join(out)
 
 
-add("sweep_fact_updating", sweep_fact, sweep_fact_sql())
+add("sweep_fact_updating", sweep_fact("upd"), sweep_fact_sql("upd"))
+add("sweep_fact_inserting", sweep_fact("new"), sweep_fact_sql("new"))
 
 
 # the graph
@@ -513,15 +610,12 @@ add("derives_matrix", derives_matrix, values(EDGES, ("child", "parent", "dims"))
 
 
 def parent_choice(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Parents by estimated rows of deltas: bounds from the batch and its numbers of values."""
+    """Parents by estimated rows of deltas: bounds from the finest delta and its numbers of values."""
     schema = tables.star(spark, sf_dir)
     batch = workloads.updating(tables.sale_dense(spark, sf_dir))
     graph = lattice.ViewGraph.build([V1, V2R, V3, V4], schema)
-    wide = AggView("wide", ("l_suppkey", "l_partkey", "ship_day", "n_name", "r_name", "p_brand"), (COUNT,), ("store", "item"))
-    ndv = planner.distinct_counts(changes.widen(changes.tagged(batch), wide, schema), list(wide.keys))
-    ndv["r_name"] = min(ndv["r_name"], 1)  # the nation determines it, in the one view that has both
-    sizes = {n: planner.estimated(v, ndv) for n, v in graph.views.items()}
-    chosen = planner.choose_parents(graph, sizes, ndv["n_rows"])
+    sizes, dim_rows = planner.sized(graph, {"supp_part_day": planner.distinct_counts(deltas.derive_delta(V1, batch, schema), list(V1.keys))})
+    chosen = planner.choose_parents(graph, sizes, changes.tagged(batch).count(), dim_rows)
     return spark.createDataFrame([(n, e.parent if e else "changes") for n, e in chosen.items()], "view string, parent string")
 
 
@@ -541,7 +635,24 @@ def view_columns(make: Callable) -> Query:
 
 
 add("friendly_views", view_columns(lattice.make_friendly), values([("supp_part_day", "l_partkey,l_suppkey,n_name,p_brand,p_size,p_type,r_name,ship_day", 3), ("nation_day", "n_name,r_name,ship_day", 3), ("supp_brand", "l_suppkey,n_name,p_brand,r_name", 3), ("region", "r_name", 3)], ("view", "key_columns", "n_measures")))
-add("pushed_down_views", view_columns(lattice.push_down), values([("supp_part_day", "l_partkey,l_suppkey,ship_day", 2), ("nation_day", "n_name,ship_day", 2), ("supp_brand", "l_suppkey,p_brand", 3), ("region", "r_name", 2)], ("view", "key_columns", "n_measures")))
+add("pushed_down_views", view_columns(lattice.push_down), values([("supp_part_day", "l_partkey,l_suppkey,ship_day", 2), ("nation_day", "n_name,r_name,ship_day", 2), ("supp_brand", "l_suppkey,p_brand", 3), ("region", "r_name", 2)], ("view", "key_columns", "n_measures")))
+
+
+def pushed_down_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Direct edges after joins are pushed down, with the dimensions joined along them."""
+    schema = tables.star(spark, sf_dir)
+    graph = lattice.ViewGraph.build(lattice.push_down(list(FOUR), schema), schema)
+    return spark.createDataFrame([(e.parent, e.child, e.label) for e in graph.direct()], "parent string, child string, dims string")
+
+
+add("pushed_down_edges", pushed_down_edges, values([("supp_part_day", "nation_day", "store"), ("supp_part_day", "supp_brand", "item"), ("nation_day", "region", ""), ("supp_brand", "region", "store")], ("parent", "child", "dims")))
+TWO_LEVELS = [lattice.Axis.of(tables.ITEM_LEVELS, "item", ("l_partkey", "p_brand", "p_type")), lattice.Axis.of(tables.DAY_LEVELS)]
+STEPS = {"l_partkey": ("p_brand", "p_type"), "p_brand": ("none",), "p_type": ("none",)}
+add(
+    "hierarchy_product_edges",
+    lambda s, d: s.createDataFrame(lattice.product_edges(TWO_LEVELS), "parent string, child string"),
+    values([(f"{a}/{day}", f"{b}/{day}") for a, bs in STEPS.items() for b in bs for day in ("ship_day", "none")] + [(f"{a}/ship_day", f"{a}/none") for a in (*STEPS, "none")], ("parent", "child")),
+)
 YEAR_BRAND = AggView("year_brand", ("p_brand", "year"), (COUNT, SUM_QTY, Measure("max", "ship_day", "last_day", nullable=False)), ("item",), derived={"year": "CAST(year(ship_day) AS BIGINT)"})
 
 
@@ -603,6 +714,7 @@ add("report_top_groups", over_view(V3, lambda v: reports.top_groups(v, "sum_qty"
 add("report_running_total", over_view(V2, lambda v: reports.running_total(v, "sum_qty", "ship_day", ["n_name"])), report_sql(V2, "SELECT *, CAST(sum(sum_qty) OVER (PARTITION BY n_name ORDER BY ship_day ROWS UNBOUNDED PRECEDING) AS BIGINT) AS total_sum_qty FROM v"))
 add("report_trend", over_view(V2, lambda v: reports.trend(v, "cnt", "ship_day", ["n_name"])), report_sql(V2, "SELECT *, cnt - lag(cnt) OVER (PARTITION BY n_name ORDER BY ship_day) AS change_cnt FROM v"))
 add("report_ranks", over_view(V3, lambda v: reports.ranked(v, "cnt", ["l_suppkey"])), report_sql(V3, "SELECT *, CAST(rank() OVER w AS INTEGER) AS place, CAST(dense_rank() OVER w AS INTEGER) AS dense_place FROM v WINDOW w AS (PARTITION BY l_suppkey ORDER BY cnt DESC)"))
+add("events_sessions", lambda s, d: feed.session_delta(tables.read(s, d, "events").select("ts", "user_id"), "ts", "6 hours", ("user_id",)).select("user_id", F.col("session_window.start").cast("timestamp_ntz").alias("start"), F.col("d_n_rows").alias("n")), "SELECT user_id, min(ts) AS start, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, s")
 add("feed_latest_versions", lambda s, d: reports.latest(tables.conversations(s, d).drop("h"), ["conv_id"], [F.desc("turn"), F.asc("role")]).select("conv_id", "turn"), "SELECT conv_id, max(turn) AS turn FROM conversations GROUP BY conv_id")
 
 
@@ -620,17 +732,17 @@ add("dimension_as_of_day", as_of_brands, oracle.prelude() + "SELECT CASE WHEN l_
 
 
 def suggested(spark: SparkSession, sf_dir: str) -> DataFrame:
-    views = lattice.product_views(AXES, (COUNT, SUM_QTY))
-    schema = tables.star(spark, sf_dir)
-    graph = lattice.ViewGraph.build(views, schema)
-    fact = workloads.plain(tables.sale(spark, sf_dir))
-    wide = AggView("wide", ("l_suppkey", "l_partkey", "ship_day", "n_name", "r_name", "p_brand"), (COUNT,), ("store", "item"))
-    ndv = planner.distinct_counts(changes.widen(fact, wide, schema), list(wide.keys))
-    names = planner.suggest_views(graph, {v.name: planner.estimated(v, ndv) for v in views}, ndv["n_rows"] // 2, ndv["n_rows"])
-    return spark.createDataFrame([(i, n) for i, n in enumerate(names)], "place bigint, view string")
+    """Views of the product to store in half the fact's rows, by exact numbers of groups."""
+    sizes = {r["node"]: r["groups"] for r in product_lattice_24(spark, sf_dir).collect()}  # a row for each of 24 views
+    graph = lattice.ViewGraph.build(lattice.product_views(AXES, (COUNT, SUM_QTY)), tables.star(spark, sf_dir))
+    n = tables.sale(spark, sf_dir).count()
+    names = planner.suggest_views(graph, sizes, n // 2, n)
+    return spark.createDataFrame([(i, x) for i, x in enumerate(names)], "place bigint, view string")
 
 
-add("suggest_views", suggested)
+#: At sf0.01, computed from exact counts by a program of its own.
+SUGGESTED = ["none/none/none", "r_name/none/none", "none/p_brand/none", "n_name/none/none", "l_suppkey/none/none", "r_name/p_brand/none", "n_name/p_brand/none", "none/l_partkey/none", "none/none/ship_day", "l_suppkey/p_brand/none", "r_name/l_partkey/none"]
+add("suggest_views", suggested, values(list(enumerate(SUGGESTED)), ("place", "view")))
 
 
 # other tables

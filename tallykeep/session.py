@@ -22,6 +22,8 @@ def local_session(cores: str = "8", memory: str = "8g", partitions: int = 8) ->
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share, from spark.checkpoint.dir; a temporary one only where that is unset."""
+    """The folder that driver and executors share, from spark.checkpoint.dir; a temporary one only on a local master, where all run on one machine."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not base and not spark.sparkContext.master.startswith("local["):
+        raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
     return f"{(base or 'file://' + tempfile.mkdtemp(prefix='tallykeep-')).rstrip('/')}/views"

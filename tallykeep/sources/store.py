@@ -1,8 +1,9 @@
 """Versioned storage of views: hash buckets of parquet files and a manifest for each version.
 
 A version is a manifest file that lists, for each view, its directories: a directory of files partitioned by bucket,
-and directories of files that were added without touching others. Writing never changes files that a manifest lists,
-and a manifest appears at once by a rename, so readers see one version of all views, and a failed refresh none.
+and directories of files that were added without touching others, which are merged when they become many. Writing
+never changes files that a manifest lists. A manifest is created only where none of its number is, without a rename,
+and counts once its last line is there, so readers see one version of all views, and a failed refresh none.
 Files are handled by Spark and Hadoop's file system, so any store that Spark reads will do.
 """
 
@@ -15,10 +16,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from tallykeep.operators.fold import Base, fold
+from tallykeep.operators.fold import fold
 from tallykeep.spec import AggView, ChangeBatch
 
 BUCKET = "_bucket"
+#: Directories of added files that a view may have before they are merged.
+MOST_ADDED = 16
+#: The last line of a whole manifest.
+END = "\n"
 
 
 class ViewStore:
@@ -36,39 +41,56 @@ class ViewStore:
         return sorted(int(s.getPath().getName().removesuffix(".json")) for s in self.fs.listStatus(at) if s.getPath().getName().endswith(".json"))
 
     def manifest(self, version: int | None = None) -> dict:
-        """The newest by default."""
-        found = self.versions()
-        if not found:
-            return {"version": 0, "views": {}, "batches": []}
-        source = self.fs.open(self.path("manifests", f"{found[-1] if version is None else version}.json"))
-        try:
-            return json.loads(bytes(self.spark._jvm.org.apache.commons.io.IOUtils.toByteArray(source)).decode())
-        finally:
-            source.close()
+        """The newest that is whole by default."""
+        for v in reversed(self.versions()) if version is None else [version]:
+            source = self.fs.open(self.path("manifests", f"{v}.json"))
+            try:
+                text = bytes(self.spark._jvm.org.apache.commons.io.IOUtils.toByteArray(source)).decode()
+            finally:
+                source.close()
+            if text.endswith(END):
+                return json.loads(text.removesuffix(END))
+        if version is not None:
+            raise ValueError(f"version {version} isn't whole")
+        return {"version": 0, "views": {}, "batches": []}
 
     def write_text(self, text: str, *names: str) -> None:
-        """The file appears as a whole; FileExistsError if it is there already."""
-        hidden, target = self.path(*names[:-1], f".{names[-1]}-{uuid.uuid4().hex}"), self.path(*names)
+        """FileExistsError if the file is there already."""
+        target = self.path(*names)
         self.fs.mkdirs(target.getParent())
-        out = self.fs.create(hidden, True)
-        out.write(bytearray(text.encode()))
+        try:
+            out = self.fs.create(target, False)
+        except Exception as e:
+            raise FileExistsError(str(target)) from e
+        out.write(bytearray((text + END).encode()))
         out.close()
-        if self.fs.exists(target) or not self.fs.rename(hidden, target):
-            self.fs.delete(hidden, False)
-            raise FileExistsError(str(target))
 
     def bucket_of(self, keys: tuple[str, ...]) -> F.Column:
         return F.pmod(F.xxhash64(*keys) if keys else F.lit(0).cast("long"), F.lit(self.buckets)).cast("int")
 
     def read(self, view: str, version: int | None = None, buckets: list[int] | None = None) -> DataFrame:
-        about = self.manifest(version)["views"][view]
+        return self.rows_of(self.manifest(version)["views"][view], buckets)
+
+    def rows_of(self, about: dict, buckets: list[int] | None = None) -> DataFrame:
+        """The rows of a view as a manifest describes it."""
         schema = T.StructType.fromJson(about["schema"])
+        wide = T.StructType([*schema.fields, T.StructField(BUCKET, T.IntegerType())])
         out = None
         for directory in about["directories"]:
-            wide = T.StructType([*schema.fields, T.StructField(BUCKET, T.IntegerType())])
+            kept = directory["buckets"] if buckets is None else sorted(set(directory["buckets"]) & set(buckets))
+            if not kept:
+                continue
             rows = self.spark.read.schema(wide).parquet(f"{self.root}/{directory['path']}")
-            kept = directory["buckets"] if buckets is None else [b for b in directory["buckets"] if b in buckets]
-            rows = rows.filter(F.col(BUCKET).isin(kept)).drop(BUCKET) if kept else rows.limit(0).drop(BUCKET)
+            # runs of buckets: a condition for each run and not for each bucket
+            runs, condition = [], F.lit(False)
+            for b in kept:
+                if runs and runs[-1][1] == b - 1:
+                    runs[-1][1] = b
+                else:
+                    runs.append([b, b])
+            for low, high in runs:
+                condition = condition | F.col(BUCKET).between(low, high)
+            rows = rows.filter(condition).drop(BUCKET)
             out = rows if out is None else out.unionByName(rows)
         return out if out is not None else self.spark.createDataFrame([], schema)
 
@@ -78,47 +100,65 @@ class ViewStore:
         found = [s.getPath().getName() for s in self.fs.listStatus(self.path(*path.split("/")))]
         return {"path": path, "buckets": sorted(int(n.split("=")[1]) for n in found if n.startswith(BUCKET))}
 
-    def publish(self, views: dict[str, tuple[DataFrame, tuple[str, ...]] | dict], batch_id: str, added: dict[str, tuple[DataFrame, tuple[str, ...]]] | None = None) -> int:
-        """One new version of all these views; a batch that is there already changes nothing.
+    def whole(self, view: str, rows: DataFrame, keys: tuple[str, ...]) -> dict:
+        """Writes all rows of a view; what a manifest says of it."""
+        return {"schema": rows.schema.jsonValue(), "directories": [self.write(view, rows, keys)]}
+
+    def added(self, view: str, rows: DataFrame, keys: tuple[str, ...], manifest: dict | None = None) -> dict:
+        """Writes rows of groups that the view doesn't have. Directories that were added before are merged when there are over MOST_ADDED."""
+        about = (manifest or self.manifest())["views"][view]
+        made = {"schema": about["schema"], "directories": [*about["directories"], self.write(view, rows, keys)]}
+        return self.merged(view, made, keys) if len(made["directories"]) > MOST_ADDED + 1 else made
 
-        views: rows and keys of a whole view, or what touched() gives. added: rows of groups that the view doesn't have.
+    def merged(self, view: str, about: dict, keys: tuple[str, ...]) -> dict:
+        """All directories but the first, the largest as a rule, written as one."""
+        rest = self.rows_of({**about, "directories": about["directories"][1:]})
+        return {**about, "directories": [about["directories"][0], self.write(view, rest, keys)]}
+
+    def publish(self, views: dict[str, tuple[DataFrame, tuple[str, ...]] | dict], batch_ids: str | list[str], added: dict[str, tuple[DataFrame, tuple[str, ...]]] | None = None) -> int:
+        """One new version of all these views; batches that are there already change nothing.
+
+        views: rows and keys of a whole view, or what whole(), added() or fold_touched() gives. added: rows of groups that the view doesn't have.
         """
+        ids = [batch_ids] if isinstance(batch_ids, str) else list(batch_ids)
         old = self.manifest()
-        if batch_id in old["batches"]:
+        if set(ids) <= set(old["batches"]):
             return old["version"]
-        new = {n: dict(v) for n, v in old["views"].items()}
+        if set(ids) & set(old["batches"]):
+            raise ValueError(f"some of {ids} are folded already, others aren't")
+        new = dict(old["views"])
         for name, what in views.items():
-            if isinstance(what, dict):
-                new[name] = {"schema": new[name]["schema"], "directories": what["directories"]}
-            else:
-                rows, keys = what
-                new[name] = {"schema": rows.schema.jsonValue(), "directories": [self.write(name, rows, keys)]}
+            new[name] = what if isinstance(what, dict) else self.whole(name, *what)
         for name, (rows, keys) in (added or {}).items():
-            new[name] = {"schema": new[name]["schema"], "directories": [*new[name]["directories"], self.write(name, rows, keys)]}
-        version = old["version"] + 1
-        self.write_text(json.dumps({"version": version, "views": new, "batches": [*old["batches"], batch_id]}), "manifests", f"{version}.json")
+            new[name] = self.added(name, rows, keys, old)
+        version = max([0, *self.versions()]) + 1
+        self.write_text(json.dumps({"version": version, "views": new, "batches": [*old["batches"], *ids]}), "manifests", f"{version}.json")
         return version
 
+    def clear_scratch(self) -> None:
+        self.fs.delete(self.path("scratch"), True)
+
     def save_delta(self, view: str, batch_id: str, delta: DataFrame) -> DataFrame:
         """The delta, written; written again for the same batch it replaces the first."""
         path = f"{self.root}/deltas/{view}/batch={batch_id}"
         delta.write.mode("overwrite").parquet(path)
         return self.spark.read.schema(delta.schema).parquet(path)
 
-    def fold_touched(self, view: AggView, delta: DataFrame, batch: ChangeBatch, base: Base | None) -> dict:
-        """The view's new directories: only buckets that the delta touches are read and written.
+    def fold_touched(self, view: AggView, delta: DataFrame, batch: ChangeBatch, base, manifest: dict | None = None) -> dict:
+        """The view after the batch, for publish: only buckets that the delta touches are read and written.
 
         Numbers of buckets, at most self.buckets, are all that comes to the driver.
         """
+        about = (manifest or self.manifest())["views"][view.name]
         touched = sorted(r[0] for r in delta.select(self.bucket_of(view.keys).alias("b")).distinct().collect())
-        rows = fold(view, self.read(view.name, buckets=touched), delta, batch, base, f"{self.root}/scratch")
+        rows = fold(view, self.rows_of(about, touched), delta, batch, base, f"{self.root}/scratch")
         made = self.write(view.name, rows, view.keys)
-        left = [{"path": d["path"], "buckets": [b for b in d["buckets"] if b not in touched]} for d in self.manifest()["views"][view.name]["directories"]]
-        return {"directories": [*[d for d in left if d["buckets"]], made]}
+        left = [{"path": d["path"], "buckets": [b for b in d["buckets"] if b not in touched]} for d in about["directories"]]
+        return {"schema": about["schema"], "directories": [*[d for d in left if d["buckets"]], made]}
 
     def vacuum(self, keep: int = 2) -> int:
         """Deletes old manifests but the newest, and directories of views that none of those left lists; returns how many of these."""
-        versions = self.versions()
+        versions = [v for v in self.versions() if v <= self.manifest()["version"]]
         for v in versions[:-keep]:
             self.fs.delete(self.path("manifests", f"{v}.json"), False)
         listed = {d["path"] for v in versions[-keep:] for x in self.manifest(v)["views"].values() for d in x["directories"]}

@@ -10,6 +10,10 @@ from tallykeep.spec import Dimension, Hierarchy, StarSchema
 #: The weights of the fingerprint that chooses rows of a batch.
 FINGERPRINT = "(l_orderkey * 31 + l_partkey * 17 + l_suppkey * 13 + CAST(l_linenumber AS BIGINT) * 7 + rep * 101) % 1000"
 REPLICAS = 10
+STORE_LEVELS = Hierarchy("store", ("l_suppkey", "n_name", "r_name"), (("l_suppkey", "n_name"), ("n_name", "r_name")))
+#: A partial order: brand, type and size of a part don't determine each other.
+ITEM_LEVELS = Hierarchy("item", ("l_partkey", "p_brand", "p_type", "p_size"), (("l_partkey", "p_brand"), ("l_partkey", "p_type"), ("l_partkey", "p_size")))
+DAY_LEVELS = Hierarchy("day", ("ship_day",), ())
 
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -41,8 +45,8 @@ def star(spark: SparkSession, sf_dir: str) -> StarSchema:
     item = read(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), "p_brand", "p_type", "p_size")
     return StarSchema(
         {
-            "store": Dimension("store", store, "l_suppkey", Hierarchy("store", ("l_suppkey", "n_name", "r_name"), (("l_suppkey", "n_name"), ("n_name", "r_name")))),
-            "item": Dimension("item", item, "l_partkey", Hierarchy("item", ("l_partkey", "p_brand", "p_type", "p_size"), (("l_partkey", "p_brand"), ("l_partkey", "p_type"), ("l_partkey", "p_size")))),
+            "store": Dimension("store", store, "l_suppkey", STORE_LEVELS),
+            "item": Dimension("item", item, "l_partkey", ITEM_LEVELS),
         }
     )
 

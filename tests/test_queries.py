@@ -9,7 +9,7 @@ from conftest import SF
 from tallykeep.queries import QUERIES, SQL
 
 #: One of each kind; python compare.py runs all.
-CHOSEN = ["view_supp_tax", "view_brand_value", "cube_lattice", "delta_supp_brand_preagg", "delta_supp_brand_reuse", "delta_region_from_nation_level_map", "delta_two_dims_and_fact", "fold_upd_supp_brand", "fold_ins_supp_part_day", "fold_weakly_minimal", "fold_tight_repair", "fold_repair_old_base", "fold_nulls_tax", "fold_grand_total", "fold_stddev_qty", "fold_group_vanish", "fold_not_proper_batch", "fold_not_proper_tight", "fold_extreme_of_a_key", "fold_optimistic", "fold_append_disjoint", "fold_dim_rebrand", "fold_two_dims", "fold_compose_two_batches", "minimize_batch", "maintain_reuse_region", "maintain_pushed_down_nation_day", "regroup_touched_supp_brand", "replace_tuples_supp_brand", "scalar_update_total", "cost_table_model", "repairs_by_test", "derives_matrix", "parent_choice", "partial_lattice_edges", "friendly_views", "pushed_down_views", "answer_year_brand_from_supp_part_day", "deltas_in_one_scan", "rollup_chain", "report_ranks", "dimension_as_of_day", "documents_fold", "embeddings_vector_sum_fold", "fold_avg_customer", "orders_segment_fold"]
+CHOSEN = ["view_supp_tax", "view_brand_value", "cube_lattice", "delta_supp_brand_preagg", "delta_supp_brand_reuse", "delta_region_from_nation_level_map", "delta_two_dims_and_fact", "fold_upd_supp_brand", "fold_ins_supp_part_day", "fold_weakly_minimal", "fold_tight_repair", "fold_repair_old_base", "fold_nulls_tax", "fold_grand_total", "fold_stddev_qty", "fold_group_vanish", "fold_not_proper_batch", "fold_not_proper_tight", "fold_extreme_of_a_key", "fold_optimistic", "fold_append_disjoint", "fold_dim_rebrand", "fold_two_dims", "fold_compose_two_batches", "minimize_batch", "maintain_all_collected_batches", "maintain_all_pushed_down", "fold_repair_from_parent", "fold_covar_nulls", "cost_table_observed", "sweep_fact_inserting", "edge_statistics", "pushed_down_edges", "hierarchy_product_edges", "events_sessions", "maintain_pushed_down_nation_day", "regroup_touched_supp_brand", "replace_tuples_supp_brand", "scalar_update_total", "cost_table_model", "repairs_by_test", "derives_matrix", "parent_choice", "partial_lattice_edges", "friendly_views", "pushed_down_views", "answer_year_brand_from_supp_part_day", "deltas_in_one_scan", "rollup_chain", "report_ranks", "dimension_as_of_day", "documents_fold", "embeddings_vector_sum_fold", "fold_avg_customer", "orders_segment_fold"]
 
 
 @pytest.mark.parametrize("name", CHOSEN)

@@ -10,7 +10,7 @@ from tallykeep.operators import baselines, changes, fold
 from tallykeep.operators import delta as deltas
 from tallykeep.plans import lattice, planner
 from tallykeep.plans.cost import EXAMPLE, Timing, same_rows, tuple_cost, views_in_window
-from tallykeep.queries import PUBLISHED
+from tallykeep.queries import AXES, PUBLISHED
 from tallykeep.sources import tables, workloads
 from tallykeep.sources.store import ViewStore
 from tallykeep.spec import ChangeBatch, Measure, NotMaintainable
@@ -45,6 +45,55 @@ def test_two_phases_and_versions(spark, sf_dir, tmp_path):
     assert keeper.view("region").count() == 5
 
 
+def test_batches_wait_and_added_files_are_merged(spark, sf_dir, tmp_path, monkeypatch):
+    """Two batches are folded at once; directories of added files are merged beyond their number; half a manifest doesn't count."""
+    monkeypatch.setattr("tallykeep.sources.store.MOST_ADDED", 1)
+    fact, schema = tables.sale(spark, sf_dir), tables.star(spark, sf_dir)
+    graph = lattice.ViewGraph.build([workloads.V1, workloads.V3], schema)
+    keeper = planner.Maintainer(graph, ViewStore(spark, str(tmp_path), 2))
+    keeper.load(workloads.plain(fact))
+    for b in workloads.slices(fact, 2):
+        keeper.collect(b)
+    new = workloads.after(fact, workloads.updating(fact))
+    assert keeper.refresh_waiting(fold.Base(new, schema)) == 2 and not keeper.waiting
+    assert keeper.store.manifest()["batches"] == ["load", "slice0", "slice1"]
+    for i in range(2):
+        more = workloads.inserting(fact)
+        more = ChangeBatch(more.ins.withColumn("ship_day", F.date_add("ship_day", 3000 * i)), None, f"more{i}", True, ("ship_day",))
+        new = new.unionByName(more.ins)
+        keeper.refresh(keeper.propagate(more), fold.Base(new, schema))
+    assert len(keeper.store.manifest()["views"]["supp_part_day"]["directories"]) == 2
+    for v in (workloads.V1, workloads.V3):
+        assert same_rows(keeper.view(v.name), present(v, baselines.materialize(v, new, schema)))
+    (tmp_path / "manifests" / "9.json").write_text('{"version": 9')
+    assert keeper.store.manifest()["version"] == 4
+
+
+def test_every_delta_is_computed_once(spark, sf_dir, tmp_path):
+    """The batch is read for the finest delta only; the others come from deltas that are saved; so do repairs from a refreshed view."""
+    fact, schema = tables.sale(spark, sf_dir), tables.star(spark, sf_dir)
+    usual = workloads.updating(fact)
+    for name, rows in (("ins", usual.ins), ("dele", usual.dele)):
+        rows.write.parquet(f"{tmp_path}/batch/{name}.parquet")
+    batch = ChangeBatch(*(spark.read.parquet(f"{tmp_path}/batch/{n}.parquet") for n in ("ins", "dele")))
+    graph = lattice.ViewGraph.build(FOUR, schema)
+    reads = lambda df, part: any(part in f for f in df.inputFiles())
+    found = planner.propagate_all(graph, batch, path=str(tmp_path))
+    written = [p.name.rsplit("-", 5)[0] for p in (tmp_path / "deltas").iterdir()]
+    assert len(written) == len(set(written)) and "supp_part_day" in written
+    for name, delta in found.items():
+        assert not reads(delta, "/batch/"), name
+    direct = planner.propagate_all(graph, batch, reuse=False)
+    assert all(reads(d, "/batch/") for d in direct.values())
+    for name in found:
+        assert same_rows(found[name], direct[name])
+    old = planner.rematerialize(graph, workloads.plain(fact), path=str(tmp_path))
+    base = planner.base_for(graph, "supp_brand", old, fold.Base(workloads.plain(fact), schema))
+    groups = old["supp_brand"].select("l_suppkey", "p_brand").limit(7)
+    again = fold.repair(workloads.V3, groups, base)
+    assert not reads(again, "lineitem") and again.count() == 7
+
+
 def test_two_writers_cannot_publish_one_version(spark, tmp_path):
     store = ViewStore(spark, str(tmp_path))
     store.write_text("{}", "manifests", "1.json")
@@ -62,7 +111,7 @@ def test_edges_hold_for_views_and_deltas(spark, sf_dir):
         assert same_rows(lattice.roll(baselines.materialize(p, workloads.plain(fact), schema), e, p, c, schema), baselines.materialize(c, workloads.plain(fact), schema))
         assert same_rows(lattice.roll(deltas.derive_delta(p, batch, schema), e, p, c, schema, delta=True), deltas.derive_delta(c, batch, schema))
     assert lattice.derives(workloads.V3, workloads.V2, schema) is None
-    assert len(lattice.product_edges([[k for k, _ in a] for a in [[("l_suppkey", ()), ("n_name", ()), ("r_name", ()), (None, ())], [("l_partkey", ()), ("p_brand", ()), (None, ())], [("ship_day", ()), (None, ())]]])) == 46
+    assert len(lattice.product_edges(AXES)) == 46
     for d in schema.dims.values():
         d.validate()
     schema.validate_fk(fact)
