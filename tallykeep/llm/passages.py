@@ -1,48 +1,57 @@
-"""Removal of repeated passages: hashes of windows locate them, Aho-Corasick automata mark their words.
-
-Documents are dealt to shards of consecutive ids. A shard hashes each window of WINDOW words to 64 bits and sends, to
-the bucket of the hash, each hash once or twice (twice: the window is there more than once). Buckets confirm the
-hashes that are there twice and tell the shards that have them. A shard looks the hash of each of its windows up in
-those, which locates every repeated passage. Then it turns its words into symbols, one character a word (two where
-there are more words than characters), takes the runs of located windows as phrases, compiles an automaton of those of
-about 256 KB of texts with pyahocorasick, streams these texts through it and marks every occurrence. The automaton
-finds nothing that the look-ups haven't.
-
-A shard sends a hash at most twice, so a window that a third of all documents have costs a bucket two entries a shard.
-Two different windows pass for one with a probability of 2**-64 for each pair of windows.
+"""Removal of repeated passages by sharded Aho-Corasick automata.
+
+1. Documents are dealt to shards by a hash. A shard sends the 64-bit hash of each window of WINDOW words, once or twice
+   (twice: the window is there more than once), to the bucket of the hash. A bucket finds the hashes that recur. For
+   each shard that has one it names a provider: the shard before it among those that have the hash, for the first one
+   the second, and the shard itself if no other has it. So a window that a third of all shards have costs each of them
+   one message, and no shard serves more than two others with it.
+2. A shard writes the documents that no recurring window touches as they are. It offers runs of the windows that it was
+   named provider of, as texts of words, to the shards that asked for them, and passes the other documents on.
+3. Each shard compiles the passages that were offered to it into Aho-Corasick automata (pyahocorasick) and streams its
+   documents through all of them. Only what an automaton finds, word for word, is removed; a passage that comes from the
+   shard itself must be found twice. Offered runs are cut where their windows don't always follow each other in the
+   shard's own texts, so every occurrence of a window lies in one of a phrase.
+
+Hashes only say where to look: two different windows with one hash remove nothing, though one may come between two that
+recur, with a probability of 2**-64 for each pair of windows. A shard's memory is bounded by parts of MOST_SHARD_BYTES of
+text and automata of AUTOMATON_BYTES of phrases.
 """
 
 from __future__ import annotations
 
-import hashlib
-
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from tallykeep.llm import common
 
 common.ship(__name__)
 
 WINDOW = 35
-#: Documents in a shard, about; bytes of hashes in a bucket, about.
-SHARD_ROWS, BUCKET_BYTES = 256, 16 << 20
-#: Characters that stand for words: from here on, so that surrogates are left out.
-FIRST_SYMBOL = 0x10000
-MOST_SYMBOLS = 0x10FFFF - FIRST_SYMBOL
+#: Documents in a shard, about; bytes of hashes in a bucket, about; partitions that buckets are sorted in at most.
+SHARD_ROWS, BUCKET_BYTES, MOST_PARTITIONS = 256, 16 << 20, 20_000
+#: A shard with more text is worked on in parts; an automaton has phrases of so many bytes, about.
+MOST_SHARD_BYTES, AUTOMATON_BYTES = 4 << 20, 1 << 20
 #: Windows of a phrase at most; the next phrase of a longer run starts with the next window, so none is lost.
-LONGEST = 1 << 12
+LONGEST = 1 << 10
+OWN = -1
 
 
 def window_hashes(texts: list[bytes | None], window: int):
-    """(hash of the window at each word, or 0 with valid False where it would leave its text; valid; words' hashes; first word of each text; starts; ends; data)."""
+    """(hash of the window at each word; whether it stays in its text; first word of each text; starts; ends; data)."""
     words, firsts, starts, ends, data = common.words_of(texts, False)
     out = np.zeros(len(words), np.uint64)
-    grams = common.grams(words, window)
-    out[: len(grams)] = grams
+    first = common.grams(words, window)
+    out[: len(first)] = first
     left = np.repeat(firsts[1:], np.diff(firsts)) - np.arange(len(words))
-    return out, left >= window, words, firsts, starts, ends, data
+    return out, left >= window, firsts, starts, ends, data
+
+
+def differ(x: np.ndarray) -> np.ndarray:
+    """Whether each but the first differs from the one before it."""
+    return x[1:] != x[:-1]
 
 
 def at_most_twice(hashes: np.ndarray) -> np.ndarray:
@@ -53,6 +62,11 @@ def at_most_twice(hashes: np.ndarray) -> np.ndarray:
     return s[keep]
 
 
+def places(known: np.ndarray, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(first, last) of the places in known, which is sorted, that hold each hash."""
+    return np.searchsorted(known, hashes, "left"), np.searchsorted(known, hashes, "right")
+
+
 def sending(window: int, buckets: int):
     """(bucket, shard, hashes) from rows (shard, text)."""
 
@@ -77,126 +91,237 @@ def sending(window: int, buckets: int):
     return run
 
 
+def providers(shards: np.ndarray, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(hash, shard that has it, its provider) of all hashes that are there twice; each shard once for a hash."""
+    order = np.lexsort((shards, hashes))
+    hashes, shards = hashes[order], shards[order]
+    same = ~differ(hashes)
+    twice = np.zeros(len(hashes), bool)
+    twice[1:] |= same
+    twice[:-1] |= same
+    hashes, shards = hashes[twice], shards[twice]
+    if not len(hashes):
+        return hashes, shards, shards
+    once = np.concatenate([[True], differ(hashes) | (shards[1:] != shards[:-1])])
+    hashes, shards = hashes[once], shards[once]
+    first = np.concatenate([[True], differ(hashes)])
+    alone = first & np.concatenate([first[1:], [True]])
+    before, behind = np.roll(shards, 1), np.roll(shards, -1)
+    return hashes, shards, np.where(alone, shards, np.where(first, behind, before))
+
+
 def confirming(batches):
-    """(shard, hashes) of those hashes in a bucket that are there twice; rows (bucket, shard, hashes) sorted by bucket."""
+    """(shard, hashes, dests) from rows (bucket, shard, hashes) sorted by bucket: the recurring hashes of a shard (dest OWN), and those that it is to provide others with."""
 
-    def confirm(rows: list[tuple[int, bytes]]):
+    def confirm(rows: list[tuple[int, bytes]]) -> pa.RecordBatch | None:
         parts = [np.frombuffer(h, np.uint64) for _, h in rows]
-        every = np.sort(np.concatenate(parts))
-        twice = every[1:][every[1:] == every[:-1]]
-        twice = twice[np.concatenate([[True], twice[1:] != twice[:-1]])] if len(twice) else twice
-        for (shard, _), part in zip(rows, parts):
-            if len(twice):
-                at = np.searchsorted(twice, part)
-                at[at == len(twice)] = 0
-                own = np.unique(part[twice[at] == part])
-                if len(own):
-                    yield shard, own.tobytes()
-
-    def batch_of(found: list[tuple[int, bytes]]) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([pa.array([s for s, _ in found], pa.int64()), pa.array([h for _, h in found], pa.binary())], ["shard", "hashes"])
-
+        hashes, shards, given = providers(np.repeat(np.array([s for s, _ in rows], np.int64), [len(p) for p in parts]), np.concatenate(parts))
+        if not len(hashes):
+            return None
+        to, dest, hashes = np.concatenate([shards, given]), np.concatenate([np.full(len(shards), OWN), shards]), np.concatenate([hashes, hashes])
+        order = np.argsort(to, kind="stable")
+        to, dest, hashes = to[order], dest[order], hashes[order]
+        cuts = np.flatnonzero(np.diff(to)) + 1
+        whom = to[np.concatenate([[0], cuts])]
+        return pa.RecordBatch.from_arrays([pa.array(whom), pa.array([h.tobytes() for h in np.split(hashes, cuts)], pa.binary()), pa.array([d.tobytes() for d in np.split(dest, cuts)], pa.binary())], ["shard", "hashes", "dests"])
+
+    common.task_of("passages")
     now, held = None, []
     for batch in batches:
         for bucket, shard, hashes in zip(*(c.to_pylist() for c in batch.columns)):
             if bucket != now:
-                if held and (found := list(confirm(held))):
-                    yield batch_of(found)
+                if held and (found := confirm(held)) is not None:
+                    yield found
                 now, held = bucket, []
             held.append((shard, hashes))
-    if held and (found := list(confirm(held))):
-        yield batch_of(found)
-
-
-def covered(texts: list[bytes | None], repeated: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, bytes]:
-    """(mark of each word that a repeated window covers, firsts, starts, ends, data)."""
-    import ahocorasick
-
-    hashes, valid, words, firsts, starts, ends, data = window_hashes(texts, window)
-    marks = np.zeros(len(words), bool)
-    if not len(repeated) or not len(words):
-        return marks, firsts, starts, ends, data
-    at = np.searchsorted(repeated, hashes)
-    at[at == len(repeated)] = 0
-    begins = valid & (repeated[at] == hashes)
-    if not begins.any():
-        return marks, firsts, starts, ends, data
-    _, symbols = np.unique(words, return_inverse=True)
-    width = 1
-    if symbols.max() >= MOST_SYMBOLS:
-        # a word is two characters, from one half of the symbols and the other, so that no match starts inside a word
-        width, half = 2, MOST_SYMBOLS // 2
-        symbols = np.stack([symbols // half, symbols % half + half], 1).ravel()
-    text = (symbols + FIRST_SYMBOL).astype("<u4").tobytes().decode("utf-32-le")
-    # phrases: runs of windows, up to the last word of the last one; a run ends where its text does
-    edge = np.diff(begins.astype(np.int8), prepend=np.int8(0), append=np.int8(0))
-    doc = np.repeat(np.arange(len(texts)), np.diff(firsts))
-    automaton = ahocorasick.Automaton()
-    for i, j in zip(np.flatnonzero(edge == 1).tolist(), np.flatnonzero(edge == -1).tolist()):
-        while i < j:  # windows of one text; the next text's could follow at once only if valid at its first word
-            end = min(j, int(firsts[doc[i] + 1]), i + LONGEST)
-            phrase = text[width * i : width * (end + window - 1)]
-            automaton.add_word(phrase, end + window - 1 - i)
-            i = end
-    automaton.make_automaton()
-    steps = np.zeros(len(words) + 1, np.int32)
-    for k in range(len(texts)):
-        first, last = int(firsts[k]), int(firsts[k + 1])
-        if begins[first:last].any():
-            for at, n in automaton.iter(text[width * first : width * last]):
-                end = first + at // width + 1
-                steps[end - n] += 1
-                steps[end] -= 1
-    return np.cumsum(steps[:-1]) > 0, firsts, starts, ends, data
-
-
-def removing(window: int):
-    """(doc_id, n_words, n_removed, kept) from rows (shard, doc_id, text, hashes) sorted by shard, those with hashes first."""
-
-    def clean(repeated: list[bytes], ids: list, texts: list[bytes | None]) -> pa.RecordBatch:
-        known = np.unique(np.concatenate([np.frombuffer(h, np.uint64) for h in repeated])) if repeated else np.zeros(0, np.uint64)
-        rows = []
+    if held and (found := confirm(held)) is not None:
+        yield found
+
+
+#: What a shard passes on: finished documents, phrases for a shard, documents to be searched.
+FINISHED, PHRASE, DOCUMENT = 0, 1, 2
+
+
+def offers(texts: list[bytes | None], recurring: np.ndarray, asked: np.ndarray, dests: np.ndarray, window: int) -> tuple[np.ndarray, list[int], dict[tuple[int, bytes], None]]:
+    """(whether each text has a recurring window, words of each text, phrases as (dest, words)); recurring and asked are sorted."""
+    hashes, valid, firsts, starts, ends, data = window_hashes(texts, window)
+    first, last = places(recurring, hashes)
+    begins = valid & (last > first)
+    sums = np.concatenate([[0], np.cumsum(begins)])
+    touched = sums[firsts[1:]] > sums[firsts[:-1]]
+    phrases: dict[tuple[int, bytes], None] = {}
+    at = np.flatnonzero(begins)
+    first, last = places(asked, hashes[at])
+    n = last - first
+    if n.sum():
+        word = np.repeat(at, n)
+        dest = dests[np.repeat(first, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)]
+        order = np.lexsort((word, dest))
+        word, dest = word[order], dest[order]
+        doc = np.searchsorted(firsts, word, "right")
+        cuts = np.flatnonzero((dest[1:] != dest[:-1]) | (word[1:] != word[:-1] + 1) | (doc[1:] != doc[:-1])) + 1
+        for i, j in zip(np.concatenate([[0], cuts]).tolist(), np.concatenate([cuts, [len(word)]]).tolist()):
+            for k in range(int(word[i]), int(word[j - 1]) + 1, LONGEST):
+                end = min(k + LONGEST - 1, int(word[j - 1])) + window - 1
+                phrases[int(dest[i]), b" ".join(data[starts[k] : ends[end]].split())] = None
+    return touched, np.diff(firsts).tolist(), phrases
+
+
+def offering(window: int, id_type: pa.DataType):
+    """(kind, shard, provider, part, n_words, text, doc_id) from rows (shard, doc_id, text, hashes, dests) sorted by shard, messages first."""
+
+    def part_of(shard: int, part: int, messages: list[tuple[bytes, bytes]], ids: list, texts: list[bytes | None]) -> pa.RecordBatch:
+        hashes = np.concatenate([np.frombuffer(h, np.uint64) for h, _ in messages]) if messages else np.zeros(0, np.uint64)
+        dests = np.concatenate([np.frombuffer(d, np.int64) for _, d in messages]) if messages else np.zeros(0, np.int64)
+        recurring = np.sort(hashes[dests == OWN])
+        asked, dests = hashes[dests != OWN], dests[dests != OWN]
+        order = np.argsort(asked, kind="stable")
+        rows, every = [], {}
         for a, b in common.chunks(texts):
-            marks, firsts, starts, ends, data = covered(texts[a:b], known, window)
-            for k in range(b - a):
-                i, j = int(firsts[k]), int(firsts[k + 1])
-                if marks[i:j].any():
-                    kept = b" ".join([data[x:y] for x, y in zip(starts[i:j][~marks[i:j]].tolist(), ends[i:j][~marks[i:j]].tolist())])
-                else:
-                    kept = b" ".join((texts[a + k] or b"").split())
-                rows.append((ids[a + k], j - i, int(marks[i:j].sum()), kept))
-        return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows), (pa.int64(), pa.int64(), pa.int64(), pa.string()))], ["doc_id", "n_words", "n_removed", "kept"])
+            touched, n_words, phrases = offers(texts[a:b], recurring, asked[order], dests[order], window)
+            every |= phrases
+            for i in range(a, b):
+                rows.append((DOCUMENT if touched[i - a] else FINISHED, shard, shard, part, n_words[i - a], b" ".join((texts[i] or b"").split()), ids[i]))
+        rows += [(PHRASE, dest, shard, part, 0, words, None) for dest, words in every]
+        types = (pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), id_type)
+        return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows), types)], ["kind", "shard", "provider", "part", "n_words", "text", "doc_id"])
 
     def run(batches):
         common.task_of("passages")
-        now, repeated, ids, texts, size = None, [], [], [], 0
+        now, messages, ids, texts, size, part = None, [], [], [], 0, 0
         for batch in batches:
-            columns = [batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).cast(pa.binary()).to_pylist(), batch.column(3).to_pylist()]
-            for shard, doc_id, text, hashes in zip(*columns):
+            columns = [batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).cast(pa.binary()).to_pylist(), batch.column(3).to_pylist(), batch.column(4).to_pylist()]
+            for shard, doc_id, text, hashes, dests in zip(*columns):
                 if shard != now or size > MOST_SHARD_BYTES:
                     if ids:
-                        yield clean(repeated, ids, texts)
+                        yield part_of(now, part, messages, ids, texts)
+                    part += 1
                     if shard != now:
-                        now, repeated = shard, []
+                        now, messages, part = shard, [], 0
                     ids, texts, size = [], [], 0
                 if hashes is not None:
-                    repeated.append(hashes)
+                    messages.append((hashes, dests))
                 else:
                     ids.append(doc_id)
                     texts.append(text)
                     size += len(text or b"")
         if ids:
-            yield clean(repeated, ids, texts)
+            yield part_of(now, part, messages, ids, texts)
 
     return run
 
 
-#: A shard with more text is cleaned in several parts; each has all of the shard's hashes.
-MOST_SHARD_BYTES = 8 << 20
+def hashed(texts: list[bytes], window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(hash of each window that stays in its text, text it is of, whether the window before it is of the same text), texts taken in chunks."""
+    found, owner, text_of = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)], 0
+    for a, b in common.chunks(texts):
+        hashes, valid, firsts, *_ = window_hashes(texts[a:b], window)
+        found.append(hashes[valid])
+        owner.append(np.repeat(np.arange(a, b), np.diff(firsts))[valid])
+    hashes, owner = np.concatenate(found), np.concatenate(owner)
+    return hashes, owner, np.concatenate([[False], owner[1:] == owner[:-1]])[: len(owner)]
+
+
+def keywords(phrases: list[bytes], texts: list[bytes], window: int) -> list[tuple[int, bytes]]:
+    """(phrase, words) of what is searched: runs of a phrase's windows that the texts have, cut where two windows don't always follow each other in the texts."""
+    own, _, follows = hashed(texts, window)
+    given, owner, joined = hashed(phrases, window)
+    if not len(own) or not len(given):
+        return []
+    # numbers of windows: those of the texts are 0 and on; -1: not in the texts
+    names = np.unique(own)
+    number = places(names, own)[0]
+    first, last = places(names, given)
+    given_number = np.where(last > first, first, -1)
+    behind = np.where(np.concatenate([follows[1:], [False]]), np.roll(number, -1), -1)
+    before = np.where(follows, np.roll(number, 1), -1)
+    only = []
+    for other in (behind, before):
+        low, high = np.full(len(names), len(names)), np.full(len(names), -2)
+        np.minimum.at(low, number, other)
+        np.maximum.at(high, number, other)
+        only.append(np.where(low == high, low, -1))
+    here, last_one = given_number[1:], given_number[:-1]
+    runs_on = np.zeros(len(given), bool)
+    runs_on[1:] = joined[1:] & (here >= 0) & (last_one >= 0) & (only[0][last_one] == here) & (only[1][here] == last_one)
+    heads = np.flatnonzero((given_number >= 0) & ~runs_on)
+    tails = np.flatnonzero((given_number >= 0) & ~np.concatenate([runs_on[1:], [False]]))
+    start_of = np.searchsorted(owner, np.arange(len(phrases)))
+    out, split = [], {}
+    for i, j in zip(heads.tolist(), tails.tolist()):
+        p = int(owner[i])
+        if p not in split:
+            split = {p: phrases[p].split()}
+        at = i - int(start_of[p])
+        out.append((p, b" ".join(split[p][at : at + j - i + window])))
+    return out
+
+
+def located(phrases: list[tuple[bytes, bool]], texts: list[bytes], window: int) -> list[np.ndarray]:
+    """Which words of each text an automaton of the phrases (words, whether from elsewhere) finds; a phrase that isn't from elsewhere must be found twice."""
+    import ahocorasick
+
+    wanted: dict[bytes, bool] = {}
+    for p, words in keywords([w for w, _ in phrases], texts, window):
+        key = b" " + words + b" "
+        wanted[key] = wanted.get(key, False) or phrases[p][1]
+    padded = [(b" " + t + b" ").decode("latin-1") for t in texts]  # a character for each byte, so any bytes will do
+    # the k-th space stands before the k-th word
+    spaces = [np.flatnonzero(np.frombuffer(t.encode("latin-1"), np.uint8) == 32) for t in padded]
+    steps = [np.zeros(t.count(b" ") + 2 if t else 1, np.int32) for t in texts]
+    todo = list(wanted)
+    at = 0
+    while at < len(todo):
+        automaton, size = ahocorasick.Automaton(), 0
+        while at < len(todo) and (size == 0 or size + len(todo[at]) <= AUTOMATON_BYTES):
+            automaton.add_word(todo[at].decode("latin-1"), at)
+            size += len(todo[at])
+            at += 1
+        automaton.make_automaton()
+        found: dict[int, list[tuple[int, int]]] = {}
+        for t, text in enumerate(padded):
+            for end, key in automaton.iter(text):
+                found.setdefault(key, []).append((t, end))
+        for key, hits in found.items():
+            if len(hits) > 1 or wanted[todo[key]]:
+                n = todo[key].count(b" ") - 1
+                for t, end in hits:
+                    last = int(np.searchsorted(spaces[t], end))
+                    steps[t][last - n] += 1
+                    steps[t][last] -= 1
+    return [np.cumsum(x)[:-1] > 0 for x in steps]
+
+
+def searching(window: int, id_type: pa.DataType):
+    """(doc_id, n_words, n_removed, kept) from phrases and documents sorted by shard, phrases first, documents by part."""
+
+    def part_of(shard: int, part: int, phrases: list[tuple[int, int, bytes]], rows: list[tuple]) -> pa.RecordBatch:
+        given = [(words, (provider, of) != (shard, part)) for provider, of, words in phrases]
+        out = []
+        for (doc_id, n, text), marks in zip(rows, located(given, [r[2] for r in rows], window)):
+            kept = b" ".join([w for w, gone in zip(text.split(b" "), marks.tolist()) if not gone])
+            out.append((doc_id, n, int(marks.sum()), kept))
+        return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*out), (id_type, pa.int64(), pa.int64(), pa.binary()))], ["doc_id", "n_words", "n_removed", "text"])
 
+    def run(batches):
+        common.task_of("passages")
+        now, phrases, rows, size = (None, None), [], [], 0
+        for batch in batches:
+            for kind, shard, provider, part, n, text, doc_id in zip(*(c.to_pylist() for c in batch.columns)):
+                if (shard, part) != now and rows:
+                    yield part_of(*now, phrases, rows)
+                    rows = []
+                if shard != now[0]:
+                    phrases = []
+                now = (shard, part)
+                if kind == PHRASE:
+                    phrases.append((provider, part, text))
+                else:
+                    rows.append((doc_id, n, text))
+        if rows:
+            yield part_of(*now, phrases, rows)
 
-def shard_of(doc_id: Column, low: int, span: int, shards: int) -> Column:
-    return F.coalesce(F.floor((doc_id - F.lit(low)) / F.lit(float(span)) * shards).cast("long"), F.lit(-1).cast("long"))
+    return run
 
 
 def without_passages(docs: DataFrame, window: int = WINDOW, shard_rows: int = SHARD_ROWS, bucket_bytes: int = BUCKET_BYTES, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -204,19 +329,28 @@ def without_passages(docs: DataFrame, window: int = WINDOW, shard_rows: int = SH
 
     Every word is removed that is covered by a window of consecutive words of one text whose words, as they are, also
     start anywhere else, in the same text or another. Null and empty texts have no words. Repeated rows repeat their
-    windows, so texts of at least a window's length vanish from both. Null ids are one shard. Ids that lie very
-    unevenly give uneven shards, not wrong results.
+    windows, so texts of at least a window's length vanish from both. Ids may be of any type, null or repeated; shards
+    follow a hash of id and text, so only rows that are equal in both are sure to share one.
     """
-    rows = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text"))
-    about = rows.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.min("doc_id"), F.lit(0)).alias("low"), F.coalesce(F.max("doc_id"), F.lit(0)).alias("high"), F.sum(F.octet_length("text")).alias("bytes")).first()
-    shards = max(1, about["n"] // shard_rows)
-    dealt = rows.withColumn("shard", shard_of(F.col("doc_id"), about["low"], about["high"] - about["low"] + 1, shards))
-    buckets = max(8, int((about["bytes"] or 0) * 1.3) // bucket_bytes)
+    id_type = docs.schema[id_col].dataType
+    arrow_id = to_arrow_type(id_type)
+    rows = docs.select(docs[id_col].alias("doc_id"), docs[text_col].alias("text"))
+    about = rows.agg(F.count(F.lit(1)).alias("n"), F.sum(F.octet_length("text")).alias("bytes")).first()
+    shards, buckets = max(1, about["n"] // shard_rows), max(8, int((about["bytes"] or 0) * 1.3) // bucket_bytes)
+    dealt = rows.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(shards)).cast("long").alias("shard"), "doc_id", "text")
     sent = dealt.select("shard", "text").mapInArrow(common.tidy(sending(window, buckets)), "bucket bigint, shard bigint, hashes binary")
-    repeated = sent.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(common.tidy(confirming), "shard bigint, hashes binary")
-    both = dealt.select("shard", "doc_id", "text", F.lit(None).cast("binary").alias("hashes")).unionByName(repeated.select("shard", F.lit(None).cast("long").alias("doc_id"), F.lit(None).cast("string").alias("text"), "hashes"))
+    sorted_buckets = sent.repartition(min(buckets, MOST_PARTITIONS), "bucket").sortWithinPartitions("bucket")
+    messages = common.cut(sorted_buckets.mapInArrow(common.tidy(confirming), "shard bigint, hashes binary, dests binary"), "passages-recurring")
+    nothing = F.lit(None)
+    both = dealt.select("shard", "doc_id", "text", nothing.cast("binary").alias("hashes"), nothing.cast("binary").alias("dests")).unionByName(messages.select("shard", nothing.cast(id_type).alias("doc_id"), nothing.cast("string").alias("text"), "hashes", "dests"))
     together = both.repartition("shard").sortWithinPartitions("shard", F.col("hashes").isNull())
-    return together.mapInArrow(common.tidy(removing(window)), "doc_id bigint, n_words bigint, n_removed bigint, kept string")
+    schema = docs.select(F.lit(0).alias("kind"), *[F.lit(0).cast("long").alias(c) for c in ("shard", "provider", "part", "n_words")], F.lit(b"").alias("text"), docs[id_col].alias("doc_id")).schema
+    offered = common.cut(together.mapInArrow(common.tidy(offering(window, arrow_id)), schema), "passages-offered")
+    finished = offered.filter(F.col("kind") == FINISHED).select("doc_id", "n_words", F.lit(0).cast("long").alias("n_removed"), "text")
+    order = ["shard", F.col("kind") == DOCUMENT, "part"]
+    todo = offered.filter(F.col("kind") != FINISHED).select("kind", "shard", "provider", "part", "n_words", "text", "doc_id")
+    searched = todo.repartition("shard").sortWithinPartitions(*order).mapInArrow(common.tidy(searching(window, arrow_id)), finished.schema)
+    return finished.unionByName(searched).select("doc_id", "n_words", "n_removed", F.col("text").cast("string").alias("kept"))
 
 
 KEPT_SQL = """

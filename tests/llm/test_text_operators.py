@@ -329,14 +329,31 @@ def test_a_text_that_repeats_itself(spark):
     assert Counter(map(tuple, passages.without_passages(documents(spark, texts), window=4).collect())) == removed(texts, 4)
 
 
-def test_passages_with_more_words_than_symbols(spark, monkeypatch):
-    monkeypatch.setattr(passages, "MOST_SYMBOLS", 40)
+@pytest.mark.parametrize("longest,shard_bytes,automaton_bytes", [(1 << 10, 1 << 22, 1 << 20), (7, 1 << 22, 1 << 20), (1 << 10, 300, 50), (3, 1, 1)])
+def test_passages_in_parts_and_several_automata(spark, monkeypatch, longest, shard_bytes, automaton_bytes):
+    for name, value in (("LONGEST", longest), ("MOST_SHARD_BYTES", shard_bytes), ("AUTOMATON_BYTES", automaton_bytes)):
+        monkeypatch.setattr(passages, name, value)
     rng = random.Random(8)
     ids = [f"id{i}" for i in range(390)]
-    texts = [(1, " ".join(ids)), (2, " ".join(ids[100:300])), (3, " ".join(rng.choice(ids[:9]) for _ in range(390))), (4, " ".join(ids[::-1])), (5, "id1 id2 id3 id4 id5 id7")]
-    for longest in (1 << 12, 7):
-        monkeypatch.setattr(passages, "LONGEST", longest, raising=False)
-        assert Counter(map(tuple, passages.without_passages(documents(spark, texts), window=4).collect())) == removed(texts, 4)
+    texts = [(1, " ".join(ids)), (2, " ".join(ids[100:300])), (3, " ".join(rng.choice(ids[:9]) for _ in range(390))), (4, " ".join(ids[::-1])), (5, "id1 id2 id3 id4 id5 id7"), (5, "id1 id2 id3 id4 id5 id7"), (None, "x " + " ".join(ids[50:70]))]
+    for shard_rows in (1, 3, 256):
+        assert Counter(map(tuple, passages.without_passages(documents(spark, texts), window=4, shard_rows=shard_rows).collect())) == removed(texts, 4)
+
+
+def test_only_what_an_automaton_finds_is_removed():
+    """Without phrases nothing is found, nor with a phrase whose words aren't there, nor once with one from the shard itself."""
+    texts = [b"a b c d e", b"x b c d y"]
+    marked = lambda phrases: [m.astype(int).tolist() for m in passages.located(phrases, texts, 3)]
+    nothing = [[0] * 5, [0] * 5]
+    assert marked([]) == nothing and marked([(b"b c e", True)]) == nothing and marked([(b"a b c", False)]) == nothing
+    assert marked([(b"b c d", False)]) == [[0, 1, 1, 1, 0]] * 2
+    assert marked([(b"a b c d q", True)]) == [[1, 1, 1, 1, 0], [0, 1, 1, 1, 0]]
+
+
+def test_passages_with_ids_of_any_type(spark):
+    rows = [("p-1", "a b c d"), ("p-2", "z a b c"), (None, None)]
+    got = passages.without_passages(spark.createDataFrame(rows, "doc_id string, text string"), window=3).collect()
+    assert sorted(map(tuple, got), key=str) == sorted([("p-1", 4, 3, "d"), ("p-2", 4, 3, "z"), (None, 0, 0, "")], key=str)
 
 
 # decontamination
