@@ -43,6 +43,12 @@ def cut(df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def freed(spark: SparkSession) -> None:
+    """Lets Spark's cleaner delete the shuffle files of what is done: it does once the driver's JVM has collected what refers to them."""
+    gc.collect()
+    spark._jvm.System.gc()
+
+
 def hadoop_delete(spark: SparkSession, path: str) -> None:
     jpath = spark._jvm.org.apache.hadoop.fs.Path(path)
     jpath.getFileSystem(spark._jsc.hadoopConfiguration()).delete(jpath, True)

@@ -32,6 +32,8 @@ common.ship(__name__)
 WINDOW = 35
 #: Documents in a shard, about; bytes of hashes in a bucket, about; partitions that buckets are sorted in at most.
 SHARD_ROWS, BUCKET_BYTES, MOST_PARTITIONS = 256, 16 << 20, 20_000
+#: Shards are numbered by 32 bits.
+MOST_SHARDS = (1 << 31) - 1
 #: A shard with more text is worked on in parts; an automaton has phrases of so many bytes, about.
 MOST_SHARD_BYTES, AUTOMATON_BYTES = 4 << 20, 1 << 20
 #: Windows of a phrase at most; the next phrase of a longer run starts with the next window, so none is lost.
@@ -111,14 +113,18 @@ def providers(shards: np.ndarray, hashes: np.ndarray) -> tuple[np.ndarray, np.nd
 
 
 def confirming(batches):
-    """(shard, hashes, dests) from rows (bucket, shard, hashes) sorted by bucket: the recurring hashes of a shard (dest OWN), and those that it is to provide others with."""
+    """(shard, hashes, dests) from rows (bucket, shard, hashes) sorted by bucket: recurring hashes of a shard, and whom it is to provide with each (OWN: nobody)."""
 
     def confirm(rows: list[tuple[int, bytes]]) -> pa.RecordBatch | None:
         parts = [np.frombuffer(h, np.uint64) for _, h in rows]
         hashes, shards, given = providers(np.repeat(np.array([s for s, _ in rows], np.int64), [len(p) for p in parts]), np.concatenate(parts))
         if not len(hashes):
             return None
-        to, dest, hashes = np.concatenate([shards, given]), np.concatenate([np.full(len(shards), OWN), shards]), np.concatenate([hashes, hashes])
+        # a shard learns of a hash from whom it provides with it; the last one that has it provides nobody
+        last = np.concatenate([differ(hashes), [True]])
+        two = np.concatenate([[False], ~differ(hashes)]) & np.concatenate([[True], np.concatenate([[True], differ(hashes)])[:-1]])
+        idle = last & (given != shards) & ~two
+        to, dest, hashes = np.concatenate([given, shards[idle]]), np.concatenate([shards, np.full(idle.sum(), OWN)]).astype(np.int32), np.concatenate([hashes, hashes[idle]])
         order = np.argsort(to, kind="stable")
         to, dest, hashes = to[order], dest[order], hashes[order]
         cuts = np.flatnonzero(np.diff(to)) + 1
@@ -172,8 +178,8 @@ def offering(window: int, id_type: pa.DataType):
 
     def part_of(shard: int, part: int, messages: list[tuple[bytes, bytes]], ids: list, texts: list[bytes | None]) -> pa.RecordBatch:
         hashes = np.concatenate([np.frombuffer(h, np.uint64) for h, _ in messages]) if messages else np.zeros(0, np.uint64)
-        dests = np.concatenate([np.frombuffer(d, np.int64) for _, d in messages]) if messages else np.zeros(0, np.int64)
-        recurring = np.sort(hashes[dests == OWN])
+        dests = np.concatenate([np.frombuffer(d, np.int32) for _, d in messages]) if messages else np.zeros(0, np.int32)
+        recurring = np.unique(hashes)
         asked, dests = hashes[dests != OWN], dests[dests != OWN]
         order = np.argsort(asked, kind="stable")
         rows, every = [], {}
@@ -336,16 +342,18 @@ def without_passages(docs: DataFrame, window: int = WINDOW, shard_rows: int = SH
     arrow_id = to_arrow_type(id_type)
     rows = docs.select(docs[id_col].alias("doc_id"), docs[text_col].alias("text"))
     about = rows.agg(F.count(F.lit(1)).alias("n"), F.sum(F.octet_length("text")).alias("bytes")).first()
-    shards, buckets = max(1, about["n"] // shard_rows), max(8, int((about["bytes"] or 0) * 1.3) // bucket_bytes)
+    shards, buckets = min(MOST_SHARDS, max(1, about["n"] // shard_rows)), max(8, int((about["bytes"] or 0) * 1.3) // bucket_bytes)
     dealt = rows.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(shards)).cast("long").alias("shard"), "doc_id", "text")
     sent = dealt.select("shard", "text").mapInArrow(common.tidy(sending(window, buckets)), "bucket bigint, shard bigint, hashes binary")
     sorted_buckets = sent.repartition(min(buckets, MOST_PARTITIONS), "bucket").sortWithinPartitions("bucket")
     messages = common.cut(sorted_buckets.mapInArrow(common.tidy(confirming), "shard bigint, hashes binary, dests binary"), "passages-recurring")
+    common.freed(docs.sparkSession)
     nothing = F.lit(None)
     both = dealt.select("shard", "doc_id", "text", nothing.cast("binary").alias("hashes"), nothing.cast("binary").alias("dests")).unionByName(messages.select("shard", nothing.cast(id_type).alias("doc_id"), nothing.cast("string").alias("text"), "hashes", "dests"))
     together = both.repartition("shard").sortWithinPartitions("shard", F.col("hashes").isNull())
     schema = docs.select(F.lit(0).alias("kind"), *[F.lit(0).cast("long").alias(c) for c in ("shard", "provider", "part", "n_words")], F.lit(b"").alias("text"), docs[id_col].alias("doc_id")).schema
     offered = common.cut(together.mapInArrow(common.tidy(offering(window, arrow_id)), schema), "passages-offered")
+    common.freed(docs.sparkSession)
     finished = offered.filter(F.col("kind") == FINISHED).select("doc_id", "n_words", F.lit(0).cast("long").alias("n_removed"), "text")
     order = ["shard", F.col("kind") == DOCUMENT, "part"]
     todo = offered.filter(F.col("kind") != FINISHED).select("kind", "shard", "provider", "part", "n_words", "text", "doc_id")
