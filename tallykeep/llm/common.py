@@ -44,8 +44,12 @@ def cut(df: DataFrame, tag: str) -> DataFrame:
 
 
 def freed(spark: SparkSession) -> None:
-    """Lets Spark's cleaner delete the shuffle files of what is done: it does once the driver's JVM has collected what refers to them."""
+    """Lets Spark's cleaner delete the shuffle files of what is done: it does once the driver's JVM has collected what refers to them.
+
+    Spark's event queue refers to the last query until another one ends, so a tiny one is run.
+    """
     gc.collect()
+    spark.range(1).collect()
     spark._jvm.System.gc()
 
 
