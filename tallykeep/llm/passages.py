@@ -30,8 +30,8 @@ from tallykeep.llm import common
 common.ship(__name__)
 
 WINDOW = 35
-#: Documents in a shard, about; bytes of hashes in a bucket, about; partitions that buckets are sorted in at most.
-SHARD_ROWS, BUCKET_BYTES, MOST_PARTITIONS = 256, 16 << 20, 20_000
+#: Documents in a shard, about; bytes of hashes in a bucket, about; buckets in a partition, about, and partitions that buckets are sorted in at most.
+SHARD_ROWS, BUCKET_BYTES, TOGETHER, MOST_PARTITIONS = 256, 4 << 20, 8, 20_000
 #: Shards are numbered by 32 bits.
 MOST_SHARDS = (1 << 31) - 1
 #: A shard with more text is worked on in parts; an automaton has phrases of so many bytes, about.
@@ -345,7 +345,7 @@ def without_passages(docs: DataFrame, window: int = WINDOW, shard_rows: int = SH
     shards, buckets = min(MOST_SHARDS, max(1, about["n"] // shard_rows)), max(8, int((about["bytes"] or 0) * 1.3) // bucket_bytes)
     dealt = rows.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(shards)).cast("long").alias("shard"), "doc_id", "text")
     sent = dealt.select("shard", "text").mapInArrow(common.tidy(sending(window, buckets)), "bucket bigint, shard bigint, hashes binary")
-    sorted_buckets = sent.repartition(min(buckets, MOST_PARTITIONS), "bucket").sortWithinPartitions("bucket")
+    sorted_buckets = sent.repartition(min(-(-buckets // TOGETHER), MOST_PARTITIONS), "bucket").sortWithinPartitions("bucket")
     messages = common.cut(sorted_buckets.mapInArrow(common.tidy(confirming), "shard bigint, hashes binary, dests binary"), "passages-recurring")
     common.freed(docs.sparkSession)
     nothing = F.lit(None)
