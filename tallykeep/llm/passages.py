@@ -31,7 +31,9 @@ common.ship(__name__)
 
 WINDOW = 35
 #: Documents in a shard, about; bytes of hashes in a bucket, about; bytes of hashes or texts in a partition, about, and partitions at most, of more bytes then.
-SHARD_ROWS, BUCKET_BYTES, PARTITION_BYTES, MOST_PARTITIONS = 256, 4 << 20, 64 << 20, 20_000
+SHARD_ROWS, BUCKET_BYTES, PARTITION_BYTES, MOST_PARTITIONS = 256, 12 << 20, 48 << 20, 20_000
+#: Windows that a task hashes before it sends messages.
+AT_ONCE = 1 << 20
 #: Shards are numbered by 32 bits.
 MOST_SHARDS = (1 << 31) - 1
 #: A shard with more text is worked on in parts; an automaton has phrases of so many bytes, about.
@@ -56,12 +58,13 @@ def differ(x: np.ndarray) -> np.ndarray:
     return x[1:] != x[:-1]
 
 
-def at_most_twice(hashes: np.ndarray) -> np.ndarray:
-    """Sorted, each value once or twice."""
-    s = np.sort(hashes)
-    keep = np.ones(len(s), bool)
-    keep[2:] = s[2:] != s[:-2]
-    return s[keep]
+def at_most_twice(shards: np.ndarray, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted by shard, a shard's hashes once or twice each."""
+    order = np.lexsort((hashes, shards))
+    shards, hashes = shards[order], hashes[order]
+    keep = np.ones(len(hashes), bool)
+    keep[2:] = (hashes[2:] != hashes[:-2]) | (shards[2:] != shards[:-2])
+    return shards[keep], hashes[keep]
 
 
 def places(known: np.ndarray, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -70,25 +73,32 @@ def places(known: np.ndarray, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarra
 
 
 def sending(window: int, buckets: int):
-    """(bucket, shard, hashes) from rows (shard, text)."""
+    """(bucket, shards, hashes) from rows (shard, text): a message holds what a bucket gets of AT_ONCE windows."""
+
+    def messages(found: list[tuple[np.ndarray, np.ndarray]]) -> pa.RecordBatch:
+        shards, hashes = at_most_twice(*(np.concatenate(x) for x in zip(*found)))
+        # the highest bits deal hashes to buckets; within a bucket they stay in the order of shards, which compresses
+        bucket = (((hashes >> np.uint64(32)) * np.uint64(buckets)) >> np.uint64(32)).astype(np.int64)
+        order = np.argsort(bucket, kind="stable")
+        bucket, shards, hashes = bucket[order], shards[order].astype(np.int32), hashes[order]
+        cuts = np.flatnonzero(differ(bucket)) + 1
+        parts = lambda x: pa.array([p.tobytes() for p in np.split(x, cuts)], pa.binary())
+        return pa.RecordBatch.from_arrays([pa.array(bucket[np.concatenate([[0], cuts])]), parts(shards), parts(hashes)], ["bucket", "shards", "hashes"])
 
     def run(batches):
         common.task_of("passages")
+        found, size = [], 0
         for batch in batches:
             shards = batch.column(0).to_numpy()
-            order = np.argsort(shards, kind="stable")
-            for rows in np.split(order, np.flatnonzero(np.diff(shards[order])) + 1):
-                found = []
-                for _, own in common.pieces(batch.column(1).take(pa.array(rows))):
-                    hashes, valid, *_ = window_hashes(own, window)
-                    found.append(at_most_twice(hashes[valid]))
-                every = at_most_twice(np.concatenate(found))
-                if len(every):
-                    # the highest bits deal hashes to buckets, in order as they are sorted
-                    bucket = ((every >> np.uint64(32)) * np.uint64(buckets)) >> np.uint64(32)
-                    cuts = np.flatnonzero(np.diff(bucket)) + 1
-                    parts = np.split(every, cuts)
-                    yield pa.RecordBatch.from_arrays([pa.array(bucket[np.concatenate([[0], cuts])].astype(np.int64)), pa.array(np.full(len(parts), shards[rows[0]])), pa.array([p.tobytes() for p in parts], pa.binary())], ["bucket", "shard", "hashes"])
+            for first, texts in common.pieces(batch.column(1)):
+                hashes, valid, firsts, *_ = window_hashes(texts, window)
+                found.append((np.repeat(shards[first : first + len(texts)], np.diff(firsts))[valid], hashes[valid]))
+                size += len(found[-1][1])
+                if size > AT_ONCE:
+                    yield messages(found)
+                    found, size = [], 0
+        if size:
+            yield messages(found)
 
     return run
 
@@ -113,11 +123,10 @@ def providers(shards: np.ndarray, hashes: np.ndarray) -> tuple[np.ndarray, np.nd
 
 
 def confirming(batches):
-    """(shard, hashes, dests) from rows (bucket, shard, hashes) sorted by bucket: recurring hashes of a shard, and whom it is to provide with each (OWN: nobody)."""
+    """(shard, hashes, dests) from rows (bucket, shards, hashes) sorted by bucket: recurring hashes of a shard, and whom it is to provide with each (OWN: nobody)."""
 
-    def confirm(rows: list[tuple[int, bytes]]) -> pa.RecordBatch | None:
-        parts = [np.frombuffer(h, np.uint64) for _, h in rows]
-        hashes, shards, given = providers(np.repeat(np.array([s for s, _ in rows], np.int64), [len(p) for p in parts]), np.concatenate(parts))
+    def confirm(rows: list[tuple[bytes, bytes]]) -> pa.RecordBatch | None:
+        hashes, shards, given = providers(np.concatenate([np.frombuffer(s, np.int32) for s, _ in rows]), np.concatenate([np.frombuffer(h, np.uint64) for _, h in rows]))
         if not len(hashes):
             return None
         # a shard learns of a hash from whom it provides with it; the last one that has it provides nobody
@@ -129,17 +138,17 @@ def confirming(batches):
         to, dest, hashes = to[order], dest[order], hashes[order]
         cuts = np.flatnonzero(np.diff(to)) + 1
         whom = to[np.concatenate([[0], cuts])]
-        return pa.RecordBatch.from_arrays([pa.array(whom), pa.array([h.tobytes() for h in np.split(hashes, cuts)], pa.binary()), pa.array([d.tobytes() for d in np.split(dest, cuts)], pa.binary())], ["shard", "hashes", "dests"])
+        return pa.RecordBatch.from_arrays([pa.array(whom.astype(np.int64)), pa.array([h.tobytes() for h in np.split(hashes, cuts)], pa.binary()), pa.array([d.tobytes() for d in np.split(dest, cuts)], pa.binary())], ["shard", "hashes", "dests"])
 
     common.task_of("passages")
     now, held = None, []
     for batch in batches:
-        for bucket, shard, hashes in zip(*(c.to_pylist() for c in batch.columns)):
+        for bucket, shards, hashes in zip(*(c.to_pylist() for c in batch.columns)):
             if bucket != now:
                 if held and (found := confirm(held)) is not None:
                     yield found
                 now, held = bucket, []
-            held.append((shard, hashes))
+            held.append((shards, hashes))
     if held and (found := confirm(held)) is not None:
         yield found
 
@@ -344,7 +353,7 @@ def without_passages(docs: DataFrame, window: int = WINDOW, shard_rows: int = SH
     about = rows.agg(F.count(F.lit(1)).alias("n"), F.sum(F.octet_length("text")).alias("bytes")).first()
     shards, buckets = min(MOST_SHARDS, max(1, about["n"] // shard_rows)), max(8, int((about["bytes"] or 0) * 1.3) // bucket_bytes)
     dealt = rows.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(shards)).cast("long").alias("shard"), "doc_id", "text")
-    sent = dealt.select("shard", "text").mapInArrow(common.tidy(sending(window, buckets)), "bucket bigint, shard bigint, hashes binary")
+    sent = dealt.select("shard", "text").mapInArrow(common.tidy(sending(window, buckets)), "bucket bigint, shards binary, hashes binary")
     # hashes take about as much room as texts; few files, as each costs its file system a few processes
     partitions = min(MOST_PARTITIONS, 1 + int((about["bytes"] or 0) * 1.3) // PARTITION_BYTES)
     sorted_buckets = sent.repartition(partitions, "bucket").sortWithinPartitions("bucket")
