@@ -35,11 +35,15 @@ def shared_dir(spark: SparkSession, tag: str) -> str:
     return f"{base.rstrip('/')}/{tag}-{uuid.uuid4().hex}"
 
 
-def cut(df: DataFrame, tag: str) -> DataFrame:
-    """Write df to the shared folder and read it back: cuts lineage, survives the loss of executors."""
+def cut(df: DataFrame, tag: str, files: int | None = None) -> DataFrame:
+    """Write df to the shared folder and read it back: cuts lineage, survives the loss of executors.
+
+    files: at most so many, for a table whose size is known; one task then works on several partitions of a shuffle,
+    one after the other. Hadoop's local file system starts a process or more for each file that it creates.
+    """
     spark = df.sparkSession
     path = shared_dir(spark, tag)
-    df.write.parquet(path)
+    (df if files is None else df.coalesce(max(1, files))).write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -354,21 +354,21 @@ def without_passages(docs: DataFrame, window: int = WINDOW, shard_rows: int = SH
     shards, buckets = min(MOST_SHARDS, max(1, about["n"] // shard_rows)), max(8, int((about["bytes"] or 0) * 1.3) // bucket_bytes)
     dealt = rows.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(shards)).cast("long").alias("shard"), "doc_id", "text")
     sent = dealt.select("shard", "text").mapInArrow(common.tidy(sending(window, buckets)), "bucket bigint, shards binary, hashes binary")
-    # hashes take about as much room as texts; few files, as each costs its file system a few processes
+    # hashes take about as much room as texts
     partitions = min(MOST_PARTITIONS, 1 + int((about["bytes"] or 0) * 1.3) // PARTITION_BYTES)
     sorted_buckets = sent.repartition(partitions, "bucket").sortWithinPartitions("bucket")
-    messages = common.cut(sorted_buckets.mapInArrow(common.tidy(confirming), "shard bigint, hashes binary, dests binary"), "passages-recurring")
+    messages = common.cut(sorted_buckets.mapInArrow(common.tidy(confirming), "shard bigint, hashes binary, dests binary"), "passages-recurring", partitions)
     common.freed(docs.sparkSession)
     nothing = F.lit(None)
     both = dealt.select("shard", "doc_id", "text", nothing.cast("binary").alias("hashes"), nothing.cast("binary").alias("dests")).unionByName(messages.select("shard", nothing.cast(id_type).alias("doc_id"), nothing.cast("string").alias("text"), "hashes", "dests"))
     together = both.repartition(partitions, "shard").sortWithinPartitions("shard", F.col("hashes").isNull())
     schema = docs.select(F.lit(0).alias("kind"), *[F.lit(0).cast("long").alias(c) for c in ("shard", "provider", "part", "n_words")], F.lit(b"").alias("text"), docs[id_col].alias("doc_id")).schema
-    offered = common.cut(together.mapInArrow(common.tidy(offering(window, arrow_id)), schema), "passages-offered")
+    offered = common.cut(together.mapInArrow(common.tidy(offering(window, arrow_id)), schema), "passages-offered", partitions)
     common.freed(docs.sparkSession)
     finished = offered.filter(F.col("kind") == FINISHED).select("doc_id", "n_words", F.lit(0).cast("long").alias("n_removed"), "text")
     order = ["shard", F.col("kind") == DOCUMENT, "part"]
     todo = offered.filter(F.col("kind") != FINISHED).select("kind", "shard", "provider", "part", "n_words", "text", "doc_id")
-    searched = todo.repartition(partitions, "shard").sortWithinPartitions(*order).mapInArrow(common.tidy(searching(window, arrow_id)), finished.schema)
+    searched = todo.repartition(partitions, "shard").sortWithinPartitions(*order).mapInArrow(common.tidy(searching(window, arrow_id)), finished.schema).coalesce(partitions)
     return finished.unionByName(searched).select("doc_id", "n_words", "n_removed", F.col("text").cast("string").alias("kept"))
 
 
