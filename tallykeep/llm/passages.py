@@ -30,10 +30,10 @@ from tallykeep.llm import common
 common.ship(__name__)
 
 WINDOW = 35
-#: Documents in a shard, about; bytes of hashes in a bucket, about; bytes of hashes or texts in a partition, about, and partitions at most, of more bytes then.
-SHARD_ROWS, BUCKET_BYTES, PARTITION_BYTES, MOST_PARTITIONS = 256, 12 << 20, 48 << 20, 20_000
+#: Documents in a shard, about; bytes of hashes in a bucket, about; bytes of hashes or texts in a partition, about, and partitions at most, of more bytes then; bytes that are written to a file, about.
+SHARD_ROWS, BUCKET_BYTES, PARTITION_BYTES, MOST_PARTITIONS, FILE_BYTES = 256, 6 << 20, 12 << 20, 20_000, 48 << 20
 #: Windows that a task hashes before it sends messages.
-AT_ONCE = 1 << 20
+AT_ONCE = 1 << 18
 #: Shards are numbered by 32 bits.
 MOST_SHARDS = (1 << 31) - 1
 #: A shard with more text is worked on in parts; an automaton has phrases of so many bytes, about.
@@ -355,20 +355,21 @@ def without_passages(docs: DataFrame, window: int = WINDOW, shard_rows: int = SH
     dealt = rows.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(shards)).cast("long").alias("shard"), "doc_id", "text")
     sent = dealt.select("shard", "text").mapInArrow(common.tidy(sending(window, buckets)), "bucket bigint, shards binary, hashes binary")
     # hashes take about as much room as texts
-    partitions = min(MOST_PARTITIONS, 1 + int((about["bytes"] or 0) * 1.3) // PARTITION_BYTES)
+    size = int((about["bytes"] or 0) * 1.3)
+    partitions, files = min(MOST_PARTITIONS, 1 + size // PARTITION_BYTES), 8 + size // FILE_BYTES
     sorted_buckets = sent.repartition(partitions, "bucket").sortWithinPartitions("bucket")
-    messages = common.cut(sorted_buckets.mapInArrow(common.tidy(confirming), "shard bigint, hashes binary, dests binary"), "passages-recurring", partitions)
+    messages = common.cut(sorted_buckets.mapInArrow(common.tidy(confirming), "shard bigint, hashes binary, dests binary"), "passages-recurring", files)
     common.freed(docs.sparkSession)
     nothing = F.lit(None)
     both = dealt.select("shard", "doc_id", "text", nothing.cast("binary").alias("hashes"), nothing.cast("binary").alias("dests")).unionByName(messages.select("shard", nothing.cast(id_type).alias("doc_id"), nothing.cast("string").alias("text"), "hashes", "dests"))
     together = both.repartition(partitions, "shard").sortWithinPartitions("shard", F.col("hashes").isNull())
     schema = docs.select(F.lit(0).alias("kind"), *[F.lit(0).cast("long").alias(c) for c in ("shard", "provider", "part", "n_words")], F.lit(b"").alias("text"), docs[id_col].alias("doc_id")).schema
-    offered = common.cut(together.mapInArrow(common.tidy(offering(window, arrow_id)), schema), "passages-offered", partitions)
+    offered = common.cut(together.mapInArrow(common.tidy(offering(window, arrow_id)), schema), "passages-offered", files)
     common.freed(docs.sparkSession)
     finished = offered.filter(F.col("kind") == FINISHED).select("doc_id", "n_words", F.lit(0).cast("long").alias("n_removed"), "text")
     order = ["shard", F.col("kind") == DOCUMENT, "part"]
     todo = offered.filter(F.col("kind") != FINISHED).select("kind", "shard", "provider", "part", "n_words", "text", "doc_id")
-    searched = todo.repartition(partitions, "shard").sortWithinPartitions(*order).mapInArrow(common.tidy(searching(window, arrow_id)), finished.schema).coalesce(partitions)
+    searched = todo.repartition(partitions, "shard").sortWithinPartitions(*order).mapInArrow(common.tidy(searching(window, arrow_id)), finished.schema).coalesce(files)
     return finished.unionByName(searched).select("doc_id", "n_words", "n_removed", F.col("text").cast("string").alias("kept"))
 
 
