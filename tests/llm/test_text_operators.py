@@ -11,6 +11,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
+import xxhash
 from compare import bag, views
 from pyspark.sql import functions as F
 
@@ -391,43 +392,102 @@ def test_decontamination(spark, odd, nothing, small):
 
 
 # fingerprints
-def test_fingerprints(spark, nothing):
-    texts = [(i, t) for i, t in odd_texts() if i is not None and i != 12] + [(40, "a. b. c\nd"), (41, "a. b. c\nd"), (50, "x. " * 40), (10**12, "far! away?")]
-    rows = fingerprints.fingerprints(documents(spark, texts)).collect()
+def paragraphs(t):
+    return {x for x in re.split(r"\n+|(?<=[.!?])\s+(?=[A-F])", t or "") if x}
+
+
+def with_followers(texts):
+    """(id, text, edited text, next text) in descending order of ids."""
     ordered = sorted(texts, key=lambda x: -x[0])
-    pieces = lambda t: {x for x in re.split(r"[\n.!?|]+", t) if x}
+    for k, (i, t) in enumerate(ordered):
+        t, following = t or "", ordered[(k + 1) % len(ordered)][1] or ""
+        yield i, t, t[: len(t) - len(t) // 3] + following[: len(t) // 3], following
+
+
+def paragraph_texts():
+    many = lambda a, b: "\n".join(f"line {k}" for k in range(a, b))
+    return [(i, t) for i, t in odd_texts() if i is not None and i != 12] + [(40, "a. B. C\nd"), (41, "a. B. C\nd"), (50, "A x. " * 40), (51, many(0, 60)), (60, many(20, 90)), (61, many(0, 3)), (62, many(0, 900)), (10**12, "far! Away?"), (-(2**63), "lowest")]
+
+
+@pytest.mark.parametrize("cells_per_key,bucket_rows", [(fingerprints.CELLS_PER_KEY, 128), (0.05, 3)])
+def test_fingerprints(spark, nothing, monkeypatch, cells_per_key, bucket_rows):
+    """Small tables at first and few rows to a bucket give the same, as tables grow and rows are carried over borders."""
+    monkeypatch.setattr(fingerprints, "BUCKET_ROWS", bucket_rows)
+    texts = paragraph_texts()
 
     def like(a, b):
-        a, b = pieces(a), pieces(b)
+        a, b = paragraphs(a), paragraphs(b)
         return 1 - len(a ^ b) / (len(a) + len(b)) if a or b else 1.0
 
+    rows = fingerprints.fingerprints(documents(spark, texts), cells_per_key=cells_per_key).collect()
     by = {r.doc_id: r for r in rows}
-    assert len(rows) == len(texts)
-    for k, (i, t) in enumerate(ordered):
-        t, following = t or "", ordered[(k + 1) % len(ordered)][1] or ""
-        third = len(t) // 3
-        new = t[: len(t) - third] + following[:third]
+    assert len(rows) == len(texts) == len(by)
+    for i, t, new, following in with_followers(texts):
         r = by[i]
         assert r.n_chars == len(t) and r.edited_sha256 == hashlib.sha256(new.encode()).hexdigest()
         assert abs(r.near_edited - like(t, new)) < 1e-9 and abs(r.near_next - like(t, following)) < 1e-9
     assert by[40].fingerprint == by[41].fingerprint != by[50].fingerprint and by[1].fingerprint == by[2].fingerprint
+    assert max(r.tries for r in rows) > 1
     assert fingerprints.fingerprints(nothing).count() == 0
     alone = fingerprints.fingerprints(documents(spark, [(3, "only one")])).first()
     assert alone.near_next == 1.0
-    # tables that are too small at first are made larger
-    tries = fingerprints.fingerprints(documents(spark, texts), cells_per_key=0.05).agg(F.max("tries")).first()[0]
-    assert tries > 1
+
+
+def test_likeness_follows_from_two_fingerprints(spark):
+    """A program of its own subtracts and peels the printed tables, and gets the same; from each it gets as many keys as the text has paragraphs."""
+    texts = paragraph_texts()
+    by = {r.doc_id: r for r in fingerprints.fingerprints(documents(spark, texts)).collect()}
+
+    def place(key, part, cells):
+        h = xxhash.xxh64_intdigest(part.to_bytes(4, "little"), xxhash.xxh64_intdigest((key & (2**64 - 1)).to_bytes(8, "little"), 42))
+        return (h - 2**64 if h >= 2**63 else h) % cells + part * cells
+
+    def read(text):
+        size, *cells = text.split(";")
+        return int(size), [[int(x, 16) for x in c.split(".")] for c in cells if c]
+
+    def peel(size, cells):
+        """{key: sign} that a table holds, or None where peeling ends early. Checks are learned from single cells and must hold."""
+        table = defaultdict(lambda: [0, 0, 0])
+        for at, n, k, c in cells:
+            for x, f in enumerate((n, k, c)):
+                table[at][x] = table[at][x] + f if x == 0 else table[at][x] ^ f
+        out, todo = {}, True
+        while todo:
+            todo = False
+            for at, (n, k, c) in list(table.items()):
+                if abs(n) == 1 and place(k, at // size, size) == at and k not in out:
+                    cells_of = [place(k, p, size) for p in range(3)]
+                    for x in cells_of:
+                        table[x] = [table[x][0] - n, table[x][1] ^ k, table[x][2] ^ c]
+                    out[k] = n
+                    todo = True
+        return out if all(v == [0, 0, 0] for v in table.values()) else None
+
+    def near(one, other):
+        (a, first), (b, second) = read(one), read(other)
+        own, theirs = peel(a, first), peel(b, second)
+        size = min(a, b)
+        fold = lambda cells, s, sign: [(at // s * size + at % s % size, sign * n, k, c) for at, n, k, c in cells]
+        found = peel(size, fold(first, a, 1) + fold(second, b, -1))
+        if found is not None:
+            assert found.keys() == own.keys() ^ theirs.keys()
+        return 1 - len(own.keys() ^ theirs.keys()) / (len(own) + len(theirs)) if own or theirs else 1.0, found is not None
+
+    subtracted = 0
+    for i, t, new, following in with_followers(texts):
+        after = next(j for j, x, *_ in with_followers(texts) if x == following and j in by)
+        assert len(peel(*read(by[i].fingerprint))) == len(paragraphs(t))
+        for got, (want, done) in ((by[i].near_edited, near(by[i].fingerprint, by[i].edited_fingerprint)), (by[i].near_next, near(by[i].fingerprint, by[after].fingerprint))):
+            assert abs(got - want) < 1e-9
+            subtracted += done
+    assert subtracted > len(texts)
 
 
 @pytest.mark.parametrize("cells_per_key", [fingerprints.CELLS_PER_KEY, 0.05])
 def test_fingerprints_give_the_digests_that_differ(spark, cells_per_key):
-    texts = [(i, t) for i, t in odd_texts() if i is not None and i != 12] + [(40, "a. b. c\nd"), (50, ". ".join(f"s{k}" for k in range(60))), (60, ". ".join(f"s{k}" for k in range(20, 90)))]
-    pieces = lambda t: {x for x in re.split(r"[\n.!?|]+", t or "") if x}
-    ordered = sorted(texts, key=lambda x: -x[0])
-    pairs = {}
-    for k, (i, t) in enumerate(ordered):
-        t, following = t or "", ordered[(k + 1) % len(ordered)][1] or ""
-        pairs[i] = pieces(t), pieces(t[: len(t) - len(t) // 3] + following[: len(t) // 3]), pieces(following)
+    texts = paragraph_texts()
+    pairs = {i: (paragraphs(t), paragraphs(new), paragraphs(following)) for i, t, new, following in with_followers(texts)}
     every = sorted(set().union(*(x for p in pairs.values() for x in p)))
     digest = {r.x: r.k for r in spark.createDataFrame([(x,) for x in every], "x string").select("x", F.xxhash64("x").alias("k")).collect()}
     of = lambda x: sorted(digest[p] for p in x)
