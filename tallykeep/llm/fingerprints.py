@@ -1,7 +1,7 @@
 """Document fingerprints: invertible Bloom lookup tables over paragraph digests.
 
 A paragraph is a line; within a line also a run of sentences, which ends where the next sentence starts with one of the
-letters A to F, so that an edit of a text of one long line doesn't change all of it. The 64-bit digests of a text's
+letters B to D, so that an edit of a text of one long line doesn't change all of it. The 64-bit digests of a text's
 different paragraphs are its keys. A table has three parts of as many cells each, a power of two; a key lies in one cell
 of each part. A cell has the number of its keys and the exclusive ors of the keys and of their checks.
 
@@ -22,12 +22,14 @@ from pyspark.sql import functions as F
 
 from tallykeep.llm import common
 
-PARAGRAPH_ENDS = r"\n+|(?<=[.!?])\s+(?=[A-F])"
+PARAGRAPH_ENDS = r"\n+|(?<=[.!?])\s+(?=[B-D])"
 PARTS = 3
 #: Cells of a part at least; of a part for each key at first, before it is made a power of two; rounds before a table counts as failed; doublings.
 LEAST_CELLS, CELLS_PER_KEY, ROUNDS, RETRIES = 4, 0.5, 7, 16
 #: Rows in a bucket of neighbouring ids, about, and buckets at most.
 BUCKET_ROWS, MOST_BUCKETS = 128, 20_000
+#: Documents for a file between steps.
+FILE_ROWS = 8_000
 
 
 def keys_of(text: Column) -> Column:
@@ -219,6 +221,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     only_next of the text and the next one.
     """
     rows = docs.select(docs[id_col].cast("long").alias("doc_id"), F.coalesce(docs[text_col], F.lit("")).alias("text"))
+    files = 12 + docs.count() // FILE_ROWS
     new = F.when(F.col("extra") == 0, edited(F.col("text"), F.col("next_text")))
     base = with_next(rows).select("bucket", "row", "extra", "doc_id", F.length("text").cast("long").alias("n_chars"), F.sha2(new.cast("binary"), 256).alias("edited_sha256"), keys_of(F.col("text")).alias("a"), F.coalesce(keys_of(new), F.array().cast("array<bigint>")).alias("e"))
     sizes = [size_for(F.col(x), cells_per_key).alias(f"size_{x}") for x in "ae"]
@@ -229,9 +232,9 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         tables = ["size_a", "size_e", "table_a", "table_e"]
         again = F.struct(*[f"about.{c}" for c in facts], "about.a", "about.e", *[F.when(F.col(f"whole_{x}"), F.col(f"about.size_{x}")).otherwise(F.col(f"about.size_{x}") * 2).alias(f"size_{x}") for x in "ae"])
         # keys are only written for texts that need a larger table
-        one = common.cut(made(todo, rounds).select("bucket", "row", *[F.when(both, F.col(f"about.{c}")).alias(c) for c in (*facts, *tables)], F.when(~both, again).alias("again")), "fingerprints-made")
+        one = common.cut(made(todo, rounds).select("bucket", "row", *[F.when(both, F.col(f"about.{c}")).alias(c) for c in (*facts, *tables)], F.when(~both, again).alias("again")), "fingerprints-made", files)
         parts.append(one.filter("again IS NULL").drop("again"))
-        todo = one.filter("again IS NOT NULL").select("bucket", "row", F.col("again").alias("about"))
+        todo = one.filter("again IS NOT NULL").select("bucket", "row", F.col("again").alias("about")).repartition("bucket", "row")
         if todo.isEmpty():
             break
     else:
@@ -249,11 +252,13 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     names, parts = [name for name, *_ in DIGESTS if digests], []
     for tries in range(1, RETRIES + 1):
         table = subtracted(todo) if tries == 1 else larger(todo, 2 ** (tries - 1))
-        done = common.cut(differences(table, rounds, digests).select(*shown, *near, F.lit(tries).alias("tries"), *names, F.when(F.col("left") > 0, F.struct("bucket", "row", "about")).alias("again")), "fingerprints")
+        done = common.cut(differences(table, rounds, digests).select(*shown, *near, F.lit(tries).alias("tries"), *names, F.when(F.col("left") > 0, F.struct("bucket", "row", "about")).alias("again")), "fingerprints", files)
         parts.append(done.filter("again IS NULL").drop("again"))
-        todo = done.filter("again IS NOT NULL").select("again.bucket", "again.row", "again.about")
+        # whole rows move to where their cells will be summed
+        todo = done.filter("again IS NOT NULL").select("again.bucket", "again.row", "again.about").repartition("bucket", "row")
         if todo.isEmpty():
             return joined(parts)
+        common.freed(docs.sparkSession)
         if tries == 1:
             todo = recovered(todo, rounds)
     raise RuntimeError("a difference could not be peeled")

@@ -393,7 +393,7 @@ def test_decontamination(spark, odd, nothing, small):
 
 # fingerprints
 def paragraphs(t):
-    return {x for x in re.split(r"\n+|(?<=[.!?])\s+(?=[A-F])", t or "") if x}
+    return {x for x in re.split(r"\n+|(?<=[.!?])\s+(?=[B-D])", t or "") if x}
 
 
 def with_followers(texts):
