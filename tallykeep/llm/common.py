@@ -44,7 +44,15 @@ def cut(df: DataFrame, tag: str, files: int | None = None) -> DataFrame:
     spark = df.sparkSession
     path = shared_dir(spark, tag)
     (df if files is None else df.coalesce(max(1, files))).write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._tallykeep_path = path
+    return out
+
+
+def dropped(*tables: DataFrame) -> None:
+    """Deletes what cut wrote for these, when all that was read from them is written itself."""
+    for df in tables:
+        hadoop_delete(df.sparkSession, df._tallykeep_path)
 
 
 def freed(spark: SparkSession) -> None:

@@ -25,7 +25,7 @@ from tallykeep.llm import common
 PARAGRAPH_ENDS = r"\n+|(?<=[.!?])\s+(?=[B-D])"
 PARTS = 3
 #: Cells of a part at least; of a part for each key at first, before it is made a power of two; rounds before a table counts as failed; doublings.
-LEAST_CELLS, CELLS_PER_KEY, ROUNDS, RETRIES = 4, 0.5, 7, 16
+LEAST_CELLS, CELLS_PER_KEY, ROUNDS, RETRIES = 4, 1.0, 7, 16
 #: Rows in a bucket of neighbouring ids, about, and buckets at most.
 BUCKET_ROWS, MOST_BUCKETS = 128, 20_000
 #: Documents for a file between steps.
@@ -225,7 +225,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     new = F.when(F.col("extra") == 0, edited(F.col("text"), F.col("next_text")))
     base = with_next(rows).select("bucket", "row", "extra", "doc_id", F.length("text").cast("long").alias("n_chars"), F.sha2(new.cast("binary"), 256).alias("edited_sha256"), keys_of(F.col("text")).alias("a"), F.coalesce(keys_of(new), F.array().cast("array<bigint>")).alias("e"))
     sizes = [size_for(F.col(x), cells_per_key).alias(f"size_{x}") for x in "ae"]
-    todo, parts = base.select("bucket", "row", F.struct("extra", "doc_id", "n_chars", "edited_sha256", "a", "e", *sizes).alias("about")), []
+    todo, parts, written = base.select("bucket", "row", F.struct("extra", "doc_id", "n_chars", "edited_sha256", "a", "e", *sizes).alias("about")), [], []
     facts = ["extra", "doc_id", "n_chars", "edited_sha256"]
     for _ in range(RETRIES):
         both = F.col("whole_a") & F.col("whole_e")
@@ -234,6 +234,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         # keys are only written for texts that need a larger table
         one = common.cut(made(todo, rounds).select("bucket", "row", *[F.when(both, F.col(f"about.{c}")).alias(c) for c in (*facts, *tables)], F.when(~both, again).alias("again")), "fingerprints-made", files)
         parts.append(one.filter("again IS NULL").drop("again"))
+        written.append(one)
         todo = one.filter("again IS NOT NULL").select("bucket", "row", F.col("again").alias("about")).repartition("bucket", "row")
         if todo.isEmpty():
             break
@@ -244,21 +245,24 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     following = [F.lead(c).over(order).alias(d) for c, d in (("size_a", "size_b"), ("table_a", "table_b"))]
     placed_rows = joined(parts).select("*", *following).filter("extra = 0")
     todo = placed_rows.select("bucket", "row", F.struct(*facts, "size_a", "size_e", "size_b", "table_a", "table_e", "table_b").alias("about"))
-    shown = ["about.doc_id", "about.n_chars", "about.edited_sha256", printed(F.col("about.size_a"), F.col("about.table_a")).alias("fingerprint"), printed(F.col("about.size_e"), F.col("about.table_e")).alias("edited_fingerprint")]
     # each key counts once in each of the parts
     keys = lambda x: F.aggregate(F.col(f"about.table_{x}"), F.lit(0).cast("long"), lambda s, c: s + c["n"]) / PARTS
     like = lambda d, x: F.when(keys("a") + keys(x) > 0, 1 - F.col(d) / (keys("a") + keys(x))).otherwise(1.0).cast("double")
-    near = (like("d_edited", "e").alias("near_edited"), like("d_next", "b").alias("near_next"))
+    shown = {c: F.col(f"about.{c}") for c in facts[1:]} | {"fingerprint": printed(F.col("about.size_a"), F.col("about.table_a")), "edited_fingerprint": printed(F.col("about.size_e"), F.col("about.table_e"))}
+    shown |= {"near_edited": like("d_edited", "e"), "near_next": like("d_next", "b")}
     names, parts = [name for name, *_ in DIGESTS if digests], []
     for tries in range(1, RETRIES + 1):
         table = subtracted(todo) if tries == 1 else larger(todo, 2 ** (tries - 1))
-        done = common.cut(differences(table, rounds, digests).select(*shown, *near, F.lit(tries).alias("tries"), *names, F.when(F.col("left") > 0, F.struct("bucket", "row", "about")).alias("again")), "fingerprints", files)
+        done = common.cut(differences(table, rounds, digests).select(*[F.when(F.col("left") == 0, c).alias(n) for n, c in shown.items()], F.lit(tries).alias("tries"), *names, F.when(F.col("left") > 0, F.struct("bucket", "row", "about")).alias("again")), "fingerprints", files)
         parts.append(done.filter("again IS NULL").drop("again"))
         # whole rows move to where their cells will be summed
         todo = done.filter("again IS NOT NULL").select("again.bucket", "again.row", "again.about").repartition("bucket", "row")
         if todo.isEmpty():
+            if tries == 1:
+                common.dropped(*written)
             return joined(parts)
         common.freed(docs.sparkSession)
         if tries == 1:
+            common.dropped(*written)
             todo = recovered(todo, rounds)
     raise RuntimeError("a difference could not be peeled")

@@ -365,6 +365,7 @@ def without_passages(docs: DataFrame, window: int = WINDOW, shard_rows: int = SH
     together = both.repartition(partitions, "shard").sortWithinPartitions("shard", F.col("hashes").isNull())
     schema = docs.select(F.lit(0).alias("kind"), *[F.lit(0).cast("long").alias(c) for c in ("shard", "provider", "part", "n_words")], F.lit(b"").alias("text"), docs[id_col].alias("doc_id")).schema
     offered = common.cut(together.mapInArrow(common.tidy(offering(window, arrow_id)), schema), "passages-offered", files)
+    common.dropped(messages)
     common.freed(docs.sparkSession)
     finished = offered.filter(F.col("kind") == FINISHED).select("doc_id", "n_words", F.lit(0).cast("long").alias("n_removed"), "text")
     order = ["shard", F.col("kind") == DOCUMENT, "part"]
