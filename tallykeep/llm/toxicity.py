@@ -2,14 +2,13 @@
 
 Two zstandard dictionaries are trained, one on toxic and one on ordinary text. Every text is cut into windows of a few
 words; a window's distance is the length that it compresses to with the ordinary dictionary less that with the toxic
-one. A text's largest distances, their mean and spread and the number of windows give its score, by a calibration
-(logistic, with all pairs of features) that is fitted on labelled rows which the dictionaries haven't seen.
-
-Telling words are more frequent in toxic texts than in ordinary ones; frequency is the number of different words
-before a word, so that copies count once. The toxic dictionary holds them, what zstandard's trainer finds in the
-windows around them, and, as toxic text is mostly ordinary text too, the ordinary dictionary, which is trained on
-windows of ordinary texts. So both dictionaries compress an ordinary window alike and a distance is due to toxic text.
-Both are used as raw content.
+one. A text's largest distances, their mean and spread and how many windows reach the thresholds in STEPS give its
+score, by a logistic calibration that is fitted on labelled rows which the dictionaries haven't seen.
+
+The toxic dictionary is trained on what tells toxic texts from ordinary ones: of each window of a toxic text the words
+that are significantly more frequent in toxic texts. Frequency is the number of different words before a word, so that
+copies count once. As toxic text is mostly ordinary text too, the ordinary dictionary's content follows the trained one,
+so that both compress an ordinary window alike and a distance is due to toxic text. Both are used as raw content.
 """
 
 from __future__ import annotations
@@ -28,11 +27,13 @@ from tallykeep.llm import common
 common.ship(__name__)
 
 WINDOW = 5
-#: Labelled rows that a model is fitted on at most, about, of each kind; chosen by a hash of the id.
-TOXIC_ROWS, ORDINARY_ROWS = 2500, 5000
-DICT_BYTES, SEGMENT_BYTES = 8192, 24
-#: What the toxic dictionary has besides ordinary text: telling words, and bytes trained on telling windows.
-TELLING_WORDS, TELLING_BYTES = 150, 1500
+#: Labelled rows that a model is fitted on at most, about, of each kind; chosen by a hash of the id. Bytes of their texts at most; rows beyond are left out.
+TOXIC_ROWS, ORDINARY_ROWS, TRAIN_BYTES = 2500, 5000, 256 << 20
+#: Bytes of a dictionary and of the segments that it is made of.
+ORDINARY_BYTES, ORDINARY_SEGMENT = 8192, 24
+TOXIC_BYTES, TOXIC_SEGMENT = 3000, 16
+#: Times that a window's telling words are repeated in a sample of the trainer, which leaves very short ones out.
+REPEATED = 3
 #: Distances that windows are counted from.
 STEPS = (2, 4)
 #: A word is telling from so many different words before it on, so many times the ordinary share, and such a log-likelihood ratio.
@@ -109,12 +110,6 @@ def measured(compressors: Compressors, texts: list[bytes | None]) -> np.ndarray:
     return out
 
 
-def crossed(x: np.ndarray) -> np.ndarray:
-    """The features, their pairs and squares."""
-    i, j = np.triu_indices(x.shape[1])
-    return np.concatenate([x, x[:, i] * x[:, j]], 1)
-
-
 def telling(texts: list[bytes], others: list[bytes]) -> dict[bytes, float]:
     """Words of texts that are significantly more frequent there, with their log-likelihood ratio."""
 
@@ -142,14 +137,14 @@ def cut_up(texts: list[bytes]) -> list[bytes]:
     return [data[a : a + n] for a, n in spans.tolist()]
 
 
-def dictionary(samples: list[bytes]) -> bytes:
+def dictionary(samples: list[bytes], size: int, segment: int) -> bytes:
     """A trained dictionary; where there is too little to train on, the samples themselves."""
     import zstandard as z
 
     try:
-        return z.train_dictionary(DICT_BYTES, samples, k=SEGMENT_BYTES, d=6, level=3).as_bytes()
+        return z.train_dictionary(size, samples, k=segment, d=6, level=3).as_bytes()
     except z.ZstdError:
-        return (b"".join(samples[-200:]) or b"no text at all")[-DICT_BYTES:]
+        return (b"".join(samples[-200:]) or b"no text at all")[-size:]
 
 
 def fitted(rows: list[tuple[int, bytes, int]], odds: float = 1.0) -> Model:
@@ -160,19 +155,18 @@ def fitted(rows: list[tuple[int, bytes, int]], odds: float = 1.0) -> Model:
     toxic = [t for (_, t, y), h in zip(rows, half) if y and not h]
     plain = [t for (_, t, y), h in zip(rows, half) if not y and not h]
     words = telling(toxic, plain)
-    own, other = cut_up(toxic), cut_up(plain)
-    chosen = [w for w in own if not words.keys().isdisjoint(w.split())]
-    often = sorted(words.items(), key=lambda x: (-x[1], x[0]))[:TELLING_WORDS]
-    ordinary = dictionary(other[:: max(1, len(other) // 60_000)])
-    around = dictionary(chosen if len(chosen) >= 50 else own)[-TELLING_BYTES:]
-    model = Model(b" " + b" ".join(x for x, _ in often) + b" " + around + ordinary, ordinary, (0.0,) * FEATURES, (1.0,) * FEATURES, (), base)
+    own = [[x for x in w.split() if x in words] for w in cut_up(toxic)]
+    ordinary = dictionary(cut_up(plain), ORDINARY_BYTES, ORDINARY_SEGMENT)
+    own = dictionary([b" " + (b" ".join(x) + b" ") * REPEATED for x in own if x], TOXIC_BYTES, TOXIC_SEGMENT)
+    model = Model(own + ordinary, ordinary, (0.0,) * FEATURES, (1.0,) * FEATURES, (), base)
     rest = [(t, y) for (_, t, y), h in zip(rows, half) if h]
     if len({y for _, y in rest}) < 2:
         return model
-    x, y = measured(Compressors(model.toxic, model.ordinary), [t for t, _ in rest]), np.array([y for _, y in rest], float)
+    own = Compressors(model.toxic, model.ordinary)
+    x = np.concatenate([measured(own, [t for t, _ in rest[a:b]]) for a, b in common.chunks([t for t, _ in rest])])
+    y = np.array([y for _, y in rest], float)
     centre, scale = x.mean(0), x.std(0) + 1e-9
-    x = crossed((x - centre) / scale)
-    x = np.concatenate([np.ones((len(x), 1)), x], 1)
+    x = np.concatenate([np.ones((len(x), 1)), (x - centre) / scale], 1)
     w = np.zeros(x.shape[1])
     ridge = np.full(len(w), 1.0)
     ridge[0] = 1e-6
@@ -190,7 +184,7 @@ def scores(model: Model, texts: list[bytes | None]) -> np.ndarray:
     if not model.weights:
         return np.full(len(texts), model.base)
     own = common.process_cache(f"toxic-{zlib.crc32(model.toxic)}-{zlib.crc32(model.ordinary)}", lambda: Compressors(model.toxic, model.ordinary))
-    x = crossed((measured(own, texts) - np.array(model.centre)) / np.array(model.scale))
+    x = (measured(own, texts) - np.array(model.centre)) / np.array(model.scale)
     # distances beyond those seen keep the order that the fit gives them
     return 1 / (1 + np.exp(-np.clip(model.weights[0] + x @ np.array(model.weights[1:]), -30, 30)))
 
@@ -209,18 +203,35 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
-def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", toxic_rows: int = TOXIC_ROWS, ordinary_rows: int = ORDINARY_ROWS) -> Model:
-    """A model from labelled rows that are not held out, at most about toxic_rows and ordinary_rows of them.
+def drawn(column: Column, share: float) -> Column:
+    """Whether a row is in a share of all, by 63 bits of a hash, so that a share of billions of rows still is one."""
+    return F.shiftrightunsigned(F.xxhash64(column), 1) <= F.lit(min(2**63 - 1, int(share * 2**63)))
+
+
+def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", toxic_rows: int = TOXIC_ROWS, ordinary_rows: int = ORDINARY_ROWS, train_bytes: int = TRAIN_BYTES) -> Model:
+    """A model from labelled rows that are not held out, at most about toxic_rows and ordinary_rows of them, and train_bytes of texts.
 
-    Null labels and ids are left out; of an id with several labels the largest counts.
+    Null labels and ids are left out; of an id with several labels the largest counts. An id with several texts trains
+    with all of them. Texts are whole; those that would exceed train_bytes, in the order of a hash, are left out.
     """
     known = labels.filter(labels[label_col].isin(0, 1) & labels[id_col].isNotNull() & ~held_out(labels[id_col])).groupBy(labels[id_col].alias("doc_id")).agg(F.max(label_col).alias("label"))
-    seen = {r["label"]: r["count"] for r in known.groupBy("label").count().collect()}
-    share = {label: min(1.0, most / max(1, seen.get(label, 0))) for label, most in ((1, toxic_rows), (0, ordinary_rows))}
-    part = lambda label: (F.col("label") == label) & (F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < int(1_000_000 * share[label]))
+    seen = {int(r["label"]): r["count"] for r in known.groupBy("label").count().collect()}  # two rows at most
+    share = {label: most / max(1, seen.get(label, 0)) for label, most in ((1, toxic_rows), (0, ordinary_rows))}
+    part = lambda label: (F.col("label") == label) & drawn(F.col("doc_id"), share[label])
     chosen = F.broadcast(known.filter(part(1) | part(0)))  # its size is bounded by the two parameters
-    rows = docs.select(docs[id_col].alias("doc_id"), docs[text_col].alias("text")).join(chosen, "doc_id").select("doc_id", "text", "label").collect()
-    return fitted([(r["doc_id"], (r["text"] or "").encode("utf-8", "replace"), int(r["label"])) for r in rows], share[0] / share[1])
+    rows = docs.select(docs[id_col].alias("doc_id"), docs[text_col].alias("text")).join(chosen, "doc_id").select("doc_id", "text", "label", F.octet_length("text").alias("size"))
+    if (rows.agg(F.sum("size")).first()[0] or 0) > train_bytes:
+        # the sizes of the chosen rows, some thousands, say up to which hash their texts fit
+        sizes, total, kept = rows.select("doc_id", "size", F.xxhash64("doc_id", "text").alias("hash")).orderBy("hash", "doc_id").collect(), 0, None
+        for r in sizes:
+            total += r["size"] or 0
+            if total > train_bytes:
+                break
+            kept = r["hash"]
+        rows = rows.filter(F.xxhash64("doc_id", "text") <= F.lit(kept)) if kept is not None else rows.limit(0)
+    texts = [(r["doc_id"], (r["text"] or "").encode("utf-8", "replace"), int(r["label"])) for r in rows.collect()]
+    got = {label: len({i for i, _, y in texts if y == label}) / max(1, seen.get(label, 0)) for label in (0, 1)}
+    return fitted(texts, got[0] / got[1] if got[0] and got[1] else 1.0)
 
 
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
