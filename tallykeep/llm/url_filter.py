@@ -1,13 +1,20 @@
 """URL filter: host and path rules, and gradient-boosted trees on lexical features where no rule fits.
 
 Only DataFrame and SQL functions and Spark's own tree learner run here. The labelled URLs are those that a rule
-decides; the trees learn from at most about TRAIN_ROWS distinct ones of them, chosen by a hash.
+decides; the trees learn from at most about TRAIN_ROWS distinct ones of them, chosen by a hash. Besides lengths, depth,
+digits, entropies and parameters a URL has statistics: how often, and with what share of blocked ones, the host's last
+label, the path's first directory, and both together are among the labelled URLs. A training row's statistics leave out
+the rows of its own fold, itself among them, and one fold is trained as if nothing of it had been seen, so that the trees
+also learn to judge hosts and directories that no labelled URL has.
 """
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 from pyspark.ml.classification import GBTClassifier
 from pyspark.ml.feature import VectorAssembler
+from pyspark.ml.functions import vector_to_array
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -83,39 +90,101 @@ def features(url: Column) -> dict[str, Column]:
     }
 
 
-def judge(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules=RULES, train_rows: int = TRAIN_ROWS, trees: int = 10, depth: int = 4, seed: int = 7) -> DataFrame:
+#: Folds of training rows; statistics are smoothed by so many rows of the mean.
+FOLDS, SMOOTHED = 5, 4
+
+
+def statistics_keys() -> dict[str, Column]:
+    suffix = F.substring_index(F.col("host"), ".", -1)
+    directory = F.substring_index(F.substring(F.col("path"), F.lit(2), F.length("path")), "/", 1)
+    return {"suffix": suffix, "directory": directory, "both": F.concat(suffix, F.lit("/"), directory)}
+
+
+@dataclass
+class Learned:
+    """Trees, the numbers of labelled and of blocked URLs for each value of a statistic, and the share of blocked ones. Without labels of both kinds there are no trees."""
+
+    model: object | None
+    totals: dict[str, DataFrame]
+    mean: float
+
+
+def drawn(column: Column, share: float) -> Column:
+    """Whether a row is in a share of all, by 63 bits of a hash, so that a share of billions of rows still is one."""
+    return F.shiftrightunsigned(F.xxhash64(column), 1) <= F.lit(min(2**63 - 1, int(share * 2**63)))
+
+
+def parsed(pages: DataFrame, id_col: str, url_col: str, rules) -> DataFrame:
+    """(page_id, url, host, path, rule, by_rule)."""
+    url = pages[url_col]
+    rows = pages.select(pages[id_col].alias("page_id"), url.alias("url"), host_of(url).alias("host"), path_of(url).alias("path"))
+    return rows.withColumn("rule", rule_of(F.col("host"), F.col("path"), rules)).withColumn("by_rule", verdict_of(F.col("rule"), rules))
+
+
+def labelled(rows: DataFrame) -> DataFrame:
+    """(url, host, path, label) of the distinct URLs that a rule decides; label 1 is block."""
+    decided = rows.filter("by_rule IS NOT NULL").groupBy("url").agg(*[F.first(c).alias(c) for c in ("host", "path", "by_rule")])
+    return decided.select("url", "host", "path", (F.col("by_rule") == "block").cast("double").alias("label"))
+
+
+def described(rows: DataFrame, counts: dict[str, tuple[Column, Column]], mean: float) -> DataFrame:
+    """rows with all features; counts: for each statistic the numbers of labelled and of blocked URLs."""
+    made = features(F.col("url"))
+    for name, (seen, block) in counts.items():
+        made |= {f"f_{name}_seen": F.log1p(seen), f"f_{name}_rate": (block + SMOOTHED * mean) / (seen + SMOOTHED)}
+    return rows.withColumns(made)
+
+
+def assembler() -> VectorAssembler:
+    return VectorAssembler(inputCols=[*features(F.lit("")), *[f"f_{n}_{x}" for n in statistics_keys() for x in ("seen", "rate")]], outputCol="features")
+
+
+def learned(train: DataFrame, trees: int, depth: int, seed: int) -> Learned:
+    """Trees from labelled URLs (url, host, path, label), a bounded number of them."""
+    about = train.agg(F.avg("label").alias("mean"), F.count_distinct("label").alias("kinds")).first()
+    if about["kinds"] < 2:
+        return Learned(None, {}, about["mean"] or 0.0)
+    folds = train.withColumn("fold", F.pmod(F.xxhash64("url", F.lit(seed)), F.lit(FOLDS)))
+    counts, totals = {}, {}
+    for name, key in statistics_keys().items():
+        # as many rows at most as there are training rows
+        by_fold = common.cut(folds.groupBy(key.alias(name), "fold").agg(F.count(F.lit(1)).cast("double").alias("n"), F.sum("label").alias("blocked")), f"url-{name}", 1)
+        totals[name] = by_fold.groupBy(name).agg(F.sum("n").alias(f"{name}_n"), F.sum("blocked").alias(f"{name}_blocked"))
+        own = by_fold.select(F.col(name).alias(f"{name}_own"), F.col("fold").alias(f"{name}_fold"), F.col("n").alias(f"{name}_own_n"), F.col("blocked").alias(f"{name}_own_blocked"))
+        folds = folds.join(totals[name], key == F.col(name), "left").join(own, (key == F.col(f"{name}_own")) & (F.col("fold") == F.col(f"{name}_fold")), "left").drop(name)
+        others = lambda c: F.when(F.col("fold") == 0, 0.0).otherwise(F.col(c.format("")) - F.col(c.format("own_")))
+        counts[name] = (others(name + "_{}n"), others(name + "_{}blocked"))
+    rows = assembler().transform(described(folds, counts, about["mean"])).select("features", "label").repartition(4)
+    return Learned(GBTClassifier(maxIter=trees, maxDepth=depth, seed=seed).fit(rows), totals, about["mean"])
+
+
+def scored(rows: DataFrame, known: Learned) -> DataFrame:
+    """rows(url, host, path) with p_block."""
+    if known.model is None:
+        return rows.withColumn("p_block", F.lit(1.0 if known.mean == 1 else 0.0))
+    counts = {}
+    for name, key in statistics_keys().items():
+        rows = rows.join(known.totals[name], key == F.col(name), "left").drop(name)
+        counts[name] = (F.coalesce(f"{name}_n", F.lit(0.0)), F.coalesce(f"{name}_blocked", F.lit(0.0)))
+    return known.model.transform(assembler().transform(described(rows, counts, known.mean))).withColumn("p_block", vector_to_array("probability")[1])
+
+
+def judge(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules=RULES, train_rows: int = TRAIN_ROWS, trees: int = 20, depth: int = 4, seed: int = 7) -> DataFrame:
     """(page_id, host, path, rule, verdict, p_block) for each row.
 
     verdict is the rule's, else the trees' (p_block of at least 0.5: block). Null URLs and those without :// have
     empty hosts and paths, fit no rule and are judged by their features. Without labels of both kinds the trees can't
-    be trained: the verdict is then the only label seen, or allow. Rows are kept as they are, repeated ones too.
+    be trained: the verdict is then the only label seen, or allow. Rows are kept as they are, repeated ones too. URLs
+    of any length are read whole.
     """
-    url = pages[url_col]
-    rows = pages.select(pages[id_col].alias("page_id"), url.alias("url"), host_of(url).alias("host"), path_of(url).alias("path"))
-    rows = rows.withColumn("rule", rule_of(F.col("host"), F.col("path"), rules)).withColumn("by_rule", verdict_of(F.col("rule"), rules))
-    labelled = rows.filter("by_rule IS NOT NULL").groupBy("url").agg(F.first("host").alias("host"), F.first("path").alias("path"), F.first("by_rule").alias("by_rule"))
-    n = labelled.count()
-    share = min(1.0, train_rows / n) if n else 0.0
-    chosen = common.cut(labelled.filter(F.pmod(F.xxhash64("url"), F.lit(1_000_000)) < int(share * 1_000_000)).select("url", "host", "path", (F.col("by_rule") == "block").cast("double").alias("label")), "url-train")
-    last = F.substring_index(F.col("host"), ".", -1)
-    # statistics of the host's last label, smoothed towards the mean; as many rows as the sample has such labels
-    mean = F.avg("label")
-    suffixes = common.cut(chosen.groupBy(last.alias("suffix")).agg(F.count(F.lit(1)).cast("double").alias("s_seen"), F.sum("label").alias("s_block")), "url-suffix")
-    found = chosen.agg(mean.alias("mean"), F.count_distinct("label").alias("kinds")).first()
-    if found["kinds"] < 2:
-        only = F.lit(1.0 if found["mean"] == 1 else 0.0)
-        return rows.select("page_id", "host", "path", "rule", F.coalesce("by_rule", F.when(only == 1.0, "block").otherwise("allow")).alias("verdict"), only.alias("p_block"))
-
-    def with_features(df: DataFrame) -> DataFrame:
-        joined = df.join(suffixes, last == F.col("suffix"), "left")
-        seen, block = F.coalesce("s_seen", F.lit(0.0)), F.coalesce("s_block", F.lit(0.0))
-        return joined.withColumns({**features(F.col("url")), "f_suffix_seen": F.log1p(seen), "f_suffix_rate": (block + 4 * found["mean"]) / (seen + 4)}).drop("suffix", "s_seen", "s_block")
-
-    names = [*features(F.lit("")), "f_suffix_seen", "f_suffix_rate"]
-    assemble = VectorAssembler(inputCols=names, outputCol="features")
-    train = assemble.transform(with_features(chosen)).select("features", "label").repartition(4)
-    model = GBTClassifier(maxIter=trees, maxDepth=depth, seed=seed).fit(train)
-    from pyspark.ml.functions import vector_to_array
-
-    judged = model.transform(assemble.transform(with_features(rows))).withColumn("p_block", vector_to_array("probability")[1])
+    rows = parsed(pages, id_col, url_col, rules)
+    known = labelled(rows)
+    chosen = common.cut(known.filter(drawn(F.col("url"), train_rows / max(1, known.count()))), "url-train", 4)
+    judged = scored(rows, learned(chosen, trees, depth, seed))
     return judged.select("page_id", "host", "path", "rule", F.coalesce("by_rule", F.when(F.col("p_block") >= 0.5, "block").otherwise("allow")).alias("verdict"), "p_block")
+
+
+def held_out(pages: DataFrame, url_col: str = "url", rules=RULES, every: int = 4, trees: int = 20, depth: int = 4, seed: int = 7) -> DataFrame:
+    """(url, label, p_block) of every so many distinct labelled URLs, by trees that learned from the others."""
+    known = labelled(parsed(pages, url_col, url_col, rules)).withColumn("part", F.pmod(F.xxhash64("url", F.lit("held out")), F.lit(every)))
+    return scored(known.filter("part = 0").drop("part"), learned(known.filter("part <> 0").drop("part"), trees, depth, seed)).select("url", "label", "p_block")
