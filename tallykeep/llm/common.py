@@ -25,9 +25,11 @@ ship(__name__)
 
 
 def shared_dir(spark: SparkSession, tag: str) -> str:
-    """A new folder under spark.checkpoint.dir; only where that is unset (tests, one machine) under a temporary one."""
+    """A new folder under spark.checkpoint.dir; a temporary one only where that is unset on a local master, where all run on one machine."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not base:
+        if not spark.sparkContext.master.startswith("local["):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         own = getattr(spark, "_tallykeep_tmp", None)
         if own is None:
             own = spark._tallykeep_tmp = tempfile.mkdtemp(prefix="tallykeep-")

@@ -312,7 +312,7 @@ def scan_batches(rules: tuple[Rule, ...]):
 
     def run(batches):
         common.task_of("secrets")
-        scanner = Scanner(rules)
+        scanner = common.process_cache(f"scanner-{hash(rules)}", lambda: Scanner(rules))  # built once in a process
         for batch in batches:
             texts = batch.column(1).cast(pa.binary()).to_pylist()
             rows = []

@@ -155,14 +155,21 @@ def test_urls(spark):
     assert url_filter.judge(few.limit(0)).count() == 0
 
 
-def test_url_trees_learn_the_rules(spark):
-    """Held out: on URLs that rules decide, trees trained on the other half agree with them."""
-    pages = spark.read.parquet(f"{MEDIUM}/pages.parquet").select("page_id", "url")
-    hide = F.when(F.col("page_id") % 2 == 0, F.regexp_replace("url", "^(https?)://", "$1://")).otherwise(F.col("url"))
-    rules = [r for r in url_filter.RULES if r[0] != "net"] + [("net", "/es/", "block"), ("net", "/fr/", "block")]
-    rows = url_filter.judge(pages.withColumn("url", hide), rules=tuple(rules)).filter("rule IS NOT NULL").collect()
-    right = [(r.p_block >= 0.5) == (r.verdict == "block") for r in rows]
-    assert sum(right) / len(right) > 0.9
+def test_url_trees_on_held_out_urls(spark):
+    """Labelled URLs that neither the trees nor their statistics have seen; and URLs without a rule get both verdicts."""
+    pages = spark.read.parquet("/root/testdata/sf0.1/pages.parquet").select("page_id", "url")
+    rows = url_filter.held_out(pages).collect()
+    blocked = np.mean([r.label for r in rows])
+    assert len(rows) > 200 and 0.1 < blocked < 0.9
+    assert np.mean([(r.p_block >= 0.5) == (r.label == 1) for r in rows]) > max(0.9, blocked, 1 - blocked)
+    free = Counter(r.verdict for r in url_filter.judge(pages).filter("rule IS NULL").collect())
+    assert min(free["allow"], free["block"]) > 20
+
+
+def test_very_long_urls(spark):
+    urls = ["http://a.com/" + "x" * 2_000_000, "https://b.net/es/" + "1?" * 500_000, "http://" + "h" * 1_000_000 + ".org/"]
+    rows = url_filter.judge(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")).collect()
+    assert sorted((r.page_id, r.rule, len(r.path)) for r in rows)[:2] == [(0, "com/", 2_000_001), (1, "net/es/", 5)]
 
 
 # warc
@@ -507,7 +514,7 @@ def test_toxicity(spark, odd, nothing):
     model = toxicity.train(docs, labels)
     rows = toxicity.score(docs, model).join(labels, "doc_id").filter(toxicity.held_out(F.col("doc_id"))).collect()
     toxic, plain = [r.score for r in rows if r.toxic], [r.score for r in rows if not r.toxic]
-    assert np.mean([(a > b) + 0.5 * (a == b) for a in toxic for b in plain]) > 0.65  # 51 toxic rows in all
+    assert np.mean([(a > b) + 0.5 * (a == b) for a in toxic for b in plain]) > 0.75  # 51 toxic rows in all
     assert np.mean([s >= toxicity.THRESHOLD for s in plain]) < 0.1
     scores = [r.score for r in toxicity.score(odd, model).collect()]
     assert len(scores) == odd.count() and all(0 <= s <= 1 for s in scores)
@@ -523,6 +530,45 @@ def test_toxicity_never_learns_from_held_out_rows(spark):
     assert toxicity.train(docs, labels) == toxicity.train(docs, flipped)
 
 
+def test_toxicity_scores_follow_from_single_windows(spark, odd):
+    """Windows cut and compressed one by one, and the features and the score computed from their lengths."""
+    import zstandard
+
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choice("aeioulmnrst") for _ in range(rng.randint(2, 8)))
+    vocabulary, bad = [word() for _ in range(300)], [word() + "x" for _ in range(12)]
+    text = lambda y: " ".join(rng.choice(bad) if y and rng.random() < 0.1 else rng.choice(vocabulary) for _ in range(rng.randint(3, 60))).encode()
+    rows = [(i, text(i % 3 == 0), int(i % 3 == 0)) for i in range(900)]
+    model = toxicity.fitted(rows)
+    how = zstandard.ZstdCompressionParameters(window_log=17, hash_log=16, chain_log=16, search_log=4, min_match=4, strategy=zstandard.STRATEGY_GREEDY, write_content_size=0, write_checksum=0, write_dict_id=0)
+    sides = [zstandard.ZstdCompressor(dict_data=zstandard.ZstdCompressionDict(d, dict_type=zstandard.DICT_TYPE_RAWCONTENT), compression_params=how) for d in (model.toxic, model.ordinary)]
+    tests = [text(y) for y in (0, 1) * 20] + [b"", b"  ", b"one", b"One two THREE four five", b"a b c d e f"]
+    scores = toxicity.scores(model, tests)
+    for t, score in zip(tests, scores):
+        words = t.lower().split()
+        cuts = [t.lower()[m[0].start() : m[-1].end()] + b" " for m in ([*re.finditer(rb"[^ ]+", t)][i : i + 5] for i in range(0, max(1, len(words) - 1), 4)) if m]
+        gap = sorted((len(sides[1].compress(c)) - len(sides[0].compress(c)) for c in cuts), reverse=True)
+        x = np.zeros(toxicity.FEATURES)
+        if gap:
+            x[:6] = [gap[0], gap[min(1, len(gap) - 1)], gap[min(2, len(gap) - 1)], np.mean(gap), np.std(gap), np.log1p(len(gap))]
+            for k, least in enumerate(toxicity.STEPS):
+                x[6 + 2 * k], x[7 + 2 * k] = np.mean([g >= least for g in gap]), np.log1p(sum(g >= least for g in gap))
+        want = 1 / (1 + np.exp(-(model.weights[0] + ((x - model.centre) / model.scale) @ np.array(model.weights[1:]))))
+        assert abs(score - want) < 1e-9, t
+    assert scores[1:40:2].mean() > scores[:40:2].mean() + 0.3
+
+
+def test_toxicity_learns_from_a_bounded_sample(spark):
+    """A share of billions is still a share; texts beyond the bytes are left out."""
+    ids = spark.range(20_000).select(F.col("id").cast("string").alias("x"))
+    assert 0.45 < ids.filter(toxicity.drawn(F.col("x"), 0.5)).count() / 20_000 < 0.55
+    assert ids.filter(toxicity.drawn(F.col("x"), 1.0)).count() == ids.filter(url_filter.drawn(F.col("x"), 7.0)).count() == 20_000
+    assert toxicity.drawn(F.col("x"), 1e-12) is not None and int(1e-12 * 2**63) > 0
+    docs, labels = spark.read.parquet(f"{MEDIUM}/documents.parquet"), spark.read.parquet(f"{MEDIUM}/labels.parquet")
+    few = toxicity.train(docs, labels, train_bytes=100_000)
+    assert few != toxicity.train(docs, labels) and toxicity.train(docs, labels, train_bytes=0).weights == ()
+
+
 # queries
 @pytest.mark.parametrize("name", ["op3_secret_automaton", "op4_systematic_mix", "op7_warc_segments", "op9_passage_automata", "op10_prefix_decontamination", "op2_minhash_inverted_join"])
 def test_same_as_sql(spark, name):
