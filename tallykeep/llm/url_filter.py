@@ -4,8 +4,8 @@ Only DataFrame and SQL functions and Spark's own tree learner run here. The labe
 decides; the trees learn from at most about TRAIN_ROWS distinct ones of them, chosen by a hash. Besides lengths, depth,
 digits, entropies and parameters a URL has statistics: how often, and with what share of blocked ones, the host's last
 label, the path's first directory, and both together are among the labelled URLs. A training row's statistics leave out
-the rows of its own fold, itself among them, and one fold is trained as if nothing of it had been seen, so that the trees
-also learn to judge hosts and directories that no labelled URL has.
+the rows of its own fold, itself among them, and each fold but one is trained as if other statistics of it were unseen, so
+that the trees also learn to judge hosts and directories, and pairs of them, that no labelled URL has.
 """
 
 from __future__ import annotations
@@ -90,8 +90,9 @@ def features(url: Column) -> dict[str, Column]:
     }
 
 
-#: Folds of training rows; statistics are smoothed by so many rows of the mean.
+#: Folds of training rows; statistics are smoothed by so many rows of the mean; the folds in which a statistic is hidden.
 FOLDS, SMOOTHED = 5, 4
+HIDDEN = {"suffix": (0, 1), "directory": (0, 2), "both": (0, 1, 2, 3)}
 
 
 def statistics_keys() -> dict[str, Column]:
@@ -152,7 +153,7 @@ def learned(train: DataFrame, trees: int, depth: int, seed: int) -> Learned:
         totals[name] = by_fold.groupBy(name).agg(F.sum("n").alias(f"{name}_n"), F.sum("blocked").alias(f"{name}_blocked"))
         own = by_fold.select(F.col(name).alias(f"{name}_own"), F.col("fold").alias(f"{name}_fold"), F.col("n").alias(f"{name}_own_n"), F.col("blocked").alias(f"{name}_own_blocked"))
         folds = folds.join(totals[name], key == F.col(name), "left").join(own, (key == F.col(f"{name}_own")) & (F.col("fold") == F.col(f"{name}_fold")), "left").drop(name)
-        others = lambda c: F.when(F.col("fold") == 0, 0.0).otherwise(F.col(c.format("")) - F.col(c.format("own_")))
+        others = lambda c, name=name: F.when(F.col("fold").isin(*HIDDEN[name]), 0.0).otherwise(F.col(c.format("")) - F.col(c.format("own_")))
         counts[name] = (others(name + "_{}n"), others(name + "_{}blocked"))
     rows = assembler().transform(described(folds, counts, about["mean"])).select("features", "label").repartition(4)
     return Learned(GBTClassifier(maxIter=trees, maxDepth=depth, seed=seed).fit(rows), totals, about["mean"])
