@@ -2,7 +2,7 @@
 
 Both phases over the dense fact: the batch grows with a fixed fact, the fact grows with a fixed batch, for updating and
 inserting batches; with and without the lattice, against recomputing and regrouping, in every fold mode. A time is that
-of writing all four results nowhere; views and facts before the batch are written to files first.
+of writing all four results to files, several at once where none waits for another; views, facts and the batch are in files.
 """
 
 from __future__ import annotations
@@ -22,11 +22,10 @@ VIEWS = [V1, V2R, V3, V4]
 REPEATS = 3
 
 
-def seconds(make, repeats: int | None = None) -> float:
+def seconds(do, repeats: int | None = None) -> float:
     def once() -> float:
         began = time.perf_counter()
-        for df in make():
-            df.write.format("noop").mode("overwrite").save()
+        do()
         return time.perf_counter() - began
 
     return statistics.median(once() for _ in range(repeats or REPEATS))
@@ -52,21 +51,24 @@ class Run:
         old = {n: self.saved(df) for n, df in planner.rematerialize(graph, workloads.plain(fact), path=f"{self.path}/kept").items()}
         deltas = {n: self.saved(df) for n, df in planner.propagate_all(graph, batch, path=f"{self.path}/kept").items()}
         base = fold.Base(new, self.schema)
-        keep = lambda: f"{self.path}/kept"
+        save, scratch = planner.saved(f"{self.path}/kept"), f"{self.path}/scratch"
+        written = lambda make: seconds(lambda: planner.each_saved({v.name: make(v) for v in VIEWS}, save))
+        folded = lambda v, **how: fold.apply_delta(v, old[v.name], deltas[v.name], base, **how)
         out = {
-            "propagate, lattice": seconds(lambda: planner.propagate_all(graph, batch, path=keep()).values()),
-            "propagate, no lattice": seconds(lambda: planner.propagate_all(graph, batch, reuse=False).values()),
-            "refresh, general": seconds(lambda: [fold.apply_delta(v, old[v.name], deltas[v.name], base) for v in VIEWS]),
+            "propagate, lattice": seconds(lambda: planner.propagate_all(graph, batch, save=save)),
+            "propagate, no lattice": seconds(lambda: planner.propagate_all(graph, batch, reuse=False, save=save)),
+            "refresh, general": written(folded),
         }
         if kind == "updating":
-            out["refresh, deleted extreme"] = seconds(lambda: [fold.apply_delta(v, old[v.name], deltas[v.name], base, test="tight") for v in VIEWS])
+            out["refresh, deleted extreme"] = written(lambda v: folded(v, test="tight"))
+            out["refresh, from finer views"] = seconds(lambda: planner.refresh_all(graph, old, deltas, batch, base, save, scratch))
         else:
-            out["refresh, insert-only"] = seconds(lambda: [fold.apply_delta(v, old[v.name], deltas[v.name], insert_only=True) for v in VIEWS])
+            out["refresh, insert-only"] = written(lambda v: folded(v, insert_only=True))
             # what is written where groups are appended: the new rows alone
-            out["refresh, appended where new"] = seconds(lambda: [fold.as_rows(v, deltas[v.name]) if "ship_day" in v.keys else fold.apply_delta(v, old[v.name], deltas[v.name], insert_only=True) for v in VIEWS])
-        out["recompute, lattice"] = seconds(lambda: planner.rematerialize(graph, new, path=keep()).values())
-        out["recompute, direct"] = seconds(lambda: planner.rematerialize(graph, new, reuse=False).values())
-        out["regroup touched"] = seconds(lambda: [baselines.regroup_touched(v, old[v.name], batch, new, self.schema) for v in VIEWS])
+            out["refresh, appended where new"] = written(lambda v: fold.as_rows(v, deltas[v.name]) if "ship_day" in v.keys else folded(v, insert_only=True))
+        out["recompute, lattice"] = seconds(lambda: planner.rematerialize(graph, new, save=save))
+        out["recompute, direct"] = seconds(lambda: planner.rematerialize(graph, new, reuse=False, save=save))
+        out["regroup touched"] = written(lambda v: baselines.regroup_touched(v, old[v.name], batch, new, self.schema))
         return out
 
 

@@ -6,7 +6,7 @@ import uuid
 from collections.abc import Callable
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
-from functools import reduce
+from functools import partial, reduce
 
 from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from tallykeep.functions.augment import present, stored
 from tallykeep.operators import baselines, changes
 from tallykeep.operators.delta import MERGE, compose, derive_delta, merges
-from tallykeep.operators.fold import Base, as_rows, choose_mode, fold
+from tallykeep.operators.fold import Base, as_rows, choose_mode, determined, fold
 from tallykeep.plans.lattice import Edge, ViewGraph, roll
 from tallykeep.sources.store import ViewStore
 from tallykeep.spec import AggView, ChangeBatch, StarSchema, Stored
@@ -117,26 +117,45 @@ def evaluated(graph: ViewGraph, top: Callable[[AggView], DataFrame], down: Calla
         ready = [n for n in todo if parents[n] is None or parents[n].parent in out]
         rows = {n: top(graph.views[n]) if parents[n] is None else down(out[parents[n].parent], parents[n], graph.views[parents[n].parent], graph.views[n]) for n in ready}
         store = [n for n in ready if save and (all_saved or users[n] > 1)]
-        with ThreadPoolExecutor(max(1, min(4, len(store)))) as pool:
-            rows |= dict(zip(store, pool.map(lambda n: save(n, rows[n]), store)))
-        out |= rows
+        out |= rows | at_once({n: partial(save, n, rows[n]) for n in store})
         todo = [n for n in todo if n not in rows]
     return {n: out[n] for n in graph.order()}
 
 
+def at_once(work: dict[str, Callable[[], object]]) -> dict:
+    """What each of these gives; up to four run at a time, so that the jobs of one fill what those of another leave free."""
+    with ThreadPoolExecutor(max(1, min(4, len(work)))) as pool:
+        return dict(zip(work, pool.map(lambda do: do(), work.values())))
+
+
+def each_saved(rows: dict[str, DataFrame], save: Callable[[str, DataFrame], DataFrame] | None) -> dict[str, DataFrame]:
+    return at_once({n: partial(save, n, df) for n, df in rows.items()}) if save else rows
+
+
 def propagate_all(graph: ViewGraph, batch: ChangeBatch, parents: dict[str, Edge | None] | None = None, reuse: bool = True, path: str | None = None, save: Callable[[str, DataFrame], DataFrame] | None = None) -> dict[str, DataFrame]:
     """The net delta of every view: along one edge each, or with reuse False all from the batch. Deltas with several children are written under path; with save all are saved by it."""
     if not reuse:
-        return {n: (save or (lambda _, d: d))(n, derive_delta(v, batch, graph.schema)) for n, v in graph.views.items()}
+        return each_saved({n: derive_delta(v, batch, graph.schema) for n, v in graph.views.items()}, save)
     return evaluated(graph, lambda v: derive_delta(v, batch, graph.schema), lambda rows, e, p, c: roll(rows, e, p, c, graph.schema, delta=True), parents, None, save or (saved(f"{path}/deltas") if path else None), save is not None)
 
 
-def refresh_all(graph: ViewGraph, old: dict[str, DataFrame], deltas: dict[str, DataFrame], batch: ChangeBatch, base: Base) -> dict[str, DataFrame]:
-    """All views after the batch, parents before children: groups are recomputed from a parent that is refreshed already where there is one, else from the base."""
-    out: dict[str, DataFrame] = {}
-    for n in graph.order():
-        out[n] = fold(graph.views[n], old[n], deltas[n], batch, base_for(graph, n, out, base))
-    return out
+def refresh_all(graph: ViewGraph, old: dict[str, DataFrame], deltas: dict[str, DataFrame], batch: ChangeBatch, base: Base, save: Callable[[str, DataFrame], DataFrame] | None = None, scratch: str | None = None) -> dict[str, DataFrame]:
+    """All views after the batch; groups are recomputed from a finer view that is refreshed already where there is one, else from the base. With save all are saved by it, several at once."""
+
+    def one(n: str, done: dict[str, DataFrame], source: Edge | None) -> DataFrame:
+        rows = fold(graph.views[n], old[n], deltas[n], batch, base_of(graph, done, source, base), scratch)
+        return save(n, rows) if save else rows
+
+    return in_waves(repair_edges(graph, batch), one)
+
+
+def in_waves(sources: dict[str, Edge | None], one: Callable[[str, dict, Edge | None], object]) -> dict:
+    """one(view, what is done so far, its edge) of every view; a view only waits for the parent that it is repaired from."""
+    out: dict = {}
+    while todo := [n for n in sources if n not in out]:
+        ready = [n for n in todo if sources[n] is None or sources[n].parent in out]
+        out |= at_once({n: partial(one, n, dict(out), sources[n]) for n in ready})
+    return {n: out[n] for n in sources}
 
 
 @dataclass(frozen=True)
@@ -152,17 +171,21 @@ class Refreshed:
         return roll(self.rows, self.edge, self.parent, view, self.schema, groups=groups)
 
 
-def base_for(graph: ViewGraph, name: str, done: dict[str, DataFrame], base: Base) -> Base | Refreshed:
-    """The finer view with the fewest joins among those that are refreshed, which is smaller than the fact; else the base."""
+def repair_edges(graph: ViewGraph, batch: ChangeBatch) -> dict[str, Edge | None]:
+    """For each view whose groups may have to be recomputed the edge from the finer view with the fewest joins, which is smaller than the fact; None for others."""
     order = graph.order()
-    found = min((e for e in graph.parents(name) if e.parent in done), key=lambda e: (len(e.dims) + len(e.levels), -order.index(e.parent)), default=None)
-    return Refreshed(done[found.parent], found, graph.views[found.parent], graph.schema) if found else base
+    lossy = lambda v: not batch.insert_only and any(c.kind in ("min", "max") and not determined(c, v) for c in stored(v))
+    return {n: min(graph.parents(n), key=lambda e: (len(e.dims) + len(e.levels), -order.index(e.parent)), default=None) if lossy(graph.views[n]) else None for n in order}
+
+
+def base_of(graph: ViewGraph, done: dict[str, DataFrame], source: Edge | None, base: Base) -> Base | Refreshed:
+    return base if source is None else Refreshed(done[source.parent], source, graph.views[source.parent], graph.schema)
 
 
 def rematerialize(graph: ViewGraph, fact: DataFrame, parents: dict[str, Edge | None] | None = None, reuse: bool = True, path: str | None = None, save: Callable[[str, DataFrame], DataFrame] | None = None) -> dict[str, DataFrame]:
     """All views anew: along the graph, or with reuse False each from the fact. Views with several children are written under path; with save all are saved by it."""
     if not reuse:
-        return {n: (save or (lambda _, d: d))(n, baselines.materialize(v, fact, graph.schema)) for n, v in graph.views.items()}
+        return each_saved({n: baselines.materialize(v, fact, graph.schema) for n, v in graph.views.items()}, save)
     return evaluated(graph, lambda v: baselines.materialize(v, fact, graph.schema), lambda rows, e, p, c: roll(rows, e, p, c, graph.schema), parents, None, save or (saved(f"{path}/views") if path else None), save is not None)
 
 
@@ -278,17 +301,19 @@ class Maintainer:
         return version
 
     def refresh(self, found: DeltaSet, base: Base) -> int:
-        """All views fold, parents first, and are published as one version. Views whose batch has only new groups get files added."""
-        old, new, after = self.store.manifest(), {}, {}
+        """All views fold, several at once, and are published as one version. A view with extremes waits for the finer view that it is repaired from. Views whose batch has only new groups get files added."""
+        old = self.store.manifest()
         if set(found.batch_ids) <= set(old["batches"]):
             return old["version"]
-        for n in self.graph.order():
+
+        def one(n: str, done: dict[str, dict], source: Edge | None) -> dict:
             view = self.graph.views[n]
             if choose_mode(view, found.batch)["mode"] == "append":
-                new[n] = self.store.added(n, as_rows(view, found.deltas[n]), view.keys, old)
-            else:
-                new[n] = self.store.fold_touched(view, found.deltas[n], found.batch, base_for(self.graph, n, after, base), old)
-            after[n] = self.store.rows_of(new[n])
+                return self.store.added(n, as_rows(view, found.deltas[n]), view.keys, old)
+            after = {p: self.store.rows_of(made) for p, made in done.items() if source is not None and p == source.parent}
+            return self.store.fold_touched(view, found.deltas[n], found.batch, base_of(self.graph, after, source, base), old)
+
+        new = in_waves(repair_edges(self.graph, found.batch), one)
         version = self.store.publish(new, found.batch_ids)
         self.store.clear_scratch()
         return version

@@ -88,7 +88,10 @@ def test_every_delta_is_computed_once(spark, sf_dir, tmp_path):
     for name in found:
         assert same_rows(found[name], direct[name])
     old = planner.rematerialize(graph, workloads.plain(fact), path=str(tmp_path))
-    base = planner.base_for(graph, "supp_brand", old, fold.Base(workloads.plain(fact), schema))
+    edges = planner.repair_edges(graph, batch)
+    assert {n: e and e.parent for n, e in edges.items()} == {"supp_part_day": None, "nation_day": None, "supp_brand": "supp_part_day", "region": None}
+    assert not any(planner.repair_edges(graph, ChangeBatch(batch.ins, None)).values())
+    base = planner.base_of(graph, old, edges["supp_brand"], fold.Base(workloads.plain(fact), schema))
     groups = old["supp_brand"].select("l_suppkey", "p_brand").limit(7)
     again = fold.repair(workloads.V3, groups, base)
     assert not reads(again, "lineitem") and again.count() == 7
