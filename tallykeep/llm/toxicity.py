@@ -15,7 +15,7 @@ from __future__ import annotations
 
 import zlib
 from collections import Counter
-from dataclasses import dataclass
+from dataclasses import asdict, dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -180,6 +180,29 @@ def fitted(rows: list[tuple[int, bytes, int]], odds: float = 1.0) -> Model:
     return Model(model.toxic, model.ordinary, tuple(centre), tuple(scale), tuple(w), base)
 
 
+#: The columns of a Model.
+MODEL = "toxic binary, ordinary binary, centre array<double>, scale array<double>, weights array<double>, base double"
+
+
+def fitting(seen: dict[int, int]):
+    """A row of MODEL from all (id, text, label) of a task. seen: labelled rows in the corpus, by label."""
+
+    def run(batches):
+        common.task_of("toxicity")
+        rows = []
+        for batch in batches:
+            ids, texts, labels = batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist(), batch.column(2).to_pylist()
+            rows += [(i, t or b"", int(y)) for i, t, y in zip(ids, texts, labels)]
+        got = {label: len({i for i, _, y in rows if y == label}) / max(1, seen.get(label, 0)) for label in (0, 1)}
+        model = asdict(fitted(rows, got[0] / got[1] if got[0] and got[1] else 1.0))
+        yield pa.RecordBatch.from_arrays(
+            [pa.array([v], pa.binary() if isinstance(v, bytes) else pa.float64() if isinstance(v, float) else pa.list_(pa.float64())) for v in model.values()],
+            list(model),
+        )
+
+    return run
+
+
 def scores(model: Model, texts: list[bytes | None]) -> np.ndarray:
     if not model.weights:
         return np.full(len(texts), model.base)
@@ -212,7 +235,8 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     """A model from labelled rows that are not held out, at most about toxic_rows and ordinary_rows of them, and train_bytes of texts.
 
     Null labels and ids are left out; of an id with several labels the largest counts. An id with several texts trains
-    with all of them. Texts are whole; those that would exceed train_bytes, in the order of a hash, are left out.
+    with all of them. Texts are whole; those that would exceed train_bytes, in the order of a hash, are left out. One
+    task fits the model, and only that comes to the driver.
     """
     known = labels.filter(labels[label_col].isin(0, 1) & labels[id_col].isNotNull() & ~held_out(labels[id_col])).groupBy(labels[id_col].alias("doc_id")).agg(F.max(label_col).alias("label"))
     seen = {int(r["label"]): r["count"] for r in known.groupBy("label").count().collect()}  # two rows at most
@@ -229,9 +253,11 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
                 break
             kept = r["hash"]
         rows = rows.filter(F.xxhash64("doc_id", "text") <= F.lit(kept)) if kept is not None else rows.limit(0)
-    texts = [(r["doc_id"], (r["text"] or "").encode("utf-8", "replace"), int(r["label"])) for r in rows.collect()]
-    got = {label: len({i for i, _, y in texts if y == label}) / max(1, seen.get(label, 0)) for label in (0, 1)}
-    return fitted(texts, got[0] / got[1] if got[0] and got[1] else 1.0)
+    made = rows.select("doc_id", "text", "label").repartition(1).mapInArrow(common.tidy(fitting(seen)), MODEL).collect()
+    if not made:  # no partition of an empty table
+        return fitted([])
+    r = made[0]
+    return Model(bytes(r["toxic"]), bytes(r["ordinary"]), tuple(r["centre"]), tuple(r["scale"]), tuple(r["weights"]), r["base"])
 
 
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -4,10 +4,12 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import os
 import random
 import re
 import zlib
 from collections import Counter, defaultdict
+from dataclasses import replace
 
 import numpy as np
 import pytest
@@ -569,6 +571,20 @@ def test_toxicity_learns_from_a_bounded_sample(spark):
     assert few != toxicity.train(docs, labels) and toxicity.train(docs, labels, train_bytes=0).weights == ()
 
 
+def test_toxicity_is_fitted_in_a_task(spark, monkeypatch):
+    """The driver gets the model, not the texts; it is the model of those texts."""
+    docs, labels = spark.read.parquet(f"{MEDIUM}/documents.parquet"), spark.read.parquet(f"{MEDIUM}/labels.parquet")
+    known = labels.filter(F.col("toxic").isin(0, 1) & ~toxicity.held_out(F.col("doc_id"))).select("doc_id", "toxic")
+    rows = [(r.doc_id, (r.text or "").encode(), r.toxic) for r in docs.join(known, "doc_id").select("doc_id", "text", "toxic").collect()]
+    seen, got = Counter(r.toxic for r in known.collect()), {y: len({i for i, _, x in rows if x == y}) for y in (0, 1)}
+    assert 0 < seen[1] <= toxicity.TOXIC_ROWS and 0 < seen[0] <= toxicity.ORDINARY_ROWS  # so all are drawn
+    want = toxicity.fitted(rows, (got[0] / seen[0]) / (got[1] / seen[1]))
+    real = toxicity.fitted
+    monkeypatch.setattr(toxicity, "fitted", lambda rows, odds=1.0: replace(real(rows, odds), base=float(os.getpid())))
+    model = toxicity.train(docs, labels)
+    assert model.base != os.getpid() and replace(model, base=want.base) == want
+
+
 # queries
 @pytest.mark.parametrize("name", ["op3_secret_automaton", "op4_systematic_mix", "op7_warc_segments", "op9_passage_automata", "op10_prefix_decontamination", "op2_minhash_inverted_join"])
 def test_same_as_sql(spark, name):
