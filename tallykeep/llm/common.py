@@ -7,6 +7,7 @@ import gc
 import sys
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -170,12 +171,41 @@ def chunks(texts: list[bytes | None], limit: int = CHUNK):
         yield first, len(texts)
 
 
+#: Bytes of an Arrow batch that goes to Python, about, where small_batches holds.
+BATCH_BYTES = 4 << 20
+
+
+@contextmanager
+def small_batches(spark: SparkSession):
+    """Python tasks of what is written or collected inside get their rows in batches of about BATCH_BYTES, unless the session has a limit of its own.
+
+    A task has two batches at a time in Python and one in the JVM; by Spark's default each holds up to 10,000 rows.
+    """
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if own := spark.conf.get(key, None) is None:
+        spark.conf.set(key, str(BATCH_BYTES))
+    try:
+        yield
+    finally:
+        if own:
+            spark.conf.unset(key)
+
+
+def unheld(batches):
+    """The batches; Arrow's pool gives back what it keeps of those before, which else adds up."""
+    for batch in batches:
+        yield batch
+        del batch
+        pa.default_memory_pool().release_unused()
+
+
 def tidy(run):
-    """run(batches) as a task that gives memory back to the system when it ends; an idle worker process would keep it."""
+    """run(batches) as a task that gives memory back to the system, Arrow's too, when it ends; an idle worker process would keep it."""
 
     def tidied(batches):
-        yield from run(batches)
+        yield from run(unheld(batches))
         gc.collect()
+        pa.default_memory_pool().release_unused()
         try:
             ctypes.CDLL(None).malloc_trim(0)
         except (AttributeError, OSError):

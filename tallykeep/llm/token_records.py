@@ -99,7 +99,7 @@ class Places:
         if 2 * (self.n + len(hashes)) > len(self.keys):
             used = self.keys != 0
             keys, values = self.keys[used], self.values[used]
-            size = 1 << int(4 * (self.n + len(hashes))).bit_length()
+            size = 1 << int(2 * (self.n + len(hashes))).bit_length()
             self.keys, self.values = np.zeros(size, np.uint64), np.zeros(size, np.int32)
             self.put(keys, values)
         self.put(hashes, np.arange(self.n, self.n + len(hashes), dtype=np.int32))
@@ -288,7 +288,8 @@ def write_records(docs: DataFrame, path: str, tokenizer_file: str, end_id: int =
     n = partitions or max(int(spark.conf.get("spark.sql.shuffle.partitions")), min(200_000, size >> 26))
     ordered = rows.repartitionByRange(n, F.col("doc_id").asc()).sortWithinPartitions("doc_id")
     out = ordered.mapInArrow(common.tidy(framing(config, end_id)), "value binary")
-    out.select(F.col("value").cast("string").alias("value")).write.option("lineSep", "\n").text(path)
+    with common.small_batches(spark):
+        out.select(F.col("value").cast("string").alias("value")).write.option("lineSep", "\n").text(path)
 
 
 def scan_records(spark: SparkSession, path: str, with_ids: bool = False) -> DataFrame:

@@ -14,7 +14,6 @@ so that both compress an ordinary window alike and a distance is due to toxic te
 from __future__ import annotations
 
 import zlib
-from collections import Counter
 from dataclasses import asdict, dataclass
 
 import numpy as np
@@ -38,6 +37,8 @@ REPEATED = 3
 STEPS = (2, 4)
 #: A word is telling from so many different words before it on, so many times the ordinary share, and such a log-likelihood ratio.
 LEAST_SEEN, LEAST_LIFT, LEAST_RATIO = 4, 3.0, 12.0
+#: Pairs of words that are sorted at once, at least.
+PAIRS_AT_ONCE = 1 << 18
 THRESHOLD = 0.3
 FEATURES = 6 + 2 * len(STEPS)
 
@@ -113,17 +114,22 @@ def measured(compressors: Compressors, texts: list[bytes | None]) -> np.ndarray:
 def telling(texts: list[bytes], others: list[bytes]) -> dict[bytes, float]:
     """Words of texts that are significantly more frequent there, with their log-likelihood ratio."""
 
-    def seen(rows: list[bytes]) -> tuple[Counter, int]:
-        pairs = set()
+    def seen(rows: list[bytes]) -> tuple[dict[bytes, int], int]:
+        numbers, pairs, more, n = {b"": 0}, np.zeros(0, np.uint64), [], 0
         for t in rows:
-            words = [b"", *t.lower().split()]
-            pairs.update(zip(words, words[1:]))
-        return Counter(w for _, w in pairs), len(pairs) + 1
+            own = np.fromiter((numbers.setdefault(w, len(numbers)) for w in (b"", *t.lower().split())), np.uint64)
+            more.append(own[:-1] << np.uint64(32) | own[1:])
+            n += len(own)
+            if n > max(PAIRS_AT_ONCE, len(pairs)):
+                pairs, more, n = np.unique(np.concatenate([pairs, *more])), [], 0
+        pairs = np.unique(np.concatenate([pairs, *more]))
+        counts = np.bincount((pairs & np.uint64(0xFFFFFFFF)).astype(np.int64), minlength=len(numbers))
+        return {w: c for w, c in zip(numbers, counts.tolist()) if c}, len(pairs) + 1
 
     (own, n), (rest, m) = seen(texts), seen(others)
     found = {}
     for w, c in own.items():
-        r = rest[w]
+        r = rest.get(w, 0)
         if c >= LEAST_SEEN and c / n >= LEAST_LIFT * (r + 1) / m:
             here = (c + r) * n / (n + m)
             ratio = 2 * (c * np.log(c / here) + (r * np.log(r / (c + r - here)) if r else 0.0))
@@ -133,8 +139,11 @@ def telling(texts: list[bytes], others: list[bytes]) -> dict[bytes, float]:
 
 
 def cut_up(texts: list[bytes]) -> list[bytes]:
-    data, spans, _ = windows(texts)
-    return [data[a : a + n] for a, n in spans.tolist()]
+    out = []
+    for a, b in common.chunks(texts):
+        data, spans, _ = windows(texts[a:b])
+        out += [data[at : at + n] for at, n in spans.tolist()]
+    return out
 
 
 def dictionary(samples: list[bytes], size: int, segment: int) -> bytes:
@@ -253,7 +262,8 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
                 break
             kept = r["hash"]
         rows = rows.filter(F.xxhash64("doc_id", "text") <= F.lit(kept)) if kept is not None else rows.limit(0)
-    made = rows.select("doc_id", "text", "label").repartition(1).mapInArrow(common.tidy(fitting(seen)), MODEL).collect()
+    with common.small_batches(docs.sparkSession):
+        made = rows.select("doc_id", "text", "label").repartition(1).mapInArrow(common.tidy(fitting(seen)), MODEL).collect()
     if not made:  # no partition of an empty table
         return fitted([])
     r = made[0]
