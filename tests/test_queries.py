@@ -6,6 +6,7 @@ import pytest
 from compare import bag, views
 from conftest import SF
 
+from tallykeep.operators import fold
 from tallykeep.queries import QUERIES, SQL
 
 #: One of each kind; python compare.py runs all.
@@ -23,3 +24,15 @@ def test_same_as_recomputed(spark, name):
 
 def test_names_are_the_same():
     assert set(SQL) <= set(QUERIES)
+
+
+@pytest.mark.parametrize("name, mixes", [("sweep_fact_inserting", 4)])
+def test_outcomes_are_planned_view_by_view(spark, monkeypatch, name, mixes):
+    """One plan of all views and steps of a sweep fills the driver's memory."""
+    planned, mix = [], fold.outcome_mix
+    monkeypatch.setattr(fold, "outcome_mix", lambda view, *a, **b: planned.append(view.name) or mix(view, *a, **b))
+    df = QUERIES[name](spark, SF)
+    assert len(planned) == len(set(planned)) == mixes
+    assert "Join" not in df._jdf.queryExecution().optimizedPlan().toString()
+    got = views(SF).execute(SQL[name])
+    assert bag(df.columns, [tuple(r) for r in df.collect()]) == bag([d[0] for d in got.description], got.fetchall())
