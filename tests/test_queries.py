@@ -26,7 +26,7 @@ def test_names_are_the_same():
     assert set(SQL) <= set(QUERIES)
 
 
-@pytest.mark.parametrize("name, mixes", [("sweep_fact_inserting", 4)])
+@pytest.mark.parametrize("name, mixes", [("sweep_fact_inserting", 4), ("sweep_fact_updating", 4)])
 def test_outcomes_are_planned_view_by_view(spark, monkeypatch, name, mixes):
     """One plan of all views and steps of a sweep fills the driver's memory."""
     planned, mix = [], fold.outcome_mix
