@@ -36,3 +36,15 @@ def test_outcomes_are_planned_view_by_view(spark, monkeypatch, name, mixes):
     assert "Join" not in df._jdf.queryExecution().optimizedPlan().toString()
     got = views(SF).execute(SQL[name])
     assert bag(df.columns, [tuple(r) for r in df.collect()]) == bag([d[0] for d in got.description], got.fetchall())
+
+
+@pytest.mark.parametrize("name", ["sweep_fact_inserting", "sweep_fact_updating"])
+def test_sweep_reads_the_fact_for_one_view(spark, monkeypatch, name):
+    """The other views come from what is saved of it, which keeps the plans of the driver small."""
+    plans, mix = {}, fold.outcome_mix
+    monkeypatch.setattr(fold, "outcome_mix", lambda view, *a, **b: plans.setdefault(view.name, mix(view, *a, **b)))
+    df = QUERIES[name](spark, SF)
+    texts = {v: x._jdf.queryExecution().optimizedPlan().toString() for v, x in plans.items()}
+    assert len(texts) == 4 and not any("Generate" in x or "l_orderkey" in x for x in texts.values())
+    got = views(SF).execute(SQL[name])
+    assert bag(df.columns, [tuple(r) for r in df.collect()]) == bag([d[0] for d in got.description], got.fetchall())
